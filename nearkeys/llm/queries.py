@@ -53,6 +53,15 @@ def op5_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filters.judge_urls(_read(spark, sf_dir, "pages"), url_filters.rule_table(spark, URL_RULES))
 
 
+def op7_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from nearkeys.llm import substrings
+
+    cut = substrings.remove_repeats(_read(spark, sf_dir, "documents"))
+    return cut.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op8_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     from nearkeys.llm import pieces
 
@@ -65,7 +74,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_warc": OP1, "op2_jaccard_join": OP2, "op5_url_filters": OP5}
+    return {"op1_warc": OP1, "op2_jaccard_join": OP2, "op5_url_filters": OP5, "op7_substrings": OP7}
 
 
 OP1 = """
@@ -102,3 +111,16 @@ m AS (SELECT page_id, arg_max(r.host || r.path, length(r.host || r.path)) AS rul
       FROM s JOIN r ON (s.host = r.host OR ends_with(s.host, '.' || r.host)) AND starts_with(s.path, r.path) GROUP BY page_id)
 SELECT s.page_id, s.host, s.path, m.rule, coalesce(m.verdict, 'allow') AS verdict FROM s LEFT JOIN m USING (page_id)
 """
+
+OP7 = r"""
+WITH w AS (
+  SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws FROM documents
+), g AS (
+  SELECT doc_id, i, array_to_string(ws[i:i + 12], ' ') AS s FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 11)) AS i FROM w WHERE len(ws) >= 13)
+), f AS (SELECT s, min(doc_id) AS lo FROM g GROUP BY s HAVING count(DISTINCT doc_id) > 1),
+c AS (SELECT DISTINCT g.doc_id, unnest(range(g.i, g.i + 13)) AS p FROM g JOIN f ON g.s = f.s AND g.doc_id > f.lo),
+k AS (SELECT doc_id, list(p) AS gone FROM c GROUP BY doc_id)
+SELECT w.doc_id, len(ws)::BIGINT AS n_words, coalesce(len(gone), 0)::BIGINT AS n_removed,
+       sha256(array_to_string(list_filter(ws, lambda x, i: NOT list_contains(coalesce(gone, []), i)), ' ')) AS kept_sha256
+FROM w LEFT JOIN k ON k.doc_id = w.doc_id
+"""
