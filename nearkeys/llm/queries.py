@@ -53,6 +53,12 @@ def op5_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filters.judge_urls(_read(spark, sf_dir, "pages"), url_filters.rule_table(spark, URL_RULES))
 
 
+def op6_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nearkeys.llm import embeddings
+
+    return embeddings.near_duplicate_vectors(_read(spark, sf_dir, "embeddings"))
+
+
 def op7_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     from pyspark.sql import functions as F
 
@@ -68,13 +74,25 @@ def op8_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pieces.round_trip(_read(spark, sf_dir, "documents"))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nearkeys.llm import toxicity
+
+    return toxicity.score_documents(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "labels"))
+
+
+def op10_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from nearkeys.llm import fingerprints
+
+    return fingerprints.fingerprint_edits(_read(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = {n: f for n, f in globals().items() if n.startswith("op") and callable(f)}
     return dict(sorted(found.items(), key=lambda x: int(x[0][2:].split("_")[0])))
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_warc": OP1, "op2_jaccard_join": OP2, "op5_url_filters": OP5, "op7_substrings": OP7}
+    return {"op1_warc": OP1, "op2_jaccard_join": OP2, "op5_url_filters": OP5, "op6_embeddings": OP6, "op7_substrings": OP7}
 
 
 OP1 = """
@@ -124,3 +142,16 @@ SELECT w.doc_id, len(ws)::BIGINT AS n_words, coalesce(len(gone), 0)::BIGINT AS n
        sha256(array_to_string(list_filter(ws, lambda x, i: NOT list_contains(coalesce(gone, []), i)), ' ')) AS kept_sha256
 FROM w LEFT JOIN k ON k.doc_id = w.doc_id
 """
+
+OP6 = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e,
+         label IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+         AND len(list_filter(embedding, lambda x: x <> 0)) > 0 AS fine FROM embeddings
+), g AS (SELECT * FROM v WHERE fine),
+links AS (SELECT a.vec_id AS a, b.vec_id AS b FROM g a JOIN g b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.e) = len(b.e) WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+reach AS (SELECT DISTINCT a AS id, a AS root FROM links UNION SELECT l.b, r.root FROM reach r JOIN links l ON l.a = r.id),
+comp AS (SELECT id, min(root) AS c FROM reach GROUP BY id), deg AS (SELECT a, count(*) AS n FROM links GROUP BY a)
+SELECT v.vec_id, coalesce(deg.n, 0)::BIGINT AS n_links, coalesce(comp.c, v.vec_id) AS component_id, coalesce(comp.c, v.vec_id) = v.vec_id AS kept
+FROM v LEFT JOIN comp ON comp.id = v.vec_id LEFT JOIN deg ON deg.a = v.vec_id
+"""

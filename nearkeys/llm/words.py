@@ -80,15 +80,18 @@ def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return (np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)), offsets
 
 
-def words(data: np.ndarray, offsets: np.ndarray, *, fold_case: bool) -> Words:
-    """Words of documents that lie back to back in ``data`` between ``offsets``."""
+def words(data: np.ndarray, offsets: np.ndarray, *, fold_case: bool, solid: np.ndarray | None = None) -> Words:
+    """Words of documents that lie back to back in ``data`` between ``offsets``.
+
+    ``solid`` marks the bytes that words consist of, if not all but white space.
+    """
     lo = int(offsets[0])
     data = data[lo : int(offsets[-1])]
     offsets = offsets - lo
     if not len(data):
         none = np.zeros(0, np.int64)
         return Words(np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64), none, none, data)
-    solid = ~_space[data]
+    solid = ~_space[data] if solid is None else solid[data]
     edge = np.zeros(len(data) + 1, bool)
     edge[offsets] = True
     start = np.flatnonzero(solid & np.concatenate(([True], ~solid[:-1] | edge[1:-1])))
