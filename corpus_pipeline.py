@@ -1,20 +1,80 @@
-"""Filter, deduplicate and pack a document table: a chain of stages over Parquet."""
+"""Filter, deduplicate and pack a document table: a chain of stages over Parquet.
+
+Each stage takes what its predecessor kept.  Toxicity drops documents its model rejects; the n-gram
+join keeps the least id of each near-duplicate group (five words, Jaccard 0.8); substring
+deduplication cuts repeated passages out of the texts; packing cuts what is left into sequences.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from nearkeys import scratch
-from nearkeys.llm import packing
+from nearkeys.llm import jaccard_join, packing, substrings, toxicity
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+_earlier: set[str] = set()
+
+
+def _stage(work: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:
+    """A stage begins when its predecessor's rows are written, so that one's scratch tables can go."""
+
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        for path in list(_earlier):
+            scratch.drop(path)
+        _earlier.clear()
+        before = scratch.mark()
+        out = work(spark, docs, sf_dir)
+        _earlier.update(scratch.mark() - before)
+        return out
+
+    run.__name__, run.__doc__ = work.__name__, work.__doc__
+    return run
+
+
+@_stage
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that score under 0.5; the model is fitted on the labelled documents outside the held-out fold."""
+    model = toxicity.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return toxicity.score(docs, model, carry=COLUMNS).filter("toxicity < 0.5").select(*COLUMNS)
+
+
+@_stage
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group, that with the least id; rows with a null id all stay."""
+    joined = jaccard_join.ngram_jaccard_join(docs, width=5, num=80)
+    heads = joined.filter("doc_id = component_id").select("doc_id").distinct()
+    kept = docs.select(*COLUMNS).join(heads, "doc_id", "left_semi")
+    ids = docs.agg(F.count("doc_id").alias("n"), F.count_distinct("doc_id").alias("d")).first()
+    if ids["n"] != ids["d"]:
+        kept = kept.dropDuplicates(["doc_id"])
+    return kept.union(docs.select(*COLUMNS).filter("doc_id is null"))
+
+
+@_stage
+def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts without passages that start in a document with a smaller id; untouched texts stay as they are."""
+    cut = substrings.remove_repeats(docs, carry=COLUMNS)
+    text = F.when(F.col("n_removed") > 0, F.col("kept")).otherwise(F.col("text"))
+    return cut.withColumn("text", text).withColumn("n_chars", F.when(F.col("n_removed") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*COLUMNS)
 
 
+@_stage
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Sequences of 2048 tokens."""
     return packing.pack(docs)
 
 
-STAGES = [("packing", pack)]
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("ngram_jaccard_join", drop_near_duplicates),
+    ("substring_dedup", cut_repeats),
+    ("packing", pack),
+]
+#: The first stage is a fitted model, which SQL cannot express; tests hold the chain to a brute-force version.
 ORACLE_SQL = None
 
 

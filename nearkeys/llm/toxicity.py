@@ -1,8 +1,9 @@
 """Toxicity by multiple-instance learning.
 
-A document is a bag of sentences.  A sentence's score is a logistic function of its words (hashed); the
-document's is their noisy-or.  Training sees document labels only, so the gradient of the noisy-or
-decides which sentences carry a positive label; the sentence scores then locate what offends.
+A document is a bag of sentences.  A sentence's score is a logistic function of its words and their
+first few bytes (hashed, so that inflected forms share a stem); the document's is their noisy-or.
+Training sees document labels only: the gradient of the noisy-or decides which sentences carry a
+positive label, and the sentence scores then locate what offends.
 """
 
 from __future__ import annotations
@@ -16,7 +17,8 @@ from pyspark.sql import functions as F
 
 from nearkeys.llm import words as W
 
-FEATURES = 1 << 18
+FEATURES = 1 << 22
+PREFIXES = (4, 5, 6)
 #: Labelled documents the classifier is fitted on, at most.
 SAMPLE_DOCUMENTS = 12_000
 FOLDS = 5
@@ -28,15 +30,15 @@ _ends[[0x0A, 0x21, 0x2E, 0x3F]] = True
 
 @dataclass
 class Model:
-    """Weights by hashed word, and the bias of every sentence."""
+    """Weights of hashed features (the last slot stands for "none" and stays 0), and every sentence's bias."""
 
     weights: np.ndarray
     bias: float
 
 
 def bag(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Features of each sentence's words: (feature, first of sentence, sentence's document, byte span)."""
-    w = W.words(data, offsets, fold_case=True, solid=_solid)
+    """Features of each word (one row), first word of each sentence, the sentence's document and byte span."""
+    w = W.words(data, offsets, fold_case=True, solid=_solid, prefixes=PREFIXES)
     base = offsets - offsets[0]
     cuts = np.cumsum(_ends[w.data]) if len(w.data) else np.zeros(0, np.int64)
     part = cuts[w.start] if len(w.start) else np.zeros(0, np.int64)
@@ -47,13 +49,15 @@ def bag(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     last = np.concatenate((first[1:], [len(part)])) - 1 if len(first) else first
     owner = doc[first]
     span = np.stack((w.start[first] - base[owner], w.end[last] - base[owner]), axis=1) if len(first) else np.zeros((0, 2), np.int64)
-    return (w.hashes & W.U(FEATURES - 1)).astype(np.int64), first, owner, span
+    heads = np.where(w.prefixes == 0, FEATURES, (w.prefixes & W.U(FEATURES - 1)).astype(np.int64))
+    feature = np.concatenate(((w.hashes & W.U(FEATURES - 1)).astype(np.int64)[None], heads)).T
+    return feature, first, owner, span
 
 
 def sentence_scores(model: Model, feature: np.ndarray, first: np.ndarray) -> np.ndarray:
     if not len(first):
         return np.zeros(0)
-    z = np.add.reduceat(model.weights[feature].astype(np.float64), first) + model.bias
+    z = np.add.reduceat(model.weights[feature].sum(axis=1, dtype=np.float64), first) + model.bias
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
@@ -62,39 +66,56 @@ def noisy_or(p: np.ndarray, owner: np.ndarray, docs: int) -> np.ndarray:
     return -np.expm1(np.bincount(owner, np.log1p(-np.minimum(p, 1 - 1e-12)), minlength=docs))
 
 
-def train(bags: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, *, epochs: int = 12, rate: float = 0.3, l1: float = 2e-4, bias: float = -5.0, seed: int = 3) -> Model:
+def telling(bags: list, labels: np.ndarray, *, least: int = 4, lift: float = 3.0) -> np.ndarray:
+    """Features in at least ``least`` positive documents and ``lift`` times as frequent there; others weigh 0."""
+    count = [np.zeros(FEATURES + 1, np.int32) for _ in range(2)]
+    for (feature, _), y in zip(bags, labels):
+        count[int(y == 1)][np.unique(feature)] += 1
+    n1 = max(1, int((labels == 1).sum()))
+    n0 = max(1, len(labels) - n1)
+    keep = (count[1] >= least) & (count[1] / n1 >= lift * (count[0] + 1) / n0)
+    keep[FEATURES] = False
+    return keep
+
+
+def train(bags: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, *, epochs: int = 15, rate: float = 0.3, l1: float = 1e-4, bias: float = -5.0, seed: int = 3) -> Model:
     """Fit by mini-batches with per-weight step sizes and a soft threshold that zeroes idle weights.
 
-    ``bags``: per document its features and the first of each sentence.  A word counts once a sentence
-    in effect; without both labels the model says 0 for everything.
+    ``bags``: per document the features of its words and the first word of each sentence.  Without both
+    labels the model says almost 0 for everything.
     """
-    model = Model(np.zeros(FEATURES, np.float32), bias)
+    w = np.zeros(FEATURES + 1)
     if len(set(labels.tolist())) < 2:
-        return model
-    rng, square, square_b = np.random.default_rng(seed), np.zeros(FEATURES), 1e-8
-    w = np.zeros(FEATURES)
+        return Model(w.astype(np.float32), bias - 10)
+    keep = telling(bags, labels)
+    # only words with a telling feature matter; a sentence without any has the bias alone
+    small = []
+    for feature, first in bags:
+        feature = np.where(keep[feature], feature, FEATURES)
+        hit = np.flatnonzero((feature != FEATURES).any(axis=1))
+        small.append((feature[hit], np.searchsorted(first, hit, "right") - 1, len(first)))
+    rng, square, square_b = np.random.default_rng(seed), np.full(FEATURES + 1, 1e-8), 1e-8
     for _ in range(epochs):
-        order = rng.permutation(len(bags))
+        order = rng.permutation(len(small))
         for start in range(0, len(order), 64):
-            some = [i for i in order[start : start + 64] if len(bags[i][1])]
-            if not some:
-                continue
-            feature = np.concatenate([bags[i][0] for i in some])
-            shift = np.cumsum([0, *(len(bags[i][0]) for i in some[:-1])])
-            first = np.concatenate([bags[i][1] + s for i, s in zip(some, shift)])
-            owner = np.repeat(np.arange(len(some)), [len(bags[i][1]) for i in some])
-            model.weights, model.bias = w, bias
-            p = sentence_scores(model, feature, first)
+            some = [small[i] for i in order[start : start + 64]]
+            y = labels[order[start : start + 64]]
+            sizes = np.array([s[2] for s in some])
+            shift = np.cumsum(sizes) - sizes
+            feature = np.concatenate([s[0] for s in some])
+            sentence = np.concatenate([s[1] + k for s, k in zip(some, shift)])
+            owner = np.repeat(np.arange(len(some)), sizes)
+            z = np.bincount(sentence, w[feature].sum(axis=1), minlength=int(sizes.sum())) + bias
+            p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
             total = np.clip(noisy_or(p, owner, len(some)), 1e-6, 1)
-            y = labels[some]
             slope = p * np.where(y == 1, -(1 - total) / total, 1.0)[owner] / len(some)
-            each = np.repeat(slope, np.diff(np.concatenate((first, [len(feature)]))))
             used, at = np.unique(feature, return_inverse=True)
-            g = np.bincount(at, each)
+            g = np.bincount(at.ravel(), np.repeat(slope[sentence], feature.shape[1]), minlength=len(used))
             square[used] += g * g
-            step = rate / np.sqrt(square[used] + 1e-8)
+            step = rate / np.sqrt(square[used])
             moved = w[used] - step * g
             w[used] = np.sign(moved) * np.maximum(np.abs(moved) - step * l1, 0)
+            w[FEATURES] = 0
             gb = slope.sum()
             square_b += gb * gb
             bias -= rate / np.sqrt(square_b) * gb
@@ -125,13 +146,13 @@ def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col:
             feature, first = [], []
             for i in range(batch.num_rows):
                 f, s, _, _ = bag(data, offsets[i : i + 2])
-                feature.append(f.astype(np.int32))
+                feature.append(f.ravel().astype(np.int32))
                 first.append(s.astype(np.int32))
             yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("y"), pa.array(feature, pa.list_(pa.int32())), pa.array(first, pa.list_(pa.int32()))], ["id", "y", "feature", "first"])
 
     kind = rows.schema["id"].dataType.simpleString()
     got = rows.mapInArrow(run, f"id {kind}, y int, feature array<int>, first array<int>").toArrow().sort_by("id")
-    bags = [(f.values.to_numpy().astype(np.int64), s.values.to_numpy().astype(np.int64)) for f, s in zip(got.column("feature"), got.column("first"))]
+    bags = [(f.values.to_numpy().reshape(-1, len(PREFIXES) + 1), s.values.to_numpy().astype(np.int64)) for f, s in zip(got.column("feature"), got.column("first"))]
     return train(bags, got.column("y").to_numpy())
 
 

@@ -57,10 +57,10 @@ def mix(x: np.ndarray) -> np.ndarray:
 class Words:
     """Word hashes of a slice of documents; ``first[i]:first[i + 1]`` are those of document i."""
 
-    __slots__ = ("hashes", "first", "start", "end", "data")
+    __slots__ = ("hashes", "first", "start", "end", "data", "prefixes")
 
-    def __init__(self, hashes, first, start, end, data):
-        self.hashes, self.first, self.start, self.end, self.data = hashes, first, start, end, data
+    def __init__(self, hashes, first, start, end, data, prefixes=None):
+        self.hashes, self.first, self.start, self.end, self.data, self.prefixes = hashes, first, start, end, data, prefixes
 
     @property
     def counts(self) -> np.ndarray:
@@ -80,17 +80,18 @@ def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return (np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)), offsets
 
 
-def words(data: np.ndarray, offsets: np.ndarray, *, fold_case: bool, solid: np.ndarray | None = None) -> Words:
+def words(data: np.ndarray, offsets: np.ndarray, *, fold_case: bool, solid: np.ndarray | None = None, prefixes: tuple[int, ...] = ()) -> Words:
     """Words of documents that lie back to back in ``data`` between ``offsets``.
 
-    ``solid`` marks the bytes that words consist of, if not all but white space.
+    ``solid`` marks the bytes that words consist of, if not all but white space; ``prefixes`` asks for hashes
+    of the first so many bytes of each word too (0 where the word is no longer than that).
     """
     lo = int(offsets[0])
     data = data[lo : int(offsets[-1])]
     offsets = offsets - lo
     if not len(data):
         none = np.zeros(0, np.int64)
-        return Words(np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64), none, none, data)
+        return Words(np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64), none, none, data, np.zeros((len(prefixes), 0), np.uint64))
     solid = ~_space[data] if solid is None else solid[data]
     edge = np.zeros(len(data) + 1, bool)
     edge[offsets] = True
@@ -98,6 +99,7 @@ def words(data: np.ndarray, offsets: np.ndarray, *, fold_case: bool, solid: np.n
     end = np.flatnonzero(solid & np.concatenate((~solid[1:] | edge[1:-1], [True]))) + 1
     table = _lower if fold_case else _values
     hashes = np.empty(len(start), np.uint64)
+    heads = np.zeros((len(prefixes), len(start)), np.uint64)
     # blocks of words keep the running sums in cache; a word longer than a block is a block of its own
     w = 0
     while w < len(start):
@@ -108,8 +110,11 @@ def words(data: np.ndarray, offsets: np.ndarray, *, fold_case: bool, solid: np.n
         np.cumsum(table[data[a:b]] * up[: b - a], out=sums[1:])
         s = start[w:stop] - a
         hashes[w:stop] = (sums[end[w:stop] - a] - sums[s]) * down[s]
+        for k, n in enumerate(prefixes):
+            long = np.flatnonzero(end[w:stop] - start[w:stop] > n)
+            heads[k, w + long] = mix((sums[s[long] + n] - sums[s[long]]) * down[s[long]] + U(n))
         w = stop
-    return Words(mix(hashes), np.searchsorted(start, offsets), start, end, data)
+    return Words(mix(hashes), np.searchsorted(start, offsets), start, end, data, heads)
 
 
 def batch_words(column: pa.Array, *, fold_case: bool, most: int = 4 << 20) -> Iterator[tuple[int, int, Words]]:
