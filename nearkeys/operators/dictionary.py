@@ -47,4 +47,4 @@ def perturbed_queries(keys: DataFrame, k: int, *, m: int = 64, one_in: int = 10)
     start = F.conv(F.substring(F.md5(F.concat(offset, F.lit(":"), F.col("flips").cast("string")).cast("binary")), 1, 6), 16, 10).cast("long") % m
     step = F.expr(f"aggregate(sequence(1, greatest(flips, 1)), 0L, (s, j) -> s | shiftleft(1L, cast((start + 7 * (j - 1)) % {m} as int)))")
     each = each.withColumn("start", start).withColumn("mask", F.when(F.col("flips") == 0, F.lit(0)).otherwise(step))
-    return each.select(F.concat_ws(":", "query_id", "flips").alias("query"), "query_id", F.col("qkey").bitwiseXOR("mask").alias("qkey"), "flips")
+    return each.select(F.concat_ws(":", "query_id", "flips").alias("query"), "query_id", F.col("qkey").bitwiseXOR(F.col("mask")).alias("qkey"), "flips")

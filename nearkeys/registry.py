@@ -8,7 +8,9 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 
 from nearkeys import oracles as O
+from nearkeys import relational
 from nearkeys import workloads as W
+from nearkeys.shipping import ship
 from nearkeys.operators import brute, multiindex, packed
 from nearkeys.operators import dictionary as D
 
@@ -20,13 +22,19 @@ _oracles: dict[str, str] = {}
 def register(name: str, query: Query, sql: str | None = None) -> None:
     if name in _queries:
         raise ValueError(f"{name} is registered twice")
-    _queries[name] = query
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        ship(spark)
+        return query(spark, sf_dir)
+
+    _queries[name] = run
     if sql is not None:
         _oracles[name] = sql
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All dictionary keys within three bits of each query, by the one-error index with the compact layout."""
+    ship(spark)
     return W.solve(spark, sf_dir, "documents", 3, **W.METHODS["compact"])
 
 
@@ -166,3 +174,18 @@ for _k in (4, 6, 8):
 register("compare_small_k", lambda spark, d: W.compare_methods(spark, d, "documents", [2, 3], ["exact_block", "original", "compact"]))
 register("compare_large_k", lambda spark, d: W.compare_methods(spark, d, "documents", [4, 5, 6, 7, 8, 9], ["original", "compact", "weight_clusters", "bounded_clusters"]))
 register("compare_descriptors", lambda spark, d: W.compare_methods(spark, d, "embeddings", [4, 6, 8], ["original", "compact", "weight_clusters", "bounded_clusters"], perturbed=8))
+
+# --- relational surface, applications, streams --------------------------------------------------------
+
+
+def _planned(spark: SparkSession, d: str, k: int) -> DataFrame:
+    from nearkeys.plans import planner
+
+    return planner.search(*W.query_pair(spark, d, "documents"), k=k)
+
+
+for _k in (3, 6):
+    register(f"planned_k{_k}", partial(_planned, k=_k), O.answers("documents", _k))
+register("candidates_by_kind", lambda spark, d: W.by_kind(spark, d, "documents", 5), W.BY_KIND_SQL)
+for _name, (_query, _sql) in relational.entries().items():
+    register(_name, _query, _sql)

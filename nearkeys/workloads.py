@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from nearkeys import oracles as O
 from nearkeys import scratch
 from nearkeys.functions import signatures as S
 from nearkeys.operators import dictionary as D
@@ -136,3 +137,14 @@ def candidate_counts(spark: SparkSession, sf_dir: str, source: str, k: int, vari
     rows = multiindex.candidates(dictionary, queries, k=k, variant=variant, prune=prune)
     got = rows.groupBy("query_id").agg(F.count("*").alias("checks"), F.count_distinct("key_id").alias("distinct_candidates"))
     return queries.select("query_id").join(got, "query_id", "left").fillna(0, ["checks", "distinct_candidates"])
+
+
+def by_kind(spark: SparkSession, sf_dir: str, source: str, k: int) -> DataFrame:
+    """Checks and queries for members, held-out keys, and both together."""
+    _, queries = query_pair(spark, sf_dir, source)
+    rows = candidate_counts(spark, sf_dir, source, k, "one_error").join(queries.select("query_id", "kind"), "query_id")
+    return rows.groupingSets([["kind"], []], "kind").agg(F.count("*").alias("queries"), F.sum("checks").alias("checks"))
+
+
+BY_KIND_SQL = f"""WITH q AS ({O.with_queries('documents')} SELECT query_id, kind FROM queries), c AS ({O.candidate_counts('documents', 5, 'one_error')})
+  SELECT kind, count(*) AS queries, sum(checks)::BIGINT AS checks FROM q JOIN c ON c.query_id = q.query_id GROUP BY GROUPING SETS ((kind), ())"""
