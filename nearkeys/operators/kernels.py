@@ -275,7 +275,7 @@ def build_shard(keys: np.ndarray, part: int, prefix: int, spec: Spec) -> dict:
         raise ValueError(spec.layout)
     table = np.array(pivots, dtype=[("pivot", "u8"), ("radius", "u1"), ("start", "u4"), ("size", "u4"), ("group", "u4")])
     return {
-        "part": part, "prefix": prefix, "n": len(keys), "cfg_base": base, "cfg_span": span, "dir_kind": kind,
+        "part": part, "prefix": prefix, "n": len(keys), "cfg_base": base - 2**64 if base >> 63 else base, "cfg_span": span, "dir_kind": kind,
         "dir": Directory.build(kind, config - U(base), span), "layout": spec.layout, "lo": lo, "hi": hi,
         "wdir": weight.astype(np.uint8).tobytes() if spec.prune == "weight" else None, "pivots": table.tobytes() if spec.prune == "bounded" else None,
     }
@@ -290,7 +290,7 @@ class Shard:
     def __init__(self, row: dict, spec: Spec):
         self.row, self.spec, self.part = row, spec, row["part"]
         self.shift, self.length = spec.segments[self.part]
-        self.base, self.span, self.n = row["cfg_base"], row["cfg_span"], row["n"]
+        self.base, self.span, self.n = row["cfg_base"] & (2**64 - 1), row["cfg_span"], row["n"]
         self.directory = Directory(row["dir_kind"], row["dir"], self.n, self.span)
         self.weights = np.frombuffer(row["wdir"], np.uint8).astype(np.int64) if row["wdir"] is not None else None
         self.pivots = np.frombuffer(row["pivots"], PIVOT) if row["pivots"] is not None else None

@@ -33,7 +33,7 @@ def plan(n: int, *, k: int, m: int = 64, variant: str = "one_error", r: int | No
     segments = [p.segments[0] for p in index]
     cut = max(0, math.ceil(math.log2(max(1, n / SHARD_KEYS))))
     # kinds that spell out every configuration need a bounded span
-    least = [max(0, length - 20) if directory in ("table", "unary_select") else 0 for _, length in segments]
+    least = [max(0, length - (20 if directory in ("table", "unary_select") else 62)) for _, length in segments]
     prefix = [min(length, max(cut, least[i])) for i, (_, length) in enumerate(segments)]
     if prune == "bounded" and tau is None:
         tau = default_tau(k)
