@@ -210,16 +210,18 @@ def ngram_jaccard_join(
 
     # the matrix of prefix tokens and groups
     sizes = groups.groupBy("component").agg(F.count("*").alias("size"))
-    placed = reps.join(groups, "id", "left").withColumn("grp", F.coalesce("component", "id")).select("id", "n", "bits", "prefix", "grp")
-    cells = placed.select("id", "n", "grp", F.explode("prefix").alias("token"))
+    placed = reps.join(groups, "id", "left").withColumn("grp", F.coalesce("component", "id")).select("id", "n", "prefix", "grp")
+    cells = placed.select("id", "n", "grp", F.posexplode("prefix").alias("pos", "token")).withColumn("left", F.expr("cast(n - pos as int)")).drop("pos")
     shared = cells.groupBy("token").agg(F.min("grp").alias("lo"), F.max("grp").alias("hi")).filter("lo <> hi").select("token")
     shared = scratch.table(shared, "tokens")
     open_cells = scratch.table(cells.join(shared, "token"), "cells")
     scratch.drop(shared)
     sized = open_cells.join(sizes.select(F.col("component").alias("grp"), "size"), "grp", "left").fillna(1, ["size"])
-    rows = sized.groupBy("token", "grp").agg(F.max("size").alias("size"), F.min("n").alias("least_n"), F.max("n").alias("most_n"))
-    meet = sized.select("token", F.col("id").alias("q"), F.col("n").alias("nq"), F.col("grp").alias("gq"), F.col("size").alias("sq")).join(rows, "token")
+    # the first token that two sets share leaves each with as many as their overlap at least
+    rows = sized.groupBy("token", "grp").agg(F.max("size").alias("size"), F.min("n").alias("least_n"), F.max("n").alias("most_n"), F.max("left").alias("most_left"))
+    meet = sized.select("token", F.col("id").alias("q"), F.col("n").alias("nq"), F.col("grp").alias("gq"), F.col("size").alias("sq"), "left").join(rows, "token")
     meet = meet.filter("sq < size or (sq = size and gq < grp)").filter(f"{den} * nq >= {num} * least_n and {den} * most_n >= {num} * nq")
+    meet = meet.filter(f"{den + num} * least(left, most_left) >= {num} * (nq + greatest(least_n, ceil({num} * nq / {den})))")
     meet = scratch.table(meet.select("q", "grp", "size", "nq").distinct(), "meet")
 
     # a group of one is a pair of documents: the odd sketches bound their difference from below
