@@ -22,4 +22,4 @@ def ship(spark: SparkSession) -> None:
     with zipfile.ZipFile(archive, "w") as z:
         for path in sorted(home.rglob("*.py")):
             z.write(path, path.relative_to(home.parent))
-    spark.sparkContext.addPyFile(str(archive))
+    spark.sparkContext.addPyFile(str(archive.resolve()))
