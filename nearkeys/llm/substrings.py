@@ -5,8 +5,10 @@ of one symbol.  A name is a hash of what it stands for, so equal substrings get
 task without a dictionary.  A symbol is certain inside a window if everything its making depended on lies
 inside, so equal windows hold equal certain symbols; the highest of them is the window's anchor.
 
-1. Anchors of all windows, distinct per document; those in one document only are done with.
-2. Windows under shared anchors are compared by 128-bit hashes of their 13 words: least document of each.
+1. Zones: runs of windows with one anchor, as (anchor, hash of the zone's words), distinct per document.
+   Anchors in one document only are done with.
+2. Documents with equal zones share all their windows: the least of them stands for the rest.  Only where
+   an anchor has several zones are the windows of those few compared, by 128-bit hashes of their words.
 3. Words covered by a window that starts in a smaller document are removed.
 """
 
@@ -18,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearkeys import scratch
-from nearkeys.llm.words import MULTIPLIERS, U, Words, batch_words, mix, rolling
+from nearkeys.llm.words import MULTIPLIERS, U, Words, batch_words, mix, rolling, span_hashes
 
 WIDTH = 13
 ROUNDS = "prpp"  # pair, run, pair, pair
@@ -110,27 +112,43 @@ def _window_keys(w: Words, starts: np.ndarray, width: int) -> tuple[np.ndarray,
 
 
 def _release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of finished steps."""
+    """Let Spark drop the shuffle files of finished steps before the next ones are written."""
     import gc
+    import time
 
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.3)  # files go in the background once their plans are collected
 
 
-def _anchor_rows(docs: DataFrame, width: int) -> DataFrame:
+def zones(w: Words, starts: np.ndarray, doc: np.ndarray, a: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Zone of each window (its number), and the hash of each zone's words under its anchor."""
+    new = np.ones(len(a), bool)
+    new[1:] = (a[1:] != a[:-1]) | (doc[1:] != doc[:-1])
+    first = np.flatnonzero(new)
+    last = np.concatenate((first[1:], [len(a)])) - 1 if len(first) else first
+    inner = span_hashes(w.hashes, starts[first], starts[last] + width)
+    return np.cumsum(new) - 1, mix(inner * _RUN + a[first])
+
+
+def _zone_rows(docs: DataFrame, width: int) -> DataFrame:
     def run(batches):
         for batch in batches:
             ids = batch.column("id").to_numpy(zero_copy_only=False)
             for row, _, w in batch_words(batch.column("text"), fold_case=False):
                 starts, doc = windows(w, width)
                 a = anchors(w, starts, width)
-                order = np.lexsort((a, doc))
-                a, doc = a[order], doc[order]
-                keep = np.ones(len(a), bool)
-                keep[1:] = (a[1:] != a[:-1]) | (doc[1:] != doc[:-1])
-                yield pa.RecordBatch.from_arrays([pa.array(ids[row:][doc[keep]], pa.int64()), pa.array(a[keep].view(np.int64))], ["id", "anchor"])
+                number, z = zones(w, starts, doc, a, width)
+                first = np.searchsorted(number, np.arange(len(z)))
+                a, doc = a[first], doc[first]
+                order = np.lexsort((z, doc))
+                a, z, doc = a[order], z[order], doc[order]
+                keep = np.ones(len(z), bool)
+                keep[1:] = (z[1:] != z[:-1]) | (doc[1:] != doc[:-1])
+                yield pa.RecordBatch.from_arrays([pa.array(ids[row:][doc[keep]], pa.int64()), pa.array(a[keep].view(np.int64)), pa.array(z[keep].view(np.int64))], ["id", "anchor", "zone"])
 
-    return docs.filter("id is not null").select("id", "text").mapInArrow(run, "id long, anchor long")
+    return docs.filter("id is not null").select("id", "text").mapInArrow(run, "id long, anchor long, zone long")
 
 
 def _list_column(batch: pa.RecordBatch, name: str, i: int) -> np.ndarray:
@@ -138,20 +156,29 @@ def _list_column(batch: pa.RecordBatch, name: str, i: int) -> np.ndarray:
     return value.values.to_numpy(zero_copy_only=False) if value.is_valid else np.zeros(0, np.int64)
 
 
+def _hits(w: Words, docs: int, width: int, listed, row: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Windows of a slice, their documents, and which of them lie in a listed zone (``listed``: row -> zones)."""
+    starts, doc = windows(w, width)
+    number, z = zones(w, starts, doc, anchors(w, starts, width), width)
+    bounds = np.searchsorted(doc, np.arange(docs + 1))
+    keep = np.zeros(len(starts), bool)
+    z = z.view(np.int64)
+    for i in range(docs):
+        x, y = bounds[i], bounds[i + 1]
+        known = listed(row + i)
+        if len(known) and y > x:
+            keep[x:y] = np.isin(z[number[x] : number[y - 1] + 1], known)[number[x:y] - number[x]]
+    return starts, doc, keep
+
+
 def _window_rows(docs: DataFrame, width: int) -> DataFrame:
-    """Windows of (id, text, anchors) whose anchor is among the listed ones."""
+    """Windows of (id, text, zones) that lie in the listed zones, distinct per document."""
 
     def run(batches):
         for batch in batches:
             ids = batch.column("id").to_numpy(zero_copy_only=False)
             for row, stop, w in batch_words(batch.column("text"), fold_case=False):
-                starts, doc = windows(w, width)
-                a = anchors(w, starts, width).view(np.int64)
-                bounds = np.searchsorted(doc, np.arange(stop - row + 1))
-                keep = np.zeros(len(starts), bool)
-                for i in range(row, stop):
-                    x, y = bounds[i - row], bounds[i - row + 1]
-                    keep[x:y] = np.isin(a[x:y], _list_column(batch, "anchors", i))
+                starts, doc, keep = _hits(w, stop - row, width, lambda i: _list_column(batch, "zones", i), row)
                 h1, h2 = _window_keys(w, starts[keep], width)
                 own = ids[row:][doc[keep]]
                 order = np.lexsort((h1, own))
@@ -169,30 +196,34 @@ def _cut_rows(docs: DataFrame, width: int, carry: list[str]) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            kept, total, removed, spans = [], [], [], []
-            for row, stop, w in batch_words(batch.column("text"), fold_case=False):
-                starts, doc = windows(w, width)
-                h1, h2 = _window_keys(w, starts, width)
+            n = batch.num_rows
+            kept, total, removed, spans = [b""] * n, [0] * n, [0] * n, [[] for _ in range(n)]
+            cut = pa.compute.or_(pa.compute.is_valid(batch.column("zones")), pa.compute.is_valid(batch.column("hashes")))
+            for i in np.flatnonzero(~cut.to_numpy(zero_copy_only=False)).tolist():
+                own = (batch.column("text")[i].as_py() or "").encode().split()  # bytes part at the same six characters
+                kept[i], total[i] = b" ".join(own), len(own)
+            place = np.flatnonzero(cut.to_numpy(zero_copy_only=False)).tolist()
+            some = batch.filter(cut)
+            for row, stop, w in batch_words(some.column("text"), fold_case=False):
+                starts, doc, full = _hits(w, stop - row, width, lambda i: _list_column(some, "zones", i), row)
+                h1 = rolling(w.hashes, width)[starts].view(np.int64)
                 bounds = np.searchsorted(doc, np.arange(stop - row + 1))
                 raw = w.data.tobytes()
                 for i in range(row, stop):
                     x, y = bounds[i - row], bounds[i - row + 1]
                     a, b = int(w.first[i - row]), int(w.first[i - row + 1])
                     gone = np.zeros(b - a + 1, np.int64)
-                    known = _list_column(batch, "h1", i)
-                    if len(known):
-                        both = dict.fromkeys(zip(known.tolist(), _list_column(batch, "h2", i).tolist()))
-                        near = np.flatnonzero(np.isin(h1[x:y], known))
-                        hit = [k for k in near.tolist() if (int(h1[x + k]), int(h2[x + k])) in both]
-                        np.add.at(gone, hit, 1)
-                        np.add.at(gone, np.array(hit, np.int64) + width, -1)
+                    known = _list_column(some, "hashes", i)
+                    hit = np.flatnonzero(full[x:y] | np.isin(h1[x:y], known) if len(known) else full[x:y])
+                    np.add.at(gone, hit, 1)
+                    np.add.at(gone, hit + width, -1)
                     gone = np.cumsum(gone[:-1]) > 0
                     stay = np.flatnonzero(~gone) + a
-                    kept.append(b" ".join([raw[s:e] for s, e in zip(w.start[stay].tolist(), w.end[stay].tolist())]))
-                    total.append(b - a)
-                    removed.append(int(gone.sum()))
+                    at = place[i]
+                    kept[at] = b" ".join([raw[s:e] for s, e in zip(w.start[stay].tolist(), w.end[stay].tolist())])
+                    total[at], removed[at] = b - a, int(gone.sum())
                     edge = np.flatnonzero(np.diff(np.concatenate(([0], gone.astype(np.int8), [0])))).tolist()
-                    spans.append([{"start": s, "end": e} for s, e in zip(edge[::2], edge[1::2])])
+                    spans[at] = [{"start": s, "end": e} for s, e in zip(edge[::2], edge[1::2])]
             span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
             yield pa.RecordBatch.from_arrays(
                 [*(batch.column(c) for c in carry), pa.array(kept, pa.binary()).cast(pa.string()), pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, span)],
@@ -214,23 +245,42 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     spark = docs.sparkSession
     carry = [id_col] if carry is None else carry
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    found = scratch.table(_anchor_rows(rows, width), "anchors", compression="none")
-    shared = found.groupBy("anchor").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("anchor")
-    shared = scratch.table(shared, "shared")
-    _release(spark)
-    lists = scratch.table(found.join(shared, "anchor").groupBy("id").agg(F.collect_list("anchor").alias("anchors")), "lists")
-    scratch.drop(found, shared)
+    found = scratch.table(_zone_rows(rows, width), "zones", compression="none")
+    # anchors by halves, so that the shuffles of one half are gone before those of the other are written
+    parts = []
+    for half in range(2):
+        own = found.filter(F.col("anchor").bitwiseAND(F.lit(1)) == half)
+        shared = own.groupBy("anchor").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("anchor")
+        shared = scratch.table(shared, "shared", compression="none")
+        _release(spark)
+        parts.append(scratch.table(own.join(shared, "anchor"), "seen", compression="none"))
+        scratch.drop(shared)
+        _release(spark)
+    scratch.drop(found)
+    seen = parts[0].union(parts[1])
+    # one document stands for all that share a zone
+    least = scratch.table(seen.groupBy("anchor", "zone").agg(F.min("id").alias("rep")), "least", compression="none")
+    several = least.groupBy("anchor").count().filter("count > 1").select("anchor")
+    asked = scratch.table(least.join(several, "anchor").groupBy(F.col("rep").alias("id")).agg(F.collect_list("zone").alias("zones")), "asked", compression="none")
     _release(spark)
-    some = scratch.table(_window_rows(rows.join(lists, "id"), width), "windows", compression="none")
-    scratch.drop(lists)
+    some = scratch.table(_window_rows(rows.join(asked, "id").select("id", "text", "zones"), width), "windows", compression="none")
+    scratch.drop(asked)
     _release(spark)
-    least = some.groupBy("h1", "h2").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("h1", "h2", "lo")
-    cuts = some.join(least, ["h1", "h2"]).filter("id > lo").groupBy("id").agg(F.collect_list(F.struct("h1", "h2")).alias("w"))
-    cuts = scratch.table(cuts.select(F.col("id").alias("__id"), F.col("w.h1").alias("h1"), F.col("w.h2").alias("h2")), "cuts")
+    hit_parts = []
+    for half in range(2):
+        own = some.filter(F.col("h2").bitwiseAND(F.lit(1)) == half)
+        first = own.groupBy("h1", "h2").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("h1", "h2", "lo")
+        hit_parts.append(scratch.table(own.join(first, ["h1", "h2"]).filter("id > lo").select("id", "h1"), "hits", compression="none"))
+        _release(spark)
     scratch.drop(some)
+    # hashes of one document are told apart by 64 bits
+    hits = hit_parts[0].union(hit_parts[1]).groupBy("id").agg(F.collect_list("h1").alias("hashes"))
+    whole = seen.join(least, ["anchor", "zone"]).filter("id > rep").groupBy("id").agg(F.collect_list("zone").alias("zones"))
+    cuts = scratch.table(whole.join(hits, "id", "full").withColumnRenamed("id", "__id"), "cuts", compression="none")
+    scratch.drop(*parts, least, *hit_parts)
     _release(spark)
     names = [f"c{i}" for i in range(len(carry))]
     full = docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).alias("text"), *(F.col(c).alias(n) for c, n in zip(carry, names)))
-    full = full.join(cuts, "__id", "left").select("text", "h1", "h2", *names)
+    full = full.join(cuts, "__id", "left").select("text", "zones", "hashes", *names)
     out = _cut_rows(full, width, names)
     return out.select(*(F.col(n).alias(c) for c, n in zip(carry, names)), "kept", "n_words", "n_removed", "removed")

@@ -138,6 +138,13 @@ def rolling(hashes: np.ndarray, width: int, multiplier: np.uint64 = MULTIPLIERS[
     return mix(h)
 
 
+def span_hashes(hashes: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Hash of the words ``start[i]:end[i]``, whatever their place and number."""
+    up, down = _tables(len(hashes) + 1)
+    sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(hashes * up[: len(hashes)])))
+    return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64))
+
+
 def shingles(w: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
     """Shingle hashes in document order and the offset of each document's first.
 
