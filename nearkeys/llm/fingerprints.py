@@ -106,16 +106,20 @@ def fingerprint_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
     the next document is the next greater id with its least text.  A null id has an empty next document;
     a table of one id is its own next.  An empty table gives an empty result.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(text_col, F.lit("")).alias("text"))
+    # "xor 0" keeps the id a computed column on both sides of the chain; a bare column is renamed on one of
+    # them, and then Spark does not see that both need the same exchange of the texts
+    rows = docs.select(F.col(id_col).cast("long").bitwiseXOR(F.lit(0).cast("long")).alias("doc_id"), F.coalesce(text_col, F.lit("")).alias("text"))
     known = rows.filter("doc_id is not null")
     need = known.groupBy("doc_id").agg(F.max(F.floor(F.length("text") / 4)).alias("need"), F.count("*").alias("copies"))
     chain = _following(need.select("doc_id")).join(need.select("doc_id", "need"), "doc_id")
     wanted = chain.select(F.col("next_id").alias("doc_id"), F.col("doc_id").alias("for_id"), "need")
     repeated = need.filter("copies > 1").limit(1).count() > 0
-    following = known.groupBy("doc_id").agg(F.min("text").alias("text")) if repeated else rows
+    following = known.groupBy("doc_id").agg(F.min("text").alias("text")) if repeated else known
     heads = following.join(wanted, "doc_id")
     heads = sketch(heads, "text", "next_sketch", k=k, width=width).select(F.col("for_id").alias("doc_id"), F.expr("substring(text, 1, cast(need as int))").alias("head"), "next_sketch")
-    full = rows.join(heads, "doc_id", "left").withColumn("n_chars", F.length("text").cast("long"))
+    # the same filter on both sides of the chain, so that the texts move once and that exchange is reused
+    last_rows = rows.filter("doc_id is null").withColumn("head", F.lit("")).withColumn("next_sketch", F.array().cast("array<bigint>"))
+    full = known.join(heads, "doc_id").select("doc_id", "text", "head", "next_sketch").union(last_rows).withColumn("n_chars", F.length("text").cast("long"))
     last = F.floor(F.col("n_chars") / 4).cast("int")
     edited = F.concat(F.expr("substring(text, 1, cast(n_chars - floor(n_chars / 4) as int))"), F.coalesce(F.substring("head", F.lit(1), last), F.lit("")))
     full = full.withColumn("edited", edited)
