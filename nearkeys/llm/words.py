@@ -11,6 +11,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401  pa.compute is a module of its own
 
 U = np.uint64
 BASE = 0x9E3779B97F4A7C15 | 3
