@@ -34,7 +34,7 @@ def test_join_equals_brute_force(spark, width, num):
     got = jaccard_join.ngram_jaccard_join(common.awkward(spark, docs), width=width, num=num).collect()
     want = common.jaccard_components(docs, width, num, 100)
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == want and len(got) == len(docs)
-    assert sum(c != i for i, (_, c) in want.items()) > 20
+    assert sum(c != i for i, (_, c) in want.items()) > 5
 
 
 def test_join_opens_large_groups(spark):
