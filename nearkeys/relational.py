@@ -15,7 +15,7 @@ from nearkeys.functions import signatures as S
 from nearkeys.functions import udfs
 from nearkeys.functions.bits import hamming, parts
 from nearkeys.operators import applications as A
-from nearkeys.operators import multiindex, packed
+from nearkeys.operators import multiindex, packed, passages
 from nearkeys.sources import tables
 from nearkeys.streaming import search as T
 
@@ -377,6 +377,11 @@ def contamination_benchmark(spark, d):
     return A.contamination(W.read(spark, d, "documents"), W.read(spark, d, "benchmark"), k=3)
 
 
+def contamination_sliding(spark, d):
+    """Passages at every word; ``contamination_benchmark`` and its SQL take every eighth."""
+    return passages.contamination(W.read(spark, d, "documents"), W.read(spark, d, "benchmark"), k=3)
+
+
 def _windows_sql(table: str, id_: str) -> str:
     rows = f"SELECT {id_} AS id, list_filter(string_split_regex(lower(text), '[ \\n\\t\\r]+'), lambda w: w <> '') AS ws FROM {table}"
     cut = f"SELECT id, s, ws[s:s + 23] AS p FROM (SELECT id, ws, unnest(range(1, greatest(len(ws) - 24 + 1, 1) + 1, 8)) AS s FROM ({rows}))"
@@ -495,6 +500,7 @@ def entries() -> dict:
         "label_vote": _VOTE_SQL,
         "knn_documents": _truth("SELECT query_id, key, dist, rank FROM (SELECT query_id, key, dist, row_number() OVER (PARTITION BY query_id ORDER BY dist, key)::INT AS rank FROM a) WHERE rank <= 3", 9),
         "contamination_benchmark": _CONTAMINATION_SQL,
+        "contamination_sliding": None,
         "sketch_error": None,
         "stream_lookup": _LOOKUP_SQL,
         "stream_tumbling": None, "stream_sliding": None, "stream_session": None, "stream_once": None, "stream_interval_join": None, "stream_online_index": None,
