@@ -425,6 +425,15 @@ def stream_lookup(spark, d):
 _LOOKUP_SQL = f"WITH {EVENT_KEYS}, k AS (SELECT DISTINCT key FROM ev WHERE event_id % 10 = 0) SELECT ev.event_id AS query_id, k.key AS key_id, k.key, bit_count(xor(k.key, ev.key))::INT AS dist FROM ev JOIN k ON bit_count(xor(k.key, ev.key)) <= 3"
 
 
+def stream_lookup_all(spark, d):
+    """Every event against the keys of all events; ``stream_lookup`` and its SQL index a tenth of the events."""
+    keys = _events(spark, d).select(F.col("key").alias("key_id"), "key").distinct()
+    return _stream(spark, d, "lookup-all", lambda s: T.lookup(s, keys, k=3))
+
+
+_LOOKUP_ALL_SQL = f"WITH {EVENT_KEYS}, k AS (SELECT DISTINCT key FROM ev) SELECT ev.event_id AS query_id, k.key AS key_id, k.key, bit_count(xor(k.key, ev.key))::INT AS dist FROM ev JOIN k ON bit_count(xor(k.key, ev.key)) <= 3"
+
+
 def stream_tumbling(spark, d):
     return _stream(spark, d, "tumbling", lambda s: T.windowed(s))
 
@@ -503,6 +512,7 @@ def entries() -> dict:
         "contamination_sliding": None,
         "sketch_error": None,
         "stream_lookup": _LOOKUP_SQL,
+        "stream_lookup_all": _LOOKUP_ALL_SQL,
         "stream_tumbling": None, "stream_sliding": None, "stream_session": None, "stream_once": None, "stream_interval_join": None, "stream_online_index": None,
     }
     out = {name: (globals()[name], sql) for name, sql in one.items()}

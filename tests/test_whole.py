@@ -8,6 +8,8 @@ import pytest
 from nearkeys import relational
 from nearkeys.operators import passages
 
+SF = "/root/testdata/sf0.001"
+
 
 def _simhash(words):
     sums = [0] * 64
@@ -59,3 +61,12 @@ def test_contamination_finds_items_at_every_offset(spark, planted, monkeypatch):
     assert got == want
     before = {(r.item_id, r.doc_id) for r in relational.contamination_benchmark(spark, path).collect()}
     assert before < set(got) and whole - before
+
+
+def test_stream_lookup_indexes_the_keys_of_all_events(spark):
+    got = sorted(tuple(r) for r in relational.stream_lookup_all(spark, SF).collect())
+    events = [(r.event_id, r.key) for r in relational._events(spark, SF).collect()]
+    dist = lambda a, b: ((a ^ b) & (2**64 - 1)).bit_count()
+    assert got == sorted((i, key, key, dist(a, key)) for i, a in events for key in {b for _, b in events} if dist(a, key) <= 3)
+    tenth = {key for i, key in events if i % 10 == 0}
+    assert {i for i, *_ in got} == {i for i, _ in events} and any(key not in tenth for _, key, *_ in got)
