@@ -142,6 +142,9 @@ def _directory(spark: SparkSession, d: str) -> DataFrame:
 
 register("directory_offsets", _directory, O.directory("documents", 5))
 register("lineitem_uniform_candidates", lambda spark, d: W.candidate_counts(spark, d, "uniform", 5, "exact_block", one_in=200), O.candidate_counts("uniform", 5, "exact_block", one_in=200))
+# the query set of the other workloads; without SQL, as a nested loop over this dictionary is too slow
+for _variant in ("exact_block", "block_subset", "one_error"):
+    register(f"lineitem_uniform_{_variant}", lambda spark, d, v=_variant: W.candidate_counts(spark, d, "uniform", 5, v, first_finds=True))
 
 
 def _cost_model(spark: SparkSession, d: str) -> DataFrame:

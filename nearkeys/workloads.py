@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from nearkeys import oracles as O
 from nearkeys import scratch
 from nearkeys.functions import signatures as S
+from nearkeys.functions.bits import parts
 from nearkeys.operators import dictionary as D
 from nearkeys.operators import multiindex, packed
 
@@ -131,11 +132,17 @@ def compare_methods(spark: SparkSession, sf_dir: str, source: str, ks: list[int]
     return out.withColumn("checks_to_original", first / F.col("avg_checks"))
 
 
-def candidate_counts(spark: SparkSession, sf_dir: str, source: str, k: int, variant: str, *, prune: str | None = None, **options) -> DataFrame:
-    """``(query_id, checks, distinct_candidates)``; a query without candidates has zeros."""
+def candidate_counts(spark: SparkSession, sf_dir: str, source: str, k: int, variant: str, *, prune: str | None = None, first_finds: bool = False, **options) -> DataFrame:
+    """``(query_id, checks, distinct_candidates)``; a query without candidates has zeros.
+
+    With ``first_finds`` a candidate counts as distinct in the first part that finds it, so that candidates
+    are summed where they are joined and are not shuffled.
+    """
     dictionary, queries = query_pair(spark, sf_dir, source, **options)
     rows = multiindex.candidates(dictionary, queries, k=k, variant=variant, prune=prune)
-    got = rows.groupBy("query_id").agg(F.count("*").alias("checks"), F.count_distinct("key_id").alias("distinct_candidates"))
+    first = F.col("part") == multiindex.first_finder(parts(64, k, variant), F.col("key"), F.col("qkey"))
+    distinct = F.count_if(first) if first_finds else F.count_distinct("key_id")
+    got = rows.groupBy("query_id").agg(F.count("*").alias("checks"), distinct.alias("distinct_candidates"))
     return queries.select("query_id").join(got, "query_id", "left").fillna(0, ["checks", "distinct_candidates"])
 
 

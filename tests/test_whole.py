@@ -3,9 +3,13 @@
 import hashlib
 import random
 
+import numpy as np
 import pytest
 
+import __spark_entry__
 from nearkeys import relational
+from nearkeys import workloads as W
+from nearkeys.functions.bits import parts
 from nearkeys.operators import passages
 
 SF = "/root/testdata/sf0.001"
@@ -70,3 +74,18 @@ def test_stream_lookup_indexes_the_keys_of_all_events(spark):
     assert got == sorted((i, key, key, dist(a, key)) for i, a in events for key in {b for _, b in events} if dist(a, key) <= 3)
     tenth = {key for i, key in events if i % 10 == 0}
     assert {i for i, *_ in got} == {i for i, _ in events} and any(key not in tenth for _, key, *_ in got)
+
+
+@pytest.mark.parametrize("variant", ["exact_block", "block_subset", "one_error"])
+def test_lineitem_candidates_of_a_tenth_of_the_keys(spark, variant):
+    got = {r.query_id: (r.checks, r.distinct_candidates) for r in __spark_entry__.queries()[f"lineitem_uniform_{variant}"](spark, SF).collect()}
+    every = [r.key for r in W.keys(spark, SF, "uniform").collect()]
+    digest = {k: int(hashlib.md5(str(k).encode()).hexdigest()[:8], 16) for k in every}
+    asked = [k for k in every if digest[k] % 10 == 0]
+    kept = np.array([k for k in every if digest[k] % 10 or digest[k] // 10 % 2], np.int64)
+    want = {}
+    for q in asked:
+        apart = (kept ^ np.int64(q)).view(np.uint64)
+        hits = [np.bitwise_count(apart & np.uint64(p.mask)) <= p.errors for p in parts(64, 5, variant)]
+        want[q] = (int(np.sum(hits)), int(np.any(hits, axis=0).sum()))
+    assert got == want and len(asked) > 500
