@@ -10,9 +10,13 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: A session setting: shuffle files of a query go when it ends, not when the driver's heap is next collected.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _live: dict[str, SparkSession] = {}
 _fallback: list[str] = []
 
@@ -37,11 +41,25 @@ def folder(spark: SparkSession, label: str) -> str:
     return path
 
 
+@contextmanager
+def _cleaning(spark: SparkSession) -> Iterator[None]:
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(CLEANUP, before)
+
+
 def table(df: DataFrame, label: str, *, compression: str = "zstd") -> DataFrame:
-    """Write ``df`` as Parquet in the shared folder and read it back; ``scratch_path`` holds the path."""
+    """Write ``df`` as Parquet in the shared folder and read it back; ``scratch_path`` holds the path.
+
+    The shuffle files of the write go with it, so a chain of steps keeps its tables and one step's shuffles.
+    """
     spark = df.sparkSession
     path = folder(spark, label)
-    df.write.option("compression", compression).parquet(path)
+    with _cleaning(spark):
+        df.write.option("compression", compression).parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back.scratch_path = path
     return back
