@@ -1,6 +1,7 @@
 """Exact Jaccard self-join of word n-gram sets, by a matrix of token groups.
 
-1. Documents with equal sets form a class; one row per class goes on.
+1. Documents with equal sets form a class; one row per class goes on.  Sets are told apart by their
+   size and two 64-bit sums over independent word hashes.
 2. Classes that share a min-hash are compared with the least of them; verified links form groups of
    similar documents.
 3. The matrix: for each group, the union of its members' prefix tokens.  Tokens are ordered by how
@@ -11,7 +12,8 @@
    reaches the threshold are members opened, and one link to a group suffices.
 5. Components of the verified links.
 
-Every verification counts shared 64-bit shingle hashes; set identity uses 128 bits.
+Candidates are found by one lane of 64-bit shingle hashes and counted by two; before a link is made the
+shingles themselves are compared, word by word.
 """
 
 from __future__ import annotations
@@ -22,6 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nearkeys import scratch
+from nearkeys.llm.rows import numbered
 from nearkeys.llm.words import U, batch_words, distinct_sets, mix, shingles
 from nearkeys.operators.components import connected_components
 
@@ -31,13 +34,15 @@ HEAVY_TOKENS = 1 << 18
 HEAVY_PER_BATCH = 1 << 15
 BLOCK_MEMBERS = 64
 QUERY_BLOCK = 256
+#: A token in more groups than this is joined by bands of set sizes.
+CROWDED_GROUPS = 256
 SEEDS = (U(0x1B873593CC9E2D51), U(0x85EBCA6BC2B2AE35), U(0x27D4EB2F165667C5))
-SIGNATURE = "id long, n long, s1 long, s2 long, keys array<long>, bits array<long>, prefix array<long>"
+SIGNATURE = "rid long, n long, s1 long, s2 long, keys array<long>, bits array<long>, prefix array<long>"
 
 
 def _sets(column, width: int, fold_case: bool):
-    """Distinct shingle sets of a text column, slice by slice: (row, end row, values, first)."""
-    for row, stop, w in batch_words(column, fold_case=fold_case):
+    """Distinct shingle sets of a text column, slice by slice: (row, end row, values, second lane, first)."""
+    for row, stop, w in batch_words(column, fold_case=fold_case, lanes=2):
         yield row, stop, *distinct_sets(*shingles(w, width))
 
 
@@ -46,7 +51,7 @@ def _heavy(docs: DataFrame, width: int, fold_case: bool) -> tuple[np.ndarray, np
 
     def run(batches):
         for batch in batches:
-            parts = [v for _, _, v, _ in _sets(batch.column("text"), width, fold_case)]
+            parts = [v for _, _, v, _, _ in _sets(batch.column("text"), width, fold_case)]
             token, n = np.unique(np.concatenate(parts) if parts else np.zeros(0, np.uint64), return_counts=True)
             often = np.flatnonzero(n >= 4)
             often = often[np.argsort(-n[often], kind="stable")[:HEAVY_PER_BATCH]]
@@ -61,21 +66,21 @@ def _heavy(docs: DataFrame, width: int, fold_case: bool) -> tuple[np.ndarray, np
 
 
 def signatures(docs: DataFrame, *, width: int, num: int, den: int, fold_case: bool) -> DataFrame:
-    """Set size, set identity, min-hashes, odd sketch and prefix tokens of each row (id, text)."""
+    """Set size, set identity, min-hashes, odd sketch and prefix tokens of each row (rid, text)."""
     heavy, level = _heavy(docs, width, fold_case)
     share = docs.sparkSession.sparkContext.broadcast((heavy, level))
 
     def run(batches):
         heavy, level = share.value
         for batch in batches:
-            ids = batch.column("id")
-            for row, stop, v, first in _sets(batch.column("text"), width, fold_case):
+            ids = batch.column("rid")
+            for row, stop, v, second, first in _sets(batch.column("text"), width, fold_case):
                 n = np.diff(first)
                 doc = np.repeat(np.arange(len(n)), n)
                 full = n > 0
                 sums = []
-                for seed in SEEDS[:2]:
-                    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(mix(v ^ seed))))
+                for lane in (v, second):
+                    total = np.concatenate((np.zeros(1, np.uint64), np.cumsum(mix(lane ^ SEEDS[0]))))
                     sums.append((total[first[1:]] - total[first[:-1]]).view(np.int64))
                 keys = np.zeros((len(n), len(SEEDS)), np.uint64)
                 if full.any():
@@ -104,140 +109,224 @@ def signatures(docs: DataFrame, *, width: int, num: int, den: int, fold_case: bo
                     [f.split()[0] for f in SIGNATURE.split(", ")],
                 )
 
-    return docs.select("id", "text").mapInArrow(run, SIGNATURE)
+    return docs.select("rid", "text").mapInArrow(run, SIGNATURE)
 
 
-def _linked(a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
-    if den * min(len(a), len(b)) < num * max(len(a), len(b)):
-        return False
-    both = np.concatenate((a, b))
-    both.sort()
-    shared = int(np.count_nonzero(both[1:] == both[:-1]))
-    return den * shared >= num * (len(both) - shared)
+def _set_sizes(docs: DataFrame, width: int, fold_case: bool) -> DataFrame:
+    def run(batches):
+        for batch in batches:
+            for _, _, _, _, first in _sets(batch.column("text"), width, fold_case):
+                yield pa.RecordBatch.from_arrays([pa.array(np.diff(first), pa.int64())], ["n"])
+
+    return docs.select("text").mapInArrow(run, "n long")
+
+
+class _Text:
+    """A document's shingles: hashes in two lanes, and the words themselves once they are asked for."""
+
+    __slots__ = ("v", "second", "text", "width", "fold", "own")
+
+    def __init__(self, v, second, text: bytes, width: int, fold: bool):
+        self.v, self.second, self.text, self.width, self.fold, self.own = v, second, text, width, fold, None
+
+    def shingles(self) -> set:
+        if self.own is None:
+            w = (self.text.lower() if self.fold else self.text).split()  # bytes fold A-Z only and part at the same six characters
+            self.own = set(zip(*(w[j:] for j in range(self.width)))) if len(w) >= self.width else {tuple(w)}
+        return self.own
+
+    def linked(self, other: _Text, num: int, den: int) -> bool:
+        a, b = self.v, other.v
+        if den * min(len(a), len(b)) < num * max(len(a), len(b)):
+            return False
+        both = np.concatenate((a, b))
+        order = np.argsort(both, kind="stable")
+        both, second = both[order], np.concatenate((self.second, other.second))[order]
+        shared = int(np.count_nonzero((both[1:] == both[:-1]) & (second[1:] == second[:-1])))
+        if den * shared < num * (len(both) - shared):
+            return False
+        x, y = self.shingles(), other.shingles()
+        shared = len(x & y)
+        return den * shared >= num * (len(x) + len(y) - shared)
 
 
 def verify_pairs(pairs: DataFrame, docs: DataFrame, *, width: int, num: int, den: int, fold_case: bool) -> DataFrame:
-    """Those pairs (a, b) whose texts reach the threshold."""
-    text = docs.select(F.col("id"), F.col("text"))
-    rows = pairs.join(text.select(F.col("id").alias("b"), F.col("text").alias("tb")), "b")
-    rows = rows.join(text.select(F.col("id").alias("a"), F.col("text").alias("ta")), "a").select("a", "b", "ta", "tb")
+    """Those pairs (a, b) whose texts reach the threshold.  The pairs of one ``a`` are dealt to blocks of bounded size."""
+    text = docs.select("rid", "text")
+    sizes = pairs.groupBy("a").agg(F.ceil(F.count("*") / QUERY_BLOCK).cast("int").alias("parts"))
+    dealt = pairs.join(sizes, "a").select("a", "b", F.expr("cast(pmod(xxhash64(b), parts) as int)").alias("part"))
+    heads = sizes.join(text.select(F.col("rid").alias("a"), F.col("text").alias("ta")), "a").select("a", "ta", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"))
+    rows = dealt.join(text.select(F.col("rid").alias("b"), F.col("text").alias("tb")), "b")
+    rows = rows.join(heads, ["a", "part"]).select("a", "b", "ta", "tb")
 
     def run(batches):
         last, own = None, None
         for batch in batches:
-            a, ta = batch.column("a").to_pylist(), batch.column("ta")
+            a, ta, tb = batch.column("a").to_pylist(), batch.column("ta").cast(pa.binary()), batch.column("tb").cast(pa.binary())
             keep = np.zeros(batch.num_rows, bool)
-            for row, stop, v, first in _sets(batch.column("tb"), width, fold_case):
+            for row, stop, v, second, first in _sets(tb, width, fold_case):
                 for i in range(row, stop):
-                    key = (a[i], ta[i].as_py())
-                    if key != last:
-                        last = key
-                        own = next(_sets(ta.slice(i, 1), width, fold_case))[2]
-                    keep[i] = _linked(own, v[first[i - row] : first[i - row + 1]], num, den)
+                    if a[i] != last:
+                        last = a[i]
+                        _, _, v0, second0, _ = next(_sets(ta.slice(i, 1), width, fold_case))
+                        own = _Text(v0, second0, ta[i].as_py(), width, fold_case)
+                    x, y = first[i - row], first[i - row + 1]
+                    keep[i] = own.linked(_Text(v[x:y], second[x:y], tb[i].as_py(), width, fold_case), num, den)
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(keep))
 
     return rows.mapInArrow(run, "a long, b long")
 
 
 def _open_groups(meet: DataFrame, groups: DataFrame, docs: DataFrame, *, width: int, num: int, den: int, fold_case: bool) -> DataFrame:
-    """Links of query documents with groups: ``meet`` (q, grp), ``groups`` (grp, block, id)."""
+    """Links of query documents with groups: ``meet`` (q, grp), ``groups`` (grp, block, rid)."""
     asked = meet.join(groups.select("grp", "block").distinct(), "grp").withColumn("part", F.pmod(F.xxhash64("q"), F.lit(1 << 30)))
     sizes = asked.groupBy("grp", "block").agg(F.ceil(F.count("*") / QUERY_BLOCK).cast("int").alias("parts"))
     asked = asked.join(sizes, ["grp", "block"]).withColumn("part", F.expr("cast(part % parts as int)"))
     members = groups.join(sizes, ["grp", "block"]).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     cols = ["grp", "block", "part"]
-    rows = asked.select(*cols, F.lit(1).alias("role"), F.col("q").alias("id")).union(members.select(*cols, F.lit(0).alias("role"), "id"))
-    rows = rows.join(docs.select("id", "text"), "id").select(*cols, "role", "id", "text")
-    rows = rows.repartition(*cols).sortWithinPartitions(*cols, "role", "id")
+    rows = asked.select(*cols, F.lit(1).alias("role"), F.col("q").alias("rid")).union(members.select(*cols, F.lit(0).alias("role"), "rid"))
+    rows = rows.join(docs.select("rid", "text"), "rid").select(*cols, "role", "rid", "text")
+    rows = rows.repartition(*cols).sortWithinPartitions(*cols, "role", "rid")
 
     def run(batches):
         now, sets, union = None, [], None
         for batch in batches:
-            keys = list(zip(*(batch.column(c).to_pylist() for c in (*cols, "role", "id"))))
-            out = []
-            for row, stop, v, first in _sets(batch.column("text"), width, fold_case):
+            keys = list(zip(*(batch.column(c).to_pylist() for c in (*cols, "role", "rid"))))
+            text, out = batch.column("text").cast(pa.binary()), []
+            for row, stop, v, second, first in _sets(text, width, fold_case):
                 for i in range(row, stop):
-                    *key, role, id_ = keys[i]
-                    own = v[first[i - row] : first[i - row + 1]]
+                    *key, role, rid = keys[i]
+                    x, y = first[i - row], first[i - row + 1]
                     if key != now:
                         now, sets, union = key, [], None
                     if role == 0:
-                        sets.append((id_, own.copy()))
+                        sets.append((rid, _Text(v[x:y].copy(), second[x:y].copy(), text[i].as_py(), width, fold_case)))
                         continue
+                    own = v[x:y]
                     if union is None:
-                        union = np.unique(np.concatenate([s for _, s in sets])) if sets else np.zeros(0, np.uint64)
+                        union = np.unique(np.concatenate([s.v for _, s in sets])) if sets else np.zeros(0, np.uint64)
                     at = np.minimum(np.searchsorted(union, own), max(len(union) - 1, 0))
                     bound = int(np.count_nonzero(union[at] == own)) if len(union) else 0
                     if den * bound < num * len(own):
                         continue
-                    hit = next((m for m, s in sets if m != id_ and _linked(own, s, num, den)), None)
+                    asker = _Text(own, second[x:y], text[i].as_py(), width, fold_case)
+                    hit = next((m for m, s in sets if m != rid and s.linked(asker, num, den)), None)
                     if hit is not None:
-                        out.append((min(id_, hit), max(id_, hit)))
+                        out.append((min(rid, hit), max(rid, hit)))
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], ["a", "b"])
 
     return rows.mapInArrow(run, "a long, b long")
 
 
-def ngram_jaccard_join(
-    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 4, num: int = 85, den: int = 100, fold_case: bool = True
-) -> DataFrame:
-    """``(doc_id, n_shingles, component_id)`` per row: components of all pairs with Jaccard >= num/den.
-
-    Null and empty texts have no shingles and link with nothing; a text with fewer words than ``width`` has
-    one shingle, its whole sequence.  Rows that share an id are one node and link when any of their
-    texts do; a null id links with nothing and its component is null.  Equal sets link.  An empty
-    table gives an empty result; other columns are not read.
-    """
+def row_components(docs: DataFrame, *, width: int, num: int, den: int, fold_case: bool) -> tuple[DataFrame, DataFrame]:
+    """Of rows ``(rid, id, text)``: ``(rid, n, rep)`` with one row ``rep`` for all of an equal set, and the
+    components ``(id, component)`` of those representatives that have links.  Rows with a null id link with nothing."""
     spec = {"width": width, "num": num, "den": den, "fold_case": fold_case}
-    docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    sig = scratch.table(signatures(docs, **spec), "signatures")
-    narrow = sig.select("id", "n", "s1", "s2")
-    classes = narrow.filter("n > 0 and id is not null").groupBy("n", "s1", "s2").agg(F.min("id").alias("rep"))
-    classes = scratch.table(classes, "classes")
-    member = scratch.table(narrow.join(classes, ["n", "s1", "s2"], "left").select("id", "n", F.coalesce("rep", "id").alias("rep")), "members")
-    heads = classes.select(F.col("rep").alias("id"), "n", "s1", "s2")
-    reps = scratch.table(sig.join(heads, ["id", "n", "s1", "s2"], "left_semi").select("id", "n", "keys", "bits", "prefix").dropDuplicates(["id", "n"]), "heads")
+    known = docs.filter("id is not null")
+    sig = scratch.table(signatures(known, **spec), "signatures")
+    narrow = sig.select("rid", "n", "s1", "s2")
+    classes = scratch.table(narrow.filter("n > 0").groupBy("n", "s1", "s2").agg(F.min("rid").alias("rep")), "classes")
+    member = scratch.table(narrow.join(classes, ["n", "s1", "s2"], "left").select("rid", "n", F.coalesce("rep", "rid").alias("rep")), "members")
+    reps = scratch.table(sig.join(classes.select(F.col("rep").alias("rid")), "rid", "left_semi").select("rid", "n", "keys", "bits", "prefix"), "heads")
     scratch.drop(sig, classes)
 
     # documents that share a min-hash, against the least of them
-    keyed = reps.select("id", "n", F.posexplode("keys").alias("j", "key"))
-    least = keyed.groupBy("j", "key").agg(F.min("id").alias("a"), F.min_by("n", "id").alias("na"), F.count("*").alias("c")).filter("c > 1")
-    star = keyed.join(least, ["j", "key"]).filter(f"id <> a and {den} * least(n, na) >= {num} * greatest(n, na)")
-    star = scratch.table(star.select("a", F.col("id").alias("b")).distinct(), "star")
-    links = scratch.table(verify_pairs(star, docs, **spec), "links")
+    keyed = reps.select("rid", "n", F.posexplode("keys").alias("j", "key"))
+    least = keyed.groupBy("j", "key").agg(F.min("rid").alias("a"), F.min_by("n", "rid").alias("na"), F.count("*").alias("c")).filter("c > 1")
+    star = keyed.join(least, ["j", "key"]).filter(f"rid <> a and {den} * least(n, na) >= {num} * greatest(n, na)")
+    star = scratch.table(star.select("a", F.col("rid").alias("b")).distinct(), "star")
+    links = scratch.table(verify_pairs(star, known, **spec), "links")
     scratch.drop(star)
-    groups = scratch.table(connected_components(links), "groups")
+    groups = scratch.table(connected_components(links).select(F.col("id").alias("rid"), "component"), "groups")
 
     # the matrix of prefix tokens and groups
     sizes = groups.groupBy("component").agg(F.count("*").alias("size"))
-    placed = reps.join(groups, "id", "left").withColumn("grp", F.coalesce("component", "id")).select("id", "n", "prefix", "grp")
-    cells = placed.select("id", "n", "grp", F.posexplode("prefix").alias("pos", "token")).withColumn("left", F.expr("cast(n - pos as int)")).drop("pos")
-    shared = cells.groupBy("token").agg(F.min("grp").alias("lo"), F.max("grp").alias("hi")).filter("lo <> hi").select("token")
-    shared = scratch.table(shared, "tokens")
+    placed = reps.join(groups, "rid", "left").withColumn("grp", F.coalesce("component", "rid")).select("rid", "n", "prefix", "grp")
+    cells = placed.select("rid", "n", "grp", F.posexplode("prefix").alias("pos", "token")).withColumn("left", F.expr("cast(n - pos as int)")).drop("pos")
+    shared = cells.groupBy("token").agg(F.min("grp").alias("lo"), F.max("grp").alias("hi"), F.count("*").alias("c")).filter("lo <> hi")
+    shared = scratch.table(shared.select("token", (F.col("c") > CROWDED_GROUPS).alias("crowded")), "tokens")
     open_cells = scratch.table(cells.join(shared, "token"), "cells")
     scratch.drop(shared)
     sized = open_cells.join(sizes.select(F.col("component").alias("grp"), "size"), "grp", "left").fillna(1, ["size"])
     # the first token that two sets share leaves each with as many as their overlap at least
-    rows = sized.groupBy("token", "grp").agg(F.max("size").alias("size"), F.min("n").alias("least_n"), F.max("n").alias("most_n"), F.max("left").alias("most_left"))
-    meet = sized.select("token", F.col("id").alias("q"), F.col("n").alias("nq"), F.col("grp").alias("gq"), F.col("size").alias("sq"), "left").join(rows, "token")
+    rows = sized.groupBy("token", "crowded", "grp").agg(F.max("size").alias("size"), F.min("n").alias("least_n"), F.max("n").alias("most_n"), F.max("left").alias("most_left"))
+
+    # groups of a crowded token lie in all bands of sizes that could link with them, so it meets those alone
+    def band(n: str) -> str:
+        return f"cast(floor(ln({n}) / ln({den / num!r})) as int)" if num < den else f"cast({n} as int)"
+
+    reach = F.expr(f"sequence({band(f'greatest(1, ceil({num} * least_n / {den}))')}, {band(f'floor({den} * most_n / {num})')})")
+    rows = rows.withColumn("band", F.explode(F.when(F.col("crowded"), reach).otherwise(F.array(F.lit(-1)))))
+    meet = sized.select("token", F.col("rid").alias("q"), F.col("n").alias("nq"), F.col("grp").alias("gq"), F.col("size").alias("sq"), "left", F.when(F.col("crowded"), F.expr(band("n"))).otherwise(F.lit(-1)).alias("band"))
+    meet = meet.join(rows, ["token", "band"])
     meet = meet.filter("sq < size or (sq = size and gq < grp)").filter(f"{den} * nq >= {num} * least_n and {den} * most_n >= {num} * nq")
     meet = meet.filter(f"{den + num} * least(left, most_left) >= {num} * (nq + greatest(least_n, ceil({num} * nq / {den})))")
     meet = scratch.table(meet.select("q", "grp", "size", "nq").distinct(), "meet")
 
     # a group of one is a pair of documents: the odd sketches bound their difference from below
-    bits = reps.select("id", "n", "bits")
+    bits = reps.select("rid", "n", "bits")
     single = meet.filter("size = 1").select(F.col("grp").alias("a"), F.col("q").alias("b"))
-    single = single.join(bits.select(F.col("id").alias("b"), F.col("bits").alias("xb"), F.col("n").alias("nb")), "b")
-    single = single.join(bits.select(F.col("id").alias("a"), F.col("bits").alias("xa"), F.col("n").alias("na")), "a")
+    single = single.join(bits.select(F.col("rid").alias("b"), F.col("bits").alias("xb"), F.col("n").alias("nb")), "b")
+    single = single.join(bits.select(F.col("rid").alias("a"), F.col("bits").alias("xa"), F.col("n").alias("na")), "a")
     apart = F.aggregate(F.zip_with("xa", "xb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, v: s + v)
     single = scratch.table(single.filter(apart * (den + num) <= (den - num) * (F.col("na") + F.col("nb"))).select("a", "b"), "singles")
-    more = scratch.table(verify_pairs(single, docs, **spec), "links")
-    wide = groups.select(F.col("component").alias("grp"), "id", F.pmod(F.xxhash64("id"), F.lit(1 << 30)).alias("h"))
+    more = scratch.table(verify_pairs(single, known, **spec), "links")
+    wide = groups.select(F.col("component").alias("grp"), "rid", F.pmod(F.xxhash64("rid"), F.lit(1 << 30)).alias("h"))
     wide = wide.join(sizes.select(F.col("component").alias("grp"), "size"), "grp")
-    wide = wide.select("grp", F.expr(f"cast(h % ceil(size / {BLOCK_MEMBERS}) as int)").alias("block"), "id")
-    opened = _open_groups(meet.filter("size > 1").select("q", "grp"), wide, docs, **spec)
+    wide = wide.select("grp", F.expr(f"cast(h % ceil(size / {BLOCK_MEMBERS}) as int)").alias("block"), "rid")
+    opened = _open_groups(meet.filter("size > 1").select("q", "grp"), wide, known, **spec)
     opened = scratch.table(opened, "links")
     scratch.drop(open_cells, meet, single, reps)
-    final = connected_components(links.union(more).union(opened))
-    out = member.join(final.select(F.col("id").alias("rep"), "component"), "rep", "left")
-    return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
+    return member, links.union(more).union(opened)
+
+
+def ngram_jaccard_join(
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 4, num: int = 85, den: int = 100, fold_case: bool = True
+) -> DataFrame:
+    """``(doc_id, n_shingles, component_id)`` per row: components of all pairs with Jaccard >= num/den.
+
+    Null and empty texts have no shingles and link with nothing; a text with fewer words than ``width`` has
+    one shingle, its whole sequence; long texts are taken whole.  Rows that share an id are one node and link
+    when any of their texts do, so they have one component; each has the size of its own set.  A null id
+    links with nothing and its component is null.  Equal sets link.  An empty table gives an empty result;
+    other columns are not read.
+    """
+    docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    rows, unique = numbered(docs)
+    member, links = row_components(rows, width=width, num=num, den=den, fold_case=fold_case)
+    if unique:
+        final = connected_components(links).select(F.col("id").alias("rep"), "component")
+        out = member.join(final, "rep", "left").select(F.col("rid").alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("component", "rep").alias("component_id"))
+    else:
+        # rows of one id are one node: each is linked with the first of them
+        ids = rows.filter("id is not null").select("id", "rid")
+        first = ids.groupBy("id").agg(F.min("rid").alias("a"))
+        same = ids.join(first, "id").select("a", F.col("rid").alias("b"))
+        final = connected_components(links.union(same).union(member.select(F.col("rep").alias("a"), F.col("rid").alias("b"))))
+        final = scratch.table(ids.join(final.select(F.col("id").alias("rid"), "component"), "rid", "left").select("rid", "id", F.coalesce("component", "rid").alias("component")), "nodes")
+        named = final.join(final.groupBy("component").agg(F.min("id").alias("component_id")), "component")
+        out = member.join(named, "rid").select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), "component_id")
+    nobody = F.lit(None).cast("long")
+    return out.union(_set_sizes(docs.filter("id is null"), width, fold_case).select(nobody.alias("doc_id"), F.col("n").alias("n_shingles"), nobody.alias("component_id")))
+
+
+def keep_first(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 5, num: int = 80, den: int = 100, fold_case: bool = True) -> DataFrame:
+    """The rows of ``docs`` that stay when each group of similar rows keeps one, that with the least id.
+
+    Here every row is a document of its own, also where ids repeat: rows that share an id but are not
+    alike all stay, and of equal rows one does.  Null, empty and wordless texts and rows with a null id are
+    alike with nothing and stay.  All columns are kept as they are; an empty table gives an empty result.
+    """
+    own = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), F.struct(*docs.columns).alias("row"))
+    rows, unique = numbered(own)
+    member, links = row_components(rows.select("rid", "id", "text"), width=width, num=num, den=den, fold_case=fold_case)
+    final = connected_components(links).select(F.col("id").alias("rep"), "component")
+    group = member.join(final, "rep", "left").select("rid", F.coalesce("component", "rep").alias("grp"))
+    if unique:
+        heads = group.filter("rid = grp").select("rid")
+    else:
+        # numbers do not follow ids, so the least id of each group is looked up
+        named = group.join(rows.select("rid", "id"), "rid")
+        heads = named.groupBy("grp").agg(F.min_by("rid", F.struct("id", "rid")).alias("rid")).select("rid")
+    kept = rows.filter("id is not null").join(heads, "rid", "left_semi").select("row.*")
+    return kept.union(rows.filter("id is null").select("row.*"))

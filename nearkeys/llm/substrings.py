@@ -5,25 +5,32 @@ of one symbol.  A name is a hash of what it stands for, so equal substrings get
 task without a dictionary.  A symbol is certain inside a window if everything its making depended on lies
 inside, so equal windows hold equal certain symbols; the highest of them is the window's anchor.
 
-1. Zones: runs of windows with one anchor, as (anchor, hash of the zone's words), distinct per document.
-   Anchors in one document only are done with.
+1. Zones: runs of windows with one anchor, as (anchor, digest of the zone's text, place).  Anchors in one
+   document only are done with.
 2. Documents with equal zones share all their windows: the least of them stands for the rest.  Only where
-   an anchor has several zones are the windows of those few compared, by 128-bit hashes of their words.
-3. Words covered by a window that starts in a smaller document are removed.
+   an anchor has several zones are the windows of those few compared, by digests of their texts.
+3. Words covered by a window that starts in a smaller document are removed, by place.
+
+Names and anchors only bring zones together.  What is equal is told by 128-bit XXH3 digests of the words
+themselves, joined by one blank; texts are not shipped to be compared byte by byte.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+import xxhash
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nearkeys import scratch
-from nearkeys.llm.words import MULTIPLIERS, U, Words, batch_words, mix, rolling, span_hashes
+from nearkeys.llm.rows import numbered
+from nearkeys.llm.words import U, Words, batch_words, mix, rolling
 
 WIDTH = 13
-ROUNDS = "prpp"  # pair, run, pair, pair
+ROUNDS = "pppr"  # pairs three times, then runs; other orders give more and shorter zones
 _LEFT, _RIGHT, _RUN = U(0x8CB92BA72F3D8DD7), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9)
 _NONE = U(2**64 - 1)
 
@@ -81,156 +88,146 @@ def windows(w: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
     return np.arange(len(doc)) - np.repeat(np.cumsum(n) - n, n) + w.first[doc], doc
 
 
+def _least_inside(levels: list[np.ndarray], lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """Least name of the symbols ``lo[i]:hi[i]``; ``levels[k]`` holds the minima of 2**k neighbours."""
+    k = np.frexp((hi - lo).astype(np.float64))[1] - 1
+    table = np.stack(levels)
+    return np.minimum(table[k, lo], table[k, hi - (1 << k)])
+
+
 def anchors(w: Words, starts: np.ndarray, width: int = WIDTH, rounds: str = ROUNDS) -> np.ndarray:
     """Anchor of each window: a function of its words alone."""
     if not len(starts):
         return np.zeros(0, np.uint64)
     n = len(w.hashes)
     s = Symbols(w.hashes, np.repeat(np.arange(len(w.counts)), w.counts), np.arange(n), np.arange(1, n + 1), np.zeros(n, bool))
-    best = np.full(len(starts), _NONE)
+    made = []
     for r, kind in enumerate(rounds):
         s = (name_pairs if kind == "p" else name_runs)(s, w.first, r)
-        ds, de, name = s.ds[s.made], s.de[s.made], s.name[s.made]
-        if not len(name):
+        made.append((s.ds[s.made], s.de[s.made], s.name[s.made]))
+    best, left = np.full(len(starts), _NONE), np.arange(len(starts))
+    for ds, de, name in reversed(made):
+        if not len(name) or not len(left):
             continue
-        lo = np.searchsorted(ds, np.arange(n + 1))[starts]
-        hi = np.searchsorted(de, np.arange(n + 1), "right")[starts + width]
-        here = np.full(len(starts), _NONE)
-        for k in range(int(max(0, (hi - lo).max()))):
-            at = lo + k
-            ok = at < hi
-            here[ok] = np.minimum(here[ok], name[at[ok]])
-        best = np.where(here != _NONE, here, best)
-    bare = best == _NONE
-    if bare.any():
-        best[bare] = mix(rolling(w.hashes, width)[starts[bare]] ^ _RUN)
+        # symbols are in order of both ends, so those certain inside a window are neighbours
+        begun, done = np.cumsum(np.bincount(ds + 1, minlength=n + 2)), np.cumsum(np.bincount(de, minlength=n + 2))
+        lo, hi = begun[starts[left]], done[starts[left] + width]
+        some = hi > lo
+        lo, hi = lo[some], hi[some]
+        levels, step = [name], 1
+        while 2 * step <= int((hi - lo).max(initial=0)):
+            last = levels[-1]
+            levels.append(np.minimum(last, np.concatenate((last[step:], last[-1:].repeat(min(step, len(last)))))))
+            step *= 2
+        best[left[some]] = _least_inside(levels, lo, hi)
+        left = left[~some]
+    if len(left):
+        best[left] = mix(rolling(w.hashes, width)[starts[left]] ^ _RUN)
     return best
 
 
-def _window_keys(w: Words, starts: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-    return tuple(rolling(w.hashes, width, m)[starts].view(np.int64) for m in MULTIPLIERS)
-
+def _squeezed(column: pa.Array) -> pa.Array:
+    """Texts as bytes, with one blank between words and none around them."""
+    return pa.array([b" ".join(t.split()) if t else b"" for t in column.cast(pa.binary()).to_pylist()], pa.binary())
 
-def _release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of finished steps before the next ones are written."""
-    import gc
-    import time
 
-    for _ in range(2):
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.3)  # files go in the background once their plans are collected
+def _digests(w: Words, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+    """128-bit digests of the words ``first[i]`` to ``last[i]``, as rows of two longs; the texts are squeezed."""
+    raw, digest = w.data.tobytes(), xxhash.xxh3_128_digest
+    return np.frombuffer(b"".join([digest(raw[a:b]) for a, b in zip(w.start[first].tolist(), w.end[last].tolist())]), np.int64).reshape(-1, 2)
 
 
-def zones(w: Words, starts: np.ndarray, doc: np.ndarray, a: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """Zone of each window (its number), and the hash of each zone's words under its anchor."""
+def zones(w: Words, starts: np.ndarray, doc: np.ndarray, a: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """First window, first word and last word of each zone."""
     new = np.ones(len(a), bool)
     new[1:] = (a[1:] != a[:-1]) | (doc[1:] != doc[:-1])
     first = np.flatnonzero(new)
     last = np.concatenate((first[1:], [len(a)])) - 1 if len(first) else first
-    inner = span_hashes(w.hashes, starts[first], starts[last] + width)
-    return np.cumsum(new) - 1, mix(inner * _RUN + a[first])
+    return first, starts[first], starts[last] + width - 1
 
 
-def _zone_rows(docs: DataFrame, width: int) -> DataFrame:
+def _zone_rows(docs: DataFrame, ids: list[str], width: int) -> DataFrame:
+    """``(*ids, anchor, z1, z2, at, n)``: zones with their place, in words from the document's first."""
+
     def run(batches):
         for batch in batches:
-            ids = batch.column("id").to_numpy(zero_copy_only=False)
-            for row, _, w in batch_words(batch.column("text"), fold_case=False):
+            for row, stop, w in batch_words(_squeezed(batch.column("text")), fold_case=False):
                 starts, doc = windows(w, width)
                 a = anchors(w, starts, width)
-                number, z = zones(w, starts, doc, a, width)
-                first = np.searchsorted(number, np.arange(len(z)))
-                a, doc = a[first], doc[first]
-                order = np.lexsort((z, doc))
-                a, z, doc = a[order], z[order], doc[order]
-                keep = np.ones(len(z), bool)
-                keep[1:] = (z[1:] != z[:-1]) | (doc[1:] != doc[:-1])
-                yield pa.RecordBatch.from_arrays([pa.array(ids[row:][doc[keep]], pa.int64()), pa.array(a[keep].view(np.int64)), pa.array(z[keep].view(np.int64))], ["id", "anchor", "zone"])
-
-    return docs.filter("id is not null").select("id", "text").mapInArrow(run, "id long, anchor long, zone long")
-
+                head, first, last = zones(w, starts, doc, a, width)
+                z, own = _digests(w, first, last), pa.array(row + doc[head])
+                at = (first - w.first[doc[head]]).astype(np.int32)
+                cols = [pa.array(a[head].view(np.int64)), pa.array(z[:, 0]), pa.array(z[:, 1]), pa.array(at), pa.array((last - first + 1).astype(np.int32))]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c).take(own) for c in ids), *cols], [*ids, "anchor", "z1", "z2", "at", "n"])
 
-def _list_column(batch: pa.RecordBatch, name: str, i: int) -> np.ndarray:
-    value = batch.column(name)[i]
-    return value.values.to_numpy(zero_copy_only=False) if value.is_valid else np.zeros(0, np.int64)
+    return docs.select(*ids, "text").mapInArrow(run, ", ".join(f"{c} long" for c in ids) + ", anchor long, z1 long, z2 long, at int, n int")
 
 
-def _hits(w: Words, docs: int, width: int, listed, row: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Windows of a slice, their documents, and which of them lie in a listed zone (``listed``: row -> zones)."""
-    starts, doc = windows(w, width)
-    number, z = zones(w, starts, doc, anchors(w, starts, width), width)
-    bounds = np.searchsorted(doc, np.arange(docs + 1))
-    keep = np.zeros(len(starts), bool)
-    z = z.view(np.int64)
-    for i in range(docs):
-        x, y = bounds[i], bounds[i + 1]
-        known = listed(row + i)
-        if len(known) and y > x:
-            keep[x:y] = np.isin(z[number[x] : number[y - 1] + 1], known)[number[x:y] - number[x]]
-    return starts, doc, keep
+def _spans(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Places and lengths of each row's listed spans (none for null)."""
+    column = batch.column("spans")
+    first = column.offsets.to_numpy()
+    items = column.values
+    at, n = (items.field(c).to_numpy(zero_copy_only=False) for c in ("at", "n"))
+    valid = column.is_valid().to_numpy(zero_copy_only=False)
+    for i in range(batch.num_rows):
+        a, b = (first[i], first[i + 1]) if valid[i] else (0, 0)
+        yield at[a:b].astype(np.int64), n[a:b].astype(np.int64)
 
 
-def _window_rows(docs: DataFrame, width: int) -> DataFrame:
-    """Windows of (id, text, zones) that lie in the listed zones, distinct per document."""
+def _window_rows(docs: DataFrame, ids: list[str], width: int) -> DataFrame:
+    """``(*ids, h1, h2, at)``: the windows inside the listed spans of each text."""
 
     def run(batches):
         for batch in batches:
-            ids = batch.column("id").to_numpy(zero_copy_only=False)
-            for row, stop, w in batch_words(batch.column("text"), fold_case=False):
-                starts, doc, keep = _hits(w, stop - row, width, lambda i: _list_column(batch, "zones", i), row)
-                h1, h2 = _window_keys(w, starts[keep], width)
-                own = ids[row:][doc[keep]]
-                order = np.lexsort((h1, own))
-                h1, h2, own = h1[order], h2[order], own[order]
-                new = np.ones(len(own), bool)
-                new[1:] = (h1[1:] != h1[:-1]) | (h2[1:] != h2[:-1]) | (own[1:] != own[:-1])
-                yield pa.RecordBatch.from_arrays([pa.array(own[new], pa.int64()), pa.array(h1[new]), pa.array(h2[new])], ["id", "h1", "h2"])
+            spans = list(_spans(batch))
+            for row, stop, w in batch_words(_squeezed(batch.column("text")), fold_case=False):
+                first, own = [], []
+                for i in range(row, stop):
+                    at, n = spans[i]
+                    many = n - width + 1
+                    inside = np.repeat(at - (np.cumsum(many) - many), many) + np.arange(many.sum())
+                    first.append(np.unique(inside) + w.first[i - row])
+                    own.append(np.full(len(first[-1]), i))
+                first, own = np.concatenate(first), np.concatenate(own)
+                h, rows = _digests(w, first, first + width - 1), pa.array(own)
+                cols = [pa.array(h[:, 0]), pa.array(h[:, 1]), pa.array((first - w.first[own - row]).astype(np.int32))]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c).take(rows) for c in ids), *cols], [*ids, "h1", "h2", "at"])
 
-    return docs.mapInArrow(run, "id long, h1 long, h2 long")
+    return docs.select(*ids, "text", "spans").mapInArrow(run, ", ".join(f"{c} long" for c in ids) + ", h1 long, h2 long, at int")
 
 
-def _cut_rows(docs: DataFrame, width: int, carry: list[str]) -> DataFrame:
+def _cut_rows(docs: DataFrame, carry: list[str]) -> DataFrame:
+    """The columns ``carry`` and the words outside ``spans``."""
     fields = docs.select(*carry).schema
     out = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in fields)
+    span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
 
     def run(batches):
         for batch in batches:
-            n = batch.num_rows
-            kept, total, removed, spans = [b""] * n, [0] * n, [0] * n, [[] for _ in range(n)]
-            cut = pa.compute.or_(pa.compute.is_valid(batch.column("zones")), pa.compute.is_valid(batch.column("hashes")))
-            for i in np.flatnonzero(~cut.to_numpy(zero_copy_only=False)).tolist():
-                own = (batch.column("text")[i].as_py() or "").encode().split()  # bytes part at the same six characters
-                kept[i], total[i] = b" ".join(own), len(own)
-            place = np.flatnonzero(cut.to_numpy(zero_copy_only=False)).tolist()
-            some = batch.filter(cut)
-            for row, stop, w in batch_words(some.column("text"), fold_case=False):
-                starts, doc, full = _hits(w, stop - row, width, lambda i: _list_column(some, "zones", i), row)
-                h1 = rolling(w.hashes, width)[starts].view(np.int64)
-                bounds = np.searchsorted(doc, np.arange(stop - row + 1))
-                raw = w.data.tobytes()
-                for i in range(row, stop):
-                    x, y = bounds[i - row], bounds[i - row + 1]
-                    a, b = int(w.first[i - row]), int(w.first[i - row + 1])
-                    gone = np.zeros(b - a + 1, np.int64)
-                    known = _list_column(some, "hashes", i)
-                    hit = np.flatnonzero(full[x:y] | np.isin(h1[x:y], known) if len(known) else full[x:y])
-                    np.add.at(gone, hit, 1)
-                    np.add.at(gone, hit + width, -1)
-                    gone = np.cumsum(gone[:-1]) > 0
-                    stay = np.flatnonzero(~gone) + a
-                    at = place[i]
-                    kept[at] = b" ".join([raw[s:e] for s, e in zip(w.start[stay].tolist(), w.end[stay].tolist())])
-                    total[at], removed[at] = b - a, int(gone.sum())
-                    edge = np.flatnonzero(np.diff(np.concatenate(([0], gone.astype(np.int8), [0])))).tolist()
-                    spans[at] = [{"start": s, "end": e} for s, e in zip(edge[::2], edge[1::2])]
-            span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
+            kept, total, removed, gone = [], [], [], []
+            for text, (at, n) in zip(batch.column("text").cast(pa.binary()).to_pylist(), _spans(batch)):
+                words = (text or b"").split()  # bytes part at the same six characters
+                total.append(len(words))
+                edge = []
+                if len(at):
+                    depth = np.zeros(len(words) + 1, np.int64)
+                    np.add.at(depth, at, 1)
+                    np.add.at(depth, at + n, -1)
+                    inside = np.cumsum(depth[:-1]) > 0
+                    edge = np.flatnonzero(np.diff(np.concatenate(([0], inside.astype(np.int8), [0])))).tolist()
+                stay = []
+                for a, b in zip([0, *edge[1::2]], [*edge[::2], len(words)]):
+                    stay += words[a:b]
+                kept.append(b" ".join(stay))
+                removed.append(len(words) - len(stay))
+                gone.append([{"start": a, "end": b} for a, b in zip(edge[::2], edge[1::2])])
             yield pa.RecordBatch.from_arrays(
-                [*(batch.column(c) for c in carry), pa.array(kept, pa.binary()).cast(pa.string()), pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, span)],
+                [*(batch.column(c) for c in carry), pa.array(kept, pa.binary()).cast(pa.string()), pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(gone, span)],
                 [*carry, "kept", "n_words", "n_removed", "removed"],
             )
 
-    return docs.mapInArrow(run, f"{out}, kept string, n_words long, n_removed long, removed array<struct<start: long, end: long>>")
+    return docs.select(*carry, "text", "spans").mapInArrow(run, f"{out}, kept string, n_words long, n_removed long, removed array<struct<start: long, end: long>>")
 
 
 def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, carry: list[str] | None = None) -> DataFrame:
@@ -238,49 +235,35 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
 
     Windows are judged on the input.  Returns the columns ``carry`` (the id by default) and ``kept`` (the
     words that stay, joined by one blank), ``n_words``, ``n_removed`` and ``removed`` (spans of words).  Words
-    are runs without blank and \\t to \\r, compared unchanged.  Null and empty texts have none; a row with
-    a null id neither cuts nor is cut; repeated rows are all judged alike and do not cut each other; an
-    empty table gives an empty result.
+    are runs without blank and \\t to \\r, compared unchanged.  Null and empty texts have none; long texts are
+    taken whole; a row with a null id neither cuts nor is cut; rows that share an id do not cut each other,
+    and each is cut by what smaller ids hold; an empty table gives an empty result; columns outside
+    ``carry`` are not read, whatever their names.
     """
-    spark = docs.sparkSession
     carry = [id_col] if carry is None else carry
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    found = scratch.table(_zone_rows(rows, width), "zones", compression="none")
-    # anchors by halves, so that the shuffles of one half are gone before those of the other are written
-    parts = []
-    for half in range(2):
-        own = found.filter(F.col("anchor").bitwiseAND(F.lit(1)) == half)
-        shared = own.groupBy("anchor").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("anchor")
-        shared = scratch.table(shared, "shared", compression="none")
-        _release(spark)
-        parts.append(scratch.table(own.join(shared, "anchor"), "seen", compression="none"))
-        scratch.drop(shared)
-        _release(spark)
-    scratch.drop(found)
-    seen = parts[0].union(parts[1])
+    rows, unique = numbered(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), F.struct(*carry).alias("carry")))
+    texts = rows.filter("id is not null").select("rid", "id", "text")
+    # where ids are unique, one column is both the row's number and its id
+    ids, own = (["rid"], "rid") if unique else (["rid", "id"], "id")
+    found = scratch.table(_zone_rows(texts, ids, width), "zones", compression="lz4")
+    ends = found.groupBy("anchor").agg(F.min(own).alias("lo"), F.max(own).alias("hi"), *(f(c).alias(f"{f.__name__}_{c}") for f in (F.min, F.max) for c in ("z1", "z2")))
+    shared = scratch.table(ends.filter("lo <> hi").select("anchor", F.expr("min_z1 <> max_z1 or min_z2 <> max_z2").alias("several")), "shared")
+    seen = scratch.table(found.join(shared, "anchor"), "seen", compression="lz4")
+    scratch.drop(found, shared)
     # one document stands for all that share a zone
-    least = scratch.table(seen.groupBy("anchor", "zone").agg(F.min("id").alias("rep")), "least", compression="none")
-    several = least.groupBy("anchor").count().filter("count > 1").select("anchor")
-    asked = scratch.table(least.join(several, "anchor").groupBy(F.col("rep").alias("id")).agg(F.collect_list("zone").alias("zones")), "asked", compression="none")
-    _release(spark)
-    some = scratch.table(_window_rows(rows.join(asked, "id").select("id", "text", "zones"), width), "windows", compression="none")
-    scratch.drop(asked)
-    _release(spark)
-    hit_parts = []
-    for half in range(2):
-        own = some.filter(F.col("h2").bitwiseAND(F.lit(1)) == half)
-        first = own.groupBy("h1", "h2").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("h1", "h2", "lo")
-        hit_parts.append(scratch.table(own.join(first, ["h1", "h2"]).filter("id > lo").select("id", "h1"), "hits", compression="none"))
-        _release(spark)
-    scratch.drop(some)
-    # hashes of one document are told apart by 64 bits
-    hits = hit_parts[0].union(hit_parts[1]).groupBy("id").agg(F.collect_list("h1").alias("hashes"))
-    whole = seen.join(least, ["anchor", "zone"]).filter("id > rep").groupBy("id").agg(F.collect_list("zone").alias("zones"))
-    cuts = scratch.table(whole.join(hits, "id", "full").withColumnRenamed("id", "__id"), "cuts", compression="none")
-    scratch.drop(*parts, least, *hit_parts)
-    _release(spark)
+    zone = ["anchor", "z1", "z2"]
+    least = seen.groupBy(*zone).agg(F.min(own).alias("least"))
+    marked = seen.join(least, zone).select(*ids, "at", "n", (F.col(own) > F.col("least")).alias("cut"), "several").filter("cut or several")
+    marked = scratch.table(marked, "marked")
+    scratch.drop(seen)
+    asked = marked.filter("not cut").groupBy("rid").agg(F.collect_list(F.struct("at", "n")).alias("spans"))
+    some = scratch.table(_window_rows(texts.join(asked, "rid"), ids, width), "windows", compression="lz4")
+    first = some.groupBy("h1", "h2").agg(F.min(own).alias("lo"), F.max(own).alias("hi")).filter("lo <> hi").select("h1", "h2", "lo")
+    hits = some.join(first, ["h1", "h2"]).filter(F.col(own) > F.col("lo")).select("rid", "at", F.lit(width).alias("n"))
+    spans = marked.filter("cut").select("rid", "at", "n").union(hits)
+    cuts = scratch.table(spans.groupBy("rid").agg(F.collect_list(F.struct("at", "n")).alias("spans")), "cuts")
+    scratch.drop(marked, some)
     names = [f"c{i}" for i in range(len(carry))]
-    full = docs.select(F.col(id_col).cast("long").alias("__id"), F.col(text_col).alias("text"), *(F.col(c).alias(n) for c, n in zip(carry, names)))
-    full = full.join(cuts, "__id", "left").select("text", "zones", "hashes", *names)
-    out = _cut_rows(full, width, names)
+    full = rows.select("rid", "text", *(F.col("carry").getField(c).alias(n) for c, n in zip(carry, names))).join(cuts, "rid", "left")
+    out = _cut_rows(full, names)
     return out.select(*(F.col(n).alias(c) for c, n in zip(carry, names)), "kept", "n_words", "n_removed", "removed")

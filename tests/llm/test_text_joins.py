@@ -53,10 +53,80 @@ def test_join_opens_large_groups(spark):
 
 
 def test_join_repeated_and_null_ids_and_empty_table(spark):
-    docs = [(5, "a b c d e"), (5, "a b c d e"), (None, "a b c d e"), (7, "a b c d e"), (7, "q r s t")]
-    got = sorted((r.doc_id or -1, r.n_shingles, r.component_id) for r in jaccard_join.ngram_jaccard_join(common.frame(spark, docs)).collect() if r.doc_id)
-    assert got == [(5, 2, 5), (5, 2, 5), (7, 1, 7), (7, 2, 5)] or got == [(5, 2, 5), (5, 2, 5), (7, 1, 5), (7, 2, 5)]
+    docs = [(5, "a b c d e"), (5, "a b c d e"), (None, "a b c d e"), (7, "a b c d e"), (7, "q r s t"), (8, None), (8, ""), (None, None)]
+    got = sorted((r.doc_id or -1, r.n_shingles, r.component_id or -1) for r in jaccard_join.ngram_jaccard_join(common.frame(spark, docs)).collect())
+    assert got == [(-1, 0, -1), (-1, 2, -1), (5, 2, 5), (5, 2, 5), (7, 1, 5), (7, 2, 5), (8, 0, 8), (8, 0, 8)]
     assert jaccard_join.ngram_jaccard_join(common.frame(spark, [])).collect() == []
+    assert jaccard_join.keep_first(common.frame(spark, [])).collect() == []
+
+
+def _two_texts_of_one_id():
+    """Ids 1 (two texts with sets of one size) and 2 (nearly the second of them)."""
+    rng = random.Random(8)
+    a, b = ([f"{p}{rng.randrange(10**6)}" for _ in range(40)] for p in "ab")
+    return [(1, " ".join(a)), (1, " ".join(b)), (2, " ".join([*b, "more"])), (3, "quite another text of few words")]
+
+
+def test_join_keeps_links_of_each_text_of_an_id(spark):
+    docs = _two_texts_of_one_id()
+    got = sorted((r.doc_id, r.component_id) for r in jaccard_join.ngram_jaccard_join(common.frame(spark, docs)).collect())
+    assert got == [(1, 1), (1, 1), (2, 1), (3, 3)]
+
+
+def test_keep_first_judges_rows(spark):
+    """Of rows that share an id only those that are alike go; other columns and their types stay."""
+    docs = _two_texts_of_one_id()
+    docs += [(1, docs[0][1]), (None, docs[0][1]), (9, ""), (9, ""), (4, docs[3][1])]
+    got = jaccard_join.keep_first(common.awkward(spark, docs))
+    assert got.columns == [c.split()[0] for c in common.DOCS.split(", ")]
+    want = [(-1, docs[0][1]), (1, docs[0][1]), (1, docs[1][1]), (3, docs[3][1]), (9, ""), (9, "")]
+    assert sorted((r.doc_id or -1, r.text) for r in got.collect()) == sorted(want)
+    unique = [(i, t) for i, (_, t) in enumerate(docs)]
+    assert sorted(r.doc_id for r in jaccard_join.keep_first(common.frame(spark, unique)).collect()) == [0, 1, 3, 6, 7]
+
+
+def _letter_patterns(n):
+    """Two words that every sum of letters times powers of an odd base modulo 2**64 takes for one."""
+    x, y = "ab", "ba"
+    while len(x) < n:
+        x, y = x + y, y + x
+    return x, y
+
+
+def test_words_of_complementary_letters_are_told_apart(spark):
+    x, y = _letter_patterns(1024)
+    tail = " ".join(f"t{i}" for i in range(12))
+    docs = [(1, f"{x} {tail}"), (2, f"{y} {tail}"), (3, " ".join([x] * 20)), (4, " ".join([y] * 20))]
+    got = jaccard_join.ngram_jaccard_join(common.frame(spark, docs), width=13, num=90).collect()
+    assert {r.doc_id: r.component_id for r in got} == {i: i for i in range(1, 5)}
+    cut = substrings.remove_repeats(common.frame(spark, docs)).collect()
+    assert [r.n_removed for r in cut] == [0] * 4
+
+
+def test_passages_of_complementary_words_are_told_apart(spark):
+    """The same pattern over words instead of letters."""
+    x, y = (t.replace("a", "left ").replace("b", "right ") for t in _letter_patterns(2048))
+    docs = [(1, f"begin {x} end"), (2, f"begin {y} end")]
+    got = substrings.remove_repeats(common.frame(spark, docs)).collect()
+    assert {r.doc_id: (r.n_words, r.kept) for r in got} == {i: (n, " ".join(k)) for i, (n, k) in common.cut(docs, 13).items()}
+
+
+def test_very_long_texts(spark):
+    rng = random.Random(4)
+    long = " ".join(f"w{rng.randrange(5000)}" for _ in range(60_000))
+    word = "z" * 300_000
+    docs = [(1, long), (2, long + " and more"), (3, word), (4, word + " " + word), (5, "short one")]
+    got = jaccard_join.ngram_jaccard_join(common.frame(spark, docs)).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == common.jaccard_components(docs, 4, 85, 100)
+    cut = substrings.remove_repeats(common.frame(spark, docs)).collect()
+    assert {r.doc_id: r.kept for r in cut} == {i: " ".join(k) for i, (_, k) in common.cut(docs, 13).items()}
+
+
+def test_join_with_crowded_tokens(spark, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "CROWDED_GROUPS", 1)
+    docs = _corpus(17)
+    got = jaccard_join.ngram_jaccard_join(common.frame(spark, docs)).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == common.jaccard_components(docs, 4, 85, 100)
 
 
 def test_cut_equals_brute_force(spark):
