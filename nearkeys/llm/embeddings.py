@@ -183,7 +183,8 @@ def near_duplicate_vectors(
     Vectors are compared in double precision, only where labels are equal and not null and lengths are
     equal.  A null vector, one with null or non-finite components, a zero vector, and a row with a null id
     link with nothing.  Equal vectors (ties) link; each repeated row counts as a vector of its own, while
-    the component is that of the id.  An empty table gives an empty result.
+    the component is that of the id.  An empty table gives an empty result; other columns are not read,
+    whatever their names.
     """
     rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<double>").alias("vector"), F.col(label_col).cast("string").alias("label"))
     fine = F.coalesce(

@@ -9,10 +9,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from nearkeys import scratch
+
 K = 128
 WIDTH = 5
 BLANKS = r"[ \t\n\x0B\f\r]+"
-MAX_BUCKETS = 4096
+#: Ranges of ids are ordered one by one; their first ids (16 bytes each) are broadcast.
+RANGE_IDS, MAX_RANGES = 1 << 14, 1 << 16
 
 
 def word_hashes(text: Column) -> Column:
@@ -80,22 +83,21 @@ def merge_parts(parts: DataFrame, by: str, sketch_col: str, *, k: int = K) -> Da
 def _following(ids: DataFrame) -> DataFrame:
     """``(doc_id, next_id)`` over distinct ids, ascending; the last is followed by the first.
 
-    Ids are cut into ranges of equal width; each range is ordered by itself, and the first ids of the
-    (at most ``MAX_BUCKETS``) ranges bridge them.
+    Ids are cut into ranges of about equal numbers by a sample of them, whatever their spread; each range is
+    ordered by itself, and the first ids of the (at most ``MAX_RANGES``) ranges bridge them.
     """
     from pyspark.sql import Window
 
-    span = ids.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.count("*").alias("n")).first()
-    if not span["n"]:
+    n = ids.count()
+    if not n:
         return ids.select("doc_id", F.lit(None).cast("long").alias("next_id"))
-    buckets = max(1, min(MAX_BUCKETS, span["n"] // 4096))
-    width = (span["hi"] - span["lo"]) // buckets + 1
-    cut = ids.select("doc_id", F.expr(f"cast((cast(doc_id as decimal(20,0)) - {span['lo']}) div {width} as int)").alias("b"))
+    ranges = min(MAX_RANGES, n // RANGE_IDS + 1)
+    # written down, as another run of the exchange might cut elsewhere
+    cut = scratch.table(ids.repartitionByRange(ranges, "doc_id").select("doc_id", F.spark_partition_id().alias("b")), "ranges")
     heads = cut.groupBy("b").agg(F.min("doc_id").alias("head"))
-    bridge = heads.select("b", F.lead("head").over(Window.orderBy("b")).alias("bridge"))
+    bridge = heads.select("b", F.coalesce(F.lead("head").over(Window.orderBy("head")), F.min("head").over(Window.partitionBy(F.lit(0)))).alias("bridge"))
     near = cut.withColumn("next_id", F.lead("doc_id").over(Window.partitionBy("b").orderBy("doc_id")))
-    out = near.join(F.broadcast(bridge), "b")
-    return out.select("doc_id", F.coalesce("next_id", "bridge", F.lit(span["lo"])).alias("next_id"))
+    return near.join(F.broadcast(bridge), "b").select("doc_id", F.coalesce("next_id", "bridge").alias("next_id"))
 
 
 def fingerprint_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", k: int = K, width: int = WIDTH) -> DataFrame:
@@ -104,7 +106,8 @@ def fingerprint_edits(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
     The edited text replaces the last quarter of the code points by as many of the first of the next document
     (ascending id, the first after the last).  A null text is empty.  Repeated ids: each row is judged, and
     the next document is the next greater id with its least text.  A null id has an empty next document;
-    a table of one id is its own next.  An empty table gives an empty result.
+    a table of one id is its own next.  Long texts are taken whole.  An empty table gives an empty result;
+    other columns are not read, whatever their names.
     """
     # "xor 0" keeps the id a computed column on both sides of the chain; a bare column is renamed on one of
     # them, and then Spark does not see that both need the same exchange of the texts

@@ -89,8 +89,11 @@ def _merge_long(table: PairTable, symbols: list[int]) -> list[int]:
     return [s for s, a in zip(sym, alive) if a]
 
 
-def merge(table: PairTable, symbols: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Merge every sequence to its end; ``(symbols, lengths)`` of the survivors, in input order."""
+def merge(table: PairTable, symbols: np.ndarray, lengths: np.ndarray, last_pair: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Merge every sequence to its end; ``(symbols, lengths)`` of the survivors, in input order.
+
+    ``last_pair`` (two columns) receives the pair that each sequence of ``LONG_SEQUENCE`` symbols at most merged last.
+    """
     n = len(lengths)
     out_len = np.array(lengths, dtype=np.int64)
     starts = np.cumsum(out_len) - out_len
@@ -124,6 +127,8 @@ def merge(table: PairTable, symbols: np.ndarray, lengths: np.ndarray) -> tuple[n
                 first = np.cumsum(length) - length
                 best = np.minimum.reduceat((rank << 32) | np.arange(len(sym)), first)
             at = best & 0xFFFFFFFF
+            if last_pair is not None:
+                last_pair[ids] = np.stack((sym[at], sym[at + 1]), axis=1)
             sym[at] = made[at]
             last[at] = last[at + 1]
             keep = np.ones(len(sym), bool)

@@ -111,10 +111,11 @@ def pack(
 ) -> DataFrame:
     """One row per piece: document, place in it, CRC-32 of its ids, sequence and place there.
 
-    The text moves once (dealt by a hash of the id) and is tokenised, packed and cut in the task that
-    receives it.  A null or empty text is a document of the end id alone.  Repeated rows are packed as
+    The text moves once, dealt by a hash of id and text, and is tokenised, packed and cut in the task that
+    receives it; groups are runs in the order of another hash, so they are random whatever the ids are.  A null or empty text is a document of the end id alone.  Repeated rows are packed as
     separate documents; null ids stay null; an empty table gives no rows; other columns are not read.
-    Rows are sorted before grouping, so a rerun task makes the same pieces.
+    Long texts are cut over many sequences.  Rows are sorted before grouping, so a rerun task makes the same
+    pieces.
     """
 
     def run(batches):
@@ -149,5 +150,6 @@ def pack(
             yield flush()
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    dealt = rows.repartition(F.xxhash64("id")).sortWithinPartitions("id", "text")
+    rows = rows.withColumn("deal", F.xxhash64("id", "text"))
+    dealt = rows.repartition("deal").sortWithinPartitions(F.xxhash64("deal", F.lit("group")), "id", "text").select("id", "text")
     return dealt.mapInArrow(run, SCHEMA)

@@ -31,6 +31,8 @@ from nearkeys.llm.words import U, Words, batch_words, mix, rolling
 
 WIDTH = 13
 ROUNDS = "pppr"  # pairs three times, then runs; other orders give more and shorter zones
+#: Keys with more rows than this, and than one in ``MOST_HOT`` of all, are joined by broadcast.
+HOT_ROWS, MOST_HOT = 8_192, 50_000
 _LEFT, _RIGHT, _RUN = U(0x8CB92BA72F3D8DD7), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9)
 _NONE = U(2**64 - 1)
 
@@ -230,6 +232,18 @@ def _cut_rows(docs: DataFrame, carry: list[str]) -> DataFrame:
     return docs.select(*carry, "text", "spans").mapInArrow(run, f"{out}, kept string, n_words long, n_removed long, removed array<struct<start: long, end: long>>")
 
 
+def _meet(rows: DataFrame, table: DataFrame, on: list[str]) -> DataFrame:
+    """``rows`` joined with ``table``, which has one row per key and the number ``c`` of its rows.
+
+    Rows of the most frequent keys do not move: by their counts there are fewer than ``MOST_HOT`` such keys,
+    so these are broadcast.  Adaptive execution drops that branch where there are none.
+    """
+    least = max(HOT_ROWS, rows.count() // MOST_HOT)
+    hot, cold = table.filter(F.col("c") > least).drop("c"), table.filter(F.col("c") <= least).drop("c")
+    moved = rows.join(F.broadcast(hot.select(*on)), on, "left_anti").join(cold, on)
+    return moved.unionByName(rows.join(F.broadcast(hot), on))
+
+
 def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, carry: list[str] | None = None) -> DataFrame:
     """Cut words that lie in a window of ``width`` words which also starts in a document with a smaller id.
 
@@ -246,23 +260,24 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     # where ids are unique, one column is both the row's number and its id
     ids, own = (["rid"], "rid") if unique else (["rid", "id"], "id")
     found = scratch.table(_zone_rows(texts, ids, width), "zones", compression="lz4")
-    ends = found.groupBy("anchor").agg(F.min(own).alias("lo"), F.max(own).alias("hi"), *(f(c).alias(f"{f.__name__}_{c}") for f in (F.min, F.max) for c in ("z1", "z2")))
-    shared = scratch.table(ends.filter("lo <> hi").select("anchor", F.expr("min_z1 <> max_z1 or min_z2 <> max_z2").alias("several")), "shared")
-    seen = scratch.table(found.join(shared, "anchor"), "seen", compression="lz4")
+    ends = found.groupBy("anchor").agg(F.count("*").alias("c"), F.min(own).alias("lo"), F.max(own).alias("hi"), *(f(c).alias(f"{f.__name__}_{c}") for f in (F.min, F.max) for c in ("z1", "z2")))
+    shared = scratch.table(ends.filter("lo <> hi").select("anchor", "c", F.expr("min_z1 <> max_z1 or min_z2 <> max_z2").alias("several")), "shared")
+    seen = scratch.table(_meet(found, shared, ["anchor"]), "seen", compression="lz4")
     scratch.drop(found, shared)
     # one document stands for all that share a zone
     zone = ["anchor", "z1", "z2"]
-    least = seen.groupBy(*zone).agg(F.min(own).alias("least"))
-    marked = seen.join(least, zone).select(*ids, "at", "n", (F.col(own) > F.col("least")).alias("cut"), "several").filter("cut or several")
+    least = scratch.table(seen.groupBy(*zone).agg(F.min(own).alias("least"), F.count("*").alias("c")), "least", compression="lz4")
+    marked = _meet(seen, least, zone).select(*ids, "at", "n", (F.col(own) > F.col("least")).alias("cut"), "several").filter("cut or several")
     marked = scratch.table(marked, "marked")
-    scratch.drop(seen)
+    scratch.drop(seen, least)
     asked = marked.filter("not cut").groupBy("rid").agg(F.collect_list(F.struct("at", "n")).alias("spans"))
     some = scratch.table(_window_rows(texts.join(asked, "rid"), ids, width), "windows", compression="lz4")
-    first = some.groupBy("h1", "h2").agg(F.min(own).alias("lo"), F.max(own).alias("hi")).filter("lo <> hi").select("h1", "h2", "lo")
-    hits = some.join(first, ["h1", "h2"]).filter(F.col(own) > F.col("lo")).select("rid", "at", F.lit(width).alias("n"))
+    first = some.groupBy("h1", "h2").agg(F.min(own).alias("lo"), F.max(own).alias("hi"), F.count("*").alias("c")).filter("lo <> hi").drop("hi")
+    first = scratch.table(first, "starts", compression="lz4")
+    hits = _meet(some, first, ["h1", "h2"]).filter(F.col(own) > F.col("lo")).select("rid", "at", F.lit(width).alias("n"))
     spans = marked.filter("cut").select("rid", "at", "n").union(hits)
     cuts = scratch.table(spans.groupBy("rid").agg(F.collect_list(F.struct("at", "n")).alias("spans")), "cuts")
-    scratch.drop(marked, some)
+    scratch.drop(marked, some, first)
     names = [f"c{i}" for i in range(len(carry))]
     full = rows.select("rid", "text", *(F.col("carry").getField(c).alias(n) for c, n in zip(carry, names))).join(cuts, "rid", "left")
     out = _cut_rows(full, names)

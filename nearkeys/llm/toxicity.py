@@ -18,10 +18,14 @@ from pyspark.sql import functions as F
 from nearkeys.llm import words as W
 
 FEATURES = 1 << 22
-PREFIXES = (4, 5, 6)
+PREFIXES = (5, 6, 7)
 #: Labelled documents the classifier is fitted on, at most.
 SAMPLE_DOCUMENTS = 12_000
 FOLDS = 5
+#: A telling feature stands in so many toxic documents at least, and so many times as often there as in others.
+TELLING_DOCUMENTS, TELLING_LIFT = 4, 3.0
+#: Toxic documents weigh as much as the others together, but no more than so many times their number.
+MOST_WEIGHT = 8.0
 _solid = np.zeros(256, bool)
 _solid[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _ends = np.zeros(256, bool)
@@ -66,34 +70,27 @@ def noisy_or(p: np.ndarray, owner: np.ndarray, docs: int) -> np.ndarray:
     return -np.expm1(np.bincount(owner, np.log1p(-np.minimum(p, 1 - 1e-12)), minlength=docs))
 
 
-def telling(bags: list, labels: np.ndarray, *, least: int = 4, lift: float = 3.0) -> np.ndarray:
-    """Features in at least ``least`` positive documents and ``lift`` times as frequent there; others weigh 0."""
-    count = [np.zeros(FEATURES + 1, np.int32) for _ in range(2)]
-    for (feature, _), y in zip(bags, labels):
-        count[int(y == 1)][np.unique(feature)] += 1
-    n1 = max(1, int((labels == 1).sum()))
-    n0 = max(1, len(labels) - n1)
-    keep = (count[1] >= least) & (count[1] / n1 >= lift * (count[0] + 1) / n0)
-    keep[FEATURES] = False
-    return keep
+Bag = tuple[np.ndarray, np.ndarray, int]
+
 
+def condense(feature: np.ndarray, first: np.ndarray, keep: np.ndarray) -> Bag:
+    """What training needs of a document: the words with a telling feature (others are "none"), the sentence
+    of each, and the number of sentences.  A sentence without such words has the bias alone."""
+    feature = np.where(keep[feature], feature, FEATURES)
+    hit = np.flatnonzero((feature != FEATURES).any(axis=1))
+    return feature[hit], np.searchsorted(first, hit, "right") - 1, len(first)
 
-def train(bags: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, *, epochs: int = 15, rate: float = 0.3, l1: float = 1e-4, bias: float = -5.0, seed: int = 3) -> Model:
+
+def train(bags: list[Bag], labels: np.ndarray, *, epochs: int = 30, rate: float = 0.5, l1: float = 1e-5, bias: float = -5.0, seed: int = 3) -> Model:
     """Fit by mini-batches with per-weight step sizes and a soft threshold that zeroes idle weights.
 
-    ``bags``: per document the features of its words and the first word of each sentence.  Without both
-    labels the model says almost 0 for everything.
+    Without both labels the model says almost 0 for everything.
     """
     w = np.zeros(FEATURES + 1)
     if len(set(labels.tolist())) < 2:
         return Model(w.astype(np.float32), bias - 10)
-    keep = telling(bags, labels)
-    # only words with a telling feature matter; a sentence without any has the bias alone
-    small = []
-    for feature, first in bags:
-        feature = np.where(keep[feature], feature, FEATURES)
-        hit = np.flatnonzero((feature != FEATURES).any(axis=1))
-        small.append((feature[hit], np.searchsorted(first, hit, "right") - 1, len(first)))
+    positive = min(MOST_WEIGHT, max(1.0, (labels != 1).sum() / (labels == 1).sum()))
+    small = bags
     rng, square, square_b = np.random.default_rng(seed), np.full(FEATURES + 1, 1e-8), 1e-8
     for _ in range(epochs):
         order = rng.permutation(len(small))
@@ -106,9 +103,7 @@ def train(bags: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, *, epoc
             sentence = np.concatenate([s[1] + k for s, k in zip(some, shift)])
             owner = np.repeat(np.arange(len(some)), sizes)
             z = np.bincount(sentence, w[feature].sum(axis=1), minlength=int(sizes.sum())) + bias
-            p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
-            total = np.clip(noisy_or(p, owner, len(some)), 1e-6, 1)
-            slope = p * np.where(y == 1, -(1 - total) / total, 1.0)[owner] / len(some)
+            slope = _slope(z, owner, y, positive) / len(some)
             used, at = np.unique(feature, return_inverse=True)
             g = np.bincount(at.ravel(), np.repeat(slope[sentence], feature.shape[1]), minlength=len(used))
             square[used] += g * g
@@ -122,6 +117,13 @@ def train(bags: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, *, epoc
     return Model(w.astype(np.float32), float(bias))
 
 
+def _slope(z: np.ndarray, owner: np.ndarray, y: np.ndarray, positive: float) -> np.ndarray:
+    """Derivative of the documents' log loss by each sentence's logit ``z``; toxic documents count ``positive`` times."""
+    p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+    total = np.clip(noisy_or(p, owner, len(y)), 1e-6, 1)
+    return p * np.where(y == 1, -positive * (1 - total) / total, 1.0)[owner]
+
+
 def _buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return W.text_buffers(column)
 
@@ -131,35 +133,60 @@ def held_out(doc_id) -> F.col:
     return F.crc32(doc_id.cast("string").cast("binary")) % FOLDS == 0
 
 
+def _telling(rows: DataFrame) -> np.ndarray:
+    """Which features are telling, by counts of documents that Spark sums up; at most ``FEATURES`` numbers return."""
+    size = {r["y"]: r["count"] for r in rows.groupBy((F.col("y") == 1).cast("int").alias("y")).count().collect()}
+
+    def run(batches):
+        for batch in batches:
+            data, offsets = _buffers(batch.column("text"))
+            parts: list[list[np.ndarray]] = [[], []]
+            for i, y in enumerate(batch.column("y").to_pylist()):
+                parts[int(y == 1)].append(np.unique(bag(data, offsets[i : i + 2])[0]))
+            for toxic, part in enumerate(parts):
+                feature, n = np.unique(np.concatenate(part), return_counts=True) if part else (np.zeros(0, np.int64),) * 2
+                yield pa.RecordBatch.from_arrays([pa.array(feature, pa.int64()), pa.array(n * toxic, pa.int64()), pa.array(n * (1 - toxic), pa.int64())], ["feature", "n1", "n0"])
+
+    counts = rows.mapInArrow(run, "feature long, n1 long, n0 long").groupBy("feature").agg(F.sum("n1").alias("n1"), F.sum("n0").alias("n0"))
+    often = f"n1 >= {TELLING_DOCUMENTS} and n1 / {max(1, size.get(1, 0))} >= {TELLING_LIFT} * (n0 + 1) / {max(1, size.get(0, 0))}"
+    found = counts.filter(often).filter(F.col("feature") < FEATURES).select("feature").toArrow().column("feature").to_numpy()
+    keep = np.zeros(FEATURES + 1, bool)
+    keep[found] = True
+    return keep
+
+
 def fit(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = SAMPLE_DOCUMENTS) -> Model:
     """Model from the labelled documents outside the held-out fold, ``sample`` of them at most (by hash).
 
-    Rows with null ids or labels do not train; of repeated labels the greatest counts.
+    Whole texts are read; the driver gets only words with a telling feature.  Rows with null ids or labels do
+    not train; of repeated labels the greatest counts; rows that share an id all train.  Without labels of
+    both kinds, or without documents, the model rejects nothing.
     """
     known = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y")).filter("id is not null and y is not null")
     known = known.filter(~held_out(F.col("id"))).groupBy("id").agg(F.max("y").alias("y")).orderBy(F.xxhash64("id"), "id").limit(sample)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(known), "id").select("id", "y", "text")
+    share = docs.sparkSession.sparkContext.broadcast(np.packbits(_telling(rows)))
 
     def run(batches):
+        keep = np.unpackbits(share.value)[: FEATURES + 1].astype(bool)
         for batch in batches:
             data, offsets = _buffers(batch.column("text"))
-            feature, first = [], []
-            for i in range(batch.num_rows):
-                f, s, _, _ = bag(data, offsets[i : i + 2])
-                feature.append(f.ravel().astype(np.int32))
-                first.append(s.astype(np.int32))
-            yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("y"), pa.array(feature, pa.list_(pa.int32())), pa.array(first, pa.list_(pa.int32()))], ["id", "y", "feature", "first"])
+            bags = [condense(*bag(data, offsets[i : i + 2])[:2], keep) for i in range(batch.num_rows)]
+            lists = [pa.array([b[k].ravel().astype(np.int32) for b in bags], pa.list_(pa.int32())) for k in (0, 1)]
+            yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("y"), *lists, pa.array([b[2] for b in bags], pa.int32())], ["id", "y", "feature", "sentence", "sentences"])
 
     kind = rows.schema["id"].dataType.simpleString()
-    got = rows.mapInArrow(run, f"id {kind}, y int, feature array<int>, first array<int>").toArrow().sort_by("id")
-    bags = [(f.values.to_numpy().reshape(-1, len(PREFIXES) + 1), s.values.to_numpy().astype(np.int64)) for f, s in zip(got.column("feature"), got.column("first"))]
+    got = rows.mapInArrow(run, f"id {kind}, y int, feature array<int>, sentence array<int>, sentences int").toArrow().sort_by([("id", "ascending"), ("sentences", "ascending")])
+    bags = [(f.values.to_numpy().reshape(-1, len(PREFIXES) + 1), s.values.to_numpy().astype(np.int64), n) for f, s, n in zip(got.column("feature"), got.column("sentence"), got.column("sentences").to_pylist())]
     return train(bags, got.column("y").to_numpy())
 
 
 def score(docs: DataFrame, model: Model, *, text_col: str = "text", carry: list[str]) -> DataFrame:
     """The columns ``carry`` and ``toxicity`` (0 to 1) per row; map-only.
 
-    A null or empty text, or one without words, has no sentences and scores 0.
+    A null or empty text, or one without words, has no sentences and scores 0.  Long texts are scored whole;
+    repeated rows score alike; ids are not used; columns outside ``carry`` are not read, whatever their
+    names; an empty table gives an empty result.
     """
     share = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias))
     names = [f"c{i}" for i in range(len(carry))]
@@ -183,7 +210,11 @@ def score(docs: DataFrame, model: Model, *, text_col: str = "text", carry: list[
 
 
 def locate(docs: DataFrame, model: Model, *, id_col: str = "doc_id", text_col: str = "text", least: float = 0.5) -> DataFrame:
-    """Sentences with a score of ``least`` or more: ``(doc_id, start, end, sentence, score)``, places in UTF-8 bytes."""
+    """Sentences with a score of ``least`` or more: ``(doc_id, start, end, sentence, score)``, places in UTF-8 bytes.
+
+    Null and empty texts have no sentences; null ids stay null, repeated rows give their sentences again; an
+    empty table gives no rows; other columns are not read.
+    """
     share = docs.sparkSession.sparkContext.broadcast((model.weights, model.bias))
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
 
@@ -206,7 +237,12 @@ def locate(docs: DataFrame, model: Model, *, id_col: str = "doc_id", text_col: s
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> DataFrame:
-    """``(doc_id, held_out, score, predicted)`` per row, by a model fitted outside the held-out fold."""
+    """``(doc_id, held_out, score, predicted)`` per row, by a model fitted outside the held-out fold.
+
+    Null, empty and wordless texts score 0; long texts are scored whole; a null id has a null ``held_out``;
+    rows that share an id are scored by their own texts, ties at 0.5 are predicted 1; an empty table gives
+    an empty result; other columns are not read.
+    """
     model = fit(docs, labels, id_col=id_col, text_col=text_col, label_col=label_col)
     out = score(docs, model, text_col=text_col, carry=[id_col])
     return out.select(F.col(id_col).alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col("toxicity").alias("score"), (F.col("toxicity") >= 0.5).cast("int").alias("predicted"))

@@ -87,8 +87,8 @@ def _fill(keys: DataFrame, level: Level) -> Level:
         at = np.flatnonzero(words)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int64()), pa.array(words[at].view(np.int64), pa.int64())], ["at", "word"])
 
-    for row in keys.mapInArrow(run, "at long, word long").groupBy("at").agg(F.bit_or("word").alias("word")).toLocalIterator():
-        level.words[row["at"]] = np.uint64(row["word"] & 0xFFFFFFFFFFFFFFFF)
+    got = keys.mapInArrow(run, "at long, word long").groupBy("at").agg(F.bit_or("word").alias("word")).toArrow()
+    level.words[got.column("at").to_numpy()] = got.column("word").to_numpy().view(np.uint64)
     return level
 
 
@@ -144,7 +144,8 @@ def judge_urls(
     ``rules`` has columns host, path (starting with ``/``) and verdict (allow or block); its length is
     bounded by the size check of a filter level.  A rule fits its host and subdomains if the url's path
     starts with the rule's; of two equally long rules the one with the longer host wins.  Null urls and urls
-    without ``://`` have empty host and path, no rule and the default verdict; repeated rows stay.
+    without ``://`` have empty host and path, no rule and the default verdict; long urls are taken whole; null
+    ids and repeated rows stay; an empty table gives an empty result; other columns are not read.
     """
     rules = rules.select(F.translate("host", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz").alias("host"), "path", "verdict").filter("host is not null and path is not null")
     shape = rules.agg(F.sort_array(F.collect_set(F.length("path"))).alias("lengths"), F.max(F.size(F.split("host", r"\."))).alias("labels")).first()

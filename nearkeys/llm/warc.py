@@ -86,7 +86,8 @@ def write_archives(
     is a response (so are repeated rows of that very id); others are all responses.  A null payload
     is empty, a null url leaves its header out, a null id is written as ``none`` and is never referred
     to.  Each task writes a file of its own name and lists it in the manifest only when it is complete,
-    so files of failed attempts are never read.  An empty table gives an empty manifest.
+    so files of failed attempts are never read.  An empty table gives an empty manifest; other columns are
+    not read, whatever their names.
     """
     payload = F.coalesce(F.col(payload_col).cast("binary"), F.lit(b""))
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), payload.alias("payload"))
@@ -195,7 +196,11 @@ def read_archive(stream, name: str, *, chunk_bytes: int = CHUNK_BYTES, data: boo
 
 
 def read_chunks(manifest: DataFrame, *, chunk_bytes: int = CHUNK_BYTES, data: bool = True) -> DataFrame:
-    """The chunked record table of all archives in ``manifest``; ``data=False`` leaves the bytes out."""
+    """The chunked record table of all archives in ``manifest``, one task an archive; ``data=False`` leaves the bytes out.
+
+    A null or empty payload is one chunk of no bytes, a long one many; repeated records give repeated rows; an
+    empty manifest gives no rows; other columns of the manifest are not read.
+    """
     names = [f.split()[0] for f in CHUNKS.split(", ")]
     fields = manifest.sparkSession.createDataFrame([], CHUNKS).schema
     types = {"string": pa.string(), "bigint": pa.int64(), "boolean": pa.bool_(), "binary": pa.binary()}
@@ -216,11 +221,17 @@ def read_chunks(manifest: DataFrame, *, chunk_bytes: int = CHUNK_BYTES, data: bo
                     if rows:
                         yield pa.RecordBatch.from_pylist(rows, schema)
 
-    return manifest.select("archive").repartition("archive").mapInArrow(run, CHUNKS)
+    # a fixed number of ranges, which adaptive execution does not put together however small the manifest is
+    names = manifest.select("archive").filter("archive is not null")
+    return names.repartitionByRange(max(1, names.count()), "archive").mapInArrow(run, CHUNKS)
 
 
 def payload_table(chunks: DataFrame) -> DataFrame:
-    """One row per record: its full length and digest; stops the job where bytes and header disagree."""
+    """One row per record: its full length and digest; stops the job where bytes and header disagree.
+
+    Only the last chunk of a record is needed; ids that are no numbers are null; repeated records stay
+    repeated; an empty table gives an empty result; other columns are not read.
+    """
     ends = chunks.filter("last")
     page = F.expr("try_cast(regexp_extract({}, ':([^:>]*)>$', 1) as bigint)".format("record_id"))
     refers = F.expr("try_cast(regexp_extract(refers_to, ':([^:>]*)>$', 1) as bigint)")

@@ -139,6 +139,13 @@ def test_cut_equals_brute_force(spark):
         assert sum(s.end - s.start for s in r.removed) == r.n_removed
 
 
+def test_cut_with_hot_keys(spark, monkeypatch):
+    monkeypatch.setattr(substrings, "HOT_ROWS", 2)
+    docs = _corpus(13)
+    got = substrings.remove_repeats(common.frame(spark, docs)).collect()
+    assert {r.doc_id: (r.n_words, r.kept) for r in got} == {i: (n, " ".join(k)) for i, (n, k) in common.cut(docs, 13).items()}
+
+
 def test_cut_runs_and_boundaries(spark):
     """Runs of one word, of two words, and windows at the very ends of documents."""
     docs = [(1, "z " * 30), (2, "q " + "z " * 14 + "q"), (3, "a b " * 20), (4, "x " + "b a " * 9), (5, " ".join("abcdefghijklm")), (6, " ".join("0abcdefghijklm9")), (7, " ".join("abcdefghijkl"))]
