@@ -1,14 +1,15 @@
 """Intermediate tables in the folder that every executor shares.
 
 A written table cuts lineage: a lost executor costs the tasks of one step, never a rerun of
-everything before it.  Tables live under ``spark.checkpoint.dir`` of the session; only where that
-is unset (tests, a laptop) a temporary folder of this machine is used and recorded in the session.
+everything before it.  Tables live under ``spark.checkpoint.dir`` of the session; only a session of
+one machine (master ``local``) may leave that unset, and then uses a temporary folder.
 """
 
 from __future__ import annotations
 
 import atexit
 import tempfile
+import threading
 import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
@@ -19,6 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _live: dict[str, SparkSession] = {}
 _fallback: list[str] = []
+_open = threading.local()
 
 
 def root(spark: SparkSession) -> str:
@@ -28,6 +30,8 @@ def root(spark: SparkSession) -> str:
         java = spark.sparkContext._jsc.sc().getCheckpointDir()
         folder = java.get() if java.isDefined() else None
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         if not _fallback:
             _fallback.append("file://" + tempfile.mkdtemp(prefix="nearkeys-"))
         folder = _fallback[0]
@@ -38,9 +42,22 @@ def folder(spark: SparkSession, label: str) -> str:
     """A new, empty path for ``label``; it goes with :func:`drop` or :func:`sweep`."""
     path = f"{root(spark)}/nearkeys/{label}-{uuid.uuid4().hex}"
     _live[path] = spark
+    for made in getattr(_open, "scopes", []):
+        made.append(path)
     return path
 
 
+@contextmanager
+def scope() -> Iterator[list[str]]:
+    """Lists the paths that this thread makes inside the block, and no other thread's."""
+    made: list[str] = []
+    _open.scopes = [*getattr(_open, "scopes", []), made]
+    try:
+        yield made
+    finally:
+        _open.scopes = [s for s in _open.scopes if s is not made]
+
+
 @contextmanager
 def _cleaning(spark: SparkSession) -> Iterator[None]:
     before = spark.conf.get(CLEANUP, "false")
