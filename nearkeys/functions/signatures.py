@@ -113,6 +113,7 @@ def project(df: DataFrame, object_id: str, vector: str, weights: np.ndarray) ->
     vectors of another length than the weights, have key 0 and ``empty`` true.
     """
     import pyarrow as pa
+    import pyarrow.compute  # noqa: F401
 
     rows = df.select(F.col(object_id).alias("object_id"), F.col(vector).cast("array<double>").alias("v"))
 
@@ -120,7 +121,8 @@ def project(df: DataFrame, object_id: str, vector: str, weights: np.ndarray) ->
         bits = np.left_shift(np.uint64(1), np.arange(len(weights), dtype=np.uint64))
         for batch in batches:
             column = batch.column("v")
-            fits = np.array([x.is_valid and len(x) == weights.shape[1] for x in column], bool)
+            length = pa.compute.fill_null(pa.compute.list_value_length(column), -1)
+            fits = length.to_numpy(zero_copy_only=False) == weights.shape[1]
             key = np.zeros(len(fits), np.uint64)
             if fits.any():
                 x = column.filter(pa.array(fits)).flatten().to_numpy(zero_copy_only=False).reshape(-1, weights.shape[1])

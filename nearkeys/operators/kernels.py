@@ -71,11 +71,111 @@ def unpack_bits(data: bytes, width: int, at: np.ndarray) -> np.ndarray:
 # --- directories -------------------------------------------------------------------------------
 
 
+#: Ones between two samples, and the bits over which such a block may spread before its places are listed.
+SAMPLE_ONES, SPREAD_BITS = 32, 2048
+_B = [U(int(x * 8, 16)) for x in ("55", "33", "0f", "01")]
+_place = np.array([[([i for i in range(8) if byte >> i & 1] + [0] * 8)[r] for r in range(8)] for byte in range(256)], np.int64)
+
+
 def choose_directory(n: int, span: int) -> str:
-    """Table where configurations are far fewer than keys, Elias-Fano where far more, else unary with select."""
-    if 16 * span <= n:
+    """Table where configurations are so few that their answers take fewer bits than keys; Elias-Fano where they
+    are far more than keys; else the unary vector with select."""
+    if span * max(1.0, math.log2(max(2, n))) <= n:
         return "table"
-    return "elias_fano" if span > 4 * max(n, 1) else "unary_select"
+    return "elias_fano" if span > 16 * max(n, 1) else "unary_select"
+
+
+def bisect(value, lo: np.ndarray, hi: np.ndarray, target: np.ndarray, *, right: bool = False) -> np.ndarray:
+    """Where ``target[i]`` belongs in the sorted ``value(lo[i]) ... value(hi[i] - 1)``; all searches halve at once."""
+    lo, hi = lo.copy(), hi.copy()
+    while len(open_ := np.flatnonzero(lo < hi)):
+        mid = (lo[open_] + hi[open_]) >> 1
+        got = value(mid)
+        up = got <= target[open_] if right else got < target[open_]
+        lo[open_[up]] = mid[up] + 1
+        hi[open_[~up]] = mid[~up]
+    return lo
+
+
+class Select:
+    """A bit vector that finds the one of any rank in constant time.
+
+    The place of every ``SAMPLE_ONES``-th one is kept.  Where the ones after it lie close together, at most
+    ``SPREAD_BITS / 64`` words are counted on from there; where they do not, all their places are listed.
+    """
+
+    def __init__(self, data: bytes):
+        words, blocks, listed = (int(x) for x in np.frombuffer(data, np.int64, 3))
+        at = 24
+        self.words = np.frombuffer(data, np.uint64, words, at)
+        at += 8 * words
+        self.samples = np.frombuffer(data, np.uint32, blocks, at)
+        at += 4 * blocks
+        self.where = np.frombuffer(data, np.int32, blocks, at)
+        self.listed = np.frombuffer(data, np.uint32, listed, at + 4 * blocks)
+
+    @staticmethod
+    def build(ones_at: np.ndarray, bits: int) -> bytes:
+        """From the ascending places of the ones among ``bits`` bits."""
+        flags = np.zeros(-(-max(bits, 1) // 64) * 64, np.uint8)
+        flags[ones_at] = 1
+        padded = np.concatenate((ones_at, np.repeat(ones_at[-1:], -len(ones_at) % SAMPLE_ONES))).reshape(-1, SAMPLE_ONES)
+        wide = padded[:, -1] - padded[:, 0] > SPREAD_BITS if len(padded) else np.zeros(0, bool)
+        where = np.where(wide, (np.cumsum(wide) - 1) * SAMPLE_ONES, -1)
+        listed = padded[wide].ravel()
+        head = np.array([len(flags) // 64, len(padded), len(listed)], np.int64).tobytes()
+        return head + np.packbits(flags, bitorder="little").tobytes() + padded[:, 0].astype(np.uint32).tobytes() + where.astype(np.int32).tobytes() + listed.astype(np.uint32).tobytes()
+
+    def __call__(self, rank: np.ndarray) -> np.ndarray:
+        """Place of the one with ``rank`` ones before it."""
+        block_, left = rank // SAMPLE_ONES, rank % SAMPLE_ONES
+        where = self.where[block_]
+        out = np.empty(len(rank), np.int64)
+        wide = where >= 0
+        out[wide] = self.listed[where[wide] + left[wide]]
+        open_ = np.flatnonzero(~wide)
+        first = self.samples[block_[open_]].astype(np.int64)
+        word, left = first >> 6, left[open_]
+        bits = self.words[word] & (U(2**64 - 1) << (first & 63).astype(np.uint64))
+        while len(open_):
+            n = popcount(bits)
+            here = left < n
+            out[open_[here]] = word[here] * 64 + self._in_word(bits[here], left[here])
+            go = ~here
+            open_, left, word = open_[go], (left - n)[go], word[go] + 1
+            bits = self.words[word]
+        return out
+
+    def following(self, at: np.ndarray) -> np.ndarray:
+        """Place of the next one after each place; there must be one."""
+        word, out = at >> 6, np.empty(len(at), np.int64)
+        # two shifts, as one by 64 is undefined
+        bits, open_ = self.words[word] & ((U(2**64 - 1) << (at & 63).astype(np.uint64)) << U(1)), np.arange(len(at))
+        while len(open_):
+            here = bits != 0
+            x = bits[here]
+            out[open_[here]] = word[here] * 64 + popcount((x & (~x + U(1))) - U(1))
+            go = ~here
+            open_, word = open_[go], word[go] + 1
+            bits = self.words[word]
+        return out
+
+    @staticmethod
+    def _in_word(bits: np.ndarray, left: np.ndarray) -> np.ndarray:
+        """The same inside one word: counts of its bytes, summed up, show the byte; a table shows the bit."""
+        n = bits - ((bits >> U(1)) & _B[0])
+        n = (n & _B[1]) + ((n >> U(2)) & _B[1])
+        n = ((n + (n >> U(4))) & _B[2]) * _B[3]
+        up_to = n.view(np.uint8).reshape(-1, 8).astype(np.int64)
+        byte = (up_to <= left[:, None]).sum(axis=1)
+        before = np.where(byte > 0, up_to[np.arange(len(byte)), byte - 1], 0)
+        value = (bits >> (8 * byte).astype(np.uint64)) & U(255)
+        return 8 * byte + _place[value.astype(np.int64), left - before]
+
+
+def unary(starts: np.ndarray, n: int) -> bytes:
+    """A one for each configuration (and one more at the end) before a zero for each of its keys."""
+    return Select.build(starts + np.arange(len(starts)), len(starts) + n)
 
 
 class Directory:
@@ -88,17 +188,10 @@ class Directory:
         elif kind == "table":
             self.starts = np.frombuffer(data, np.uint32).astype(np.int64)
         elif kind == "unary_select":
-            self.words = np.frombuffer(data, np.uint64)
-            self.before = np.concatenate(([0], np.cumsum(popcount(self.words))))
+            self.select = Select(data)
         else:
-            head = np.frombuffer(data[:24], np.int64)
-            distinct, width, low_bytes = (int(x) for x in head)
-            low = unpack_bits(data[24 : 24 + low_bytes], width, np.arange(distinct))
-            high_bytes = (distinct + (span >> width) + 1 + 7) // 8
-            raw = np.frombuffer(data[24 + low_bytes : 24 + low_bytes + high_bytes], np.uint8)
-            marks = np.flatnonzero(np.unpackbits(raw, bitorder="little"))[:distinct]
-            self.configs = ((marks - np.arange(distinct)).astype(np.uint64) << U(width)) | low
-            self.starts = np.frombuffer(data[24 + low_bytes + high_bytes :], np.uint32).astype(np.int64)
+            self.width, low = (int(x) for x in np.frombuffer(data, np.int64, 2))
+            self.low, self.select = data[16 : 16 + low], Select(data[16 + low :])
 
     @staticmethod
     def build(kind: str, configs: np.ndarray, span: int) -> bytes:
@@ -109,28 +202,18 @@ class Directory:
         if kind == "table":
             return np.searchsorted(configs, np.arange(span + 1, dtype=np.uint64)).astype(np.uint32).tobytes()
         if kind == "unary_select":
-            # a one for each configuration (and one more at the end), a zero for each key
-            starts = np.searchsorted(configs, np.arange(span + 1, dtype=np.uint64))
-            bits = np.zeros(-(-(span + 1 + n) // 64) * 64, np.uint8)
-            bits[starts + np.arange(span + 1)] = 1
-            return np.packbits(bits, bitorder="little").tobytes()
+            return unary(np.searchsorted(configs, np.arange(span + 1, dtype=np.uint64)), n)
         if kind == "elias_fano":
-            distinct, starts = np.unique(configs, return_index=True)
-            d = len(distinct)
-            width = max(0, int(math.log2(span / d))) if d and span > d else 0
-            low = pack_bits(distinct & ones(width), width)
-            bits = np.zeros((d + (span >> width) + 1 + 7) // 8 * 8, np.uint8)
-            bits[(distinct >> U(width)).astype(np.int64) + np.arange(d)] = 1
-            head = np.array([d, width, len(low)], np.int64).tobytes()
-            return head + low + np.packbits(bits, bitorder="little").tobytes() + np.append(starts, n).astype(np.uint32).tobytes()
+            # the low bits of each key's configuration in full, the high bits as a unary vector over their values
+            width = max(0, int(math.log2(span / n))) if n and span > n else 0
+            low = pack_bits(configs & ones(width), width)
+            high = np.searchsorted(configs >> U(width), np.arange((span >> width) + 1, dtype=np.uint64))
+            return np.array([width, len(low)], np.int64).tobytes() + low + unary(high, n)
         raise ValueError(kind)
 
-    def _select(self, rank: np.ndarray) -> np.ndarray:
-        """Position of the one with ``rank`` ones before it."""
-        word = np.searchsorted(self.before, rank, "right") - 1
-        left = rank - self.before[word]
-        bits = np.unpackbits(self.words[word][:, None].view(np.uint8), axis=1, bitorder="little")
-        return word * 64 + (np.cumsum(bits, axis=1) > left[:, None]).argmax(axis=1)
+    def _unary_ranges(self, c: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = self.select(c)
+        return at - c, self.select.following(at) - (c + 1)
 
     def ranges(self, config: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(config):
@@ -141,12 +224,25 @@ class Directory:
         if self.kind == "table":
             return self.starts[c], self.starts[c + 1]
         if self.kind == "unary_select":
-            return self._select(c) - c, self._select(c + 1) - (c + 1)
-        if not len(self.configs):
-            return np.zeros(len(c), np.int64), np.zeros(len(c), np.int64)
-        at = np.minimum(np.searchsorted(self.configs, config), len(self.configs) - 1)
-        hit = self.configs[at] == config
-        return np.where(hit, self.starts[at], 0), np.where(hit, self.starts[at + 1], 0)
+            return self._unary_ranges(c)
+        start, stop = self._unary_ranges(c >> self.width)
+        low = config & ones(self.width)
+
+        def value(at: np.ndarray) -> np.ndarray:
+            return unpack_bits(self.low, self.width, at)
+
+        return bisect(value, start, stop, low), bisect(value, start, stop, low, right=True)
+
+    def decode(self) -> np.ndarray:
+        """Configuration of every key, in order."""
+        if self.kind == "binary_search":
+            return self.configs
+        if self.kind == "table":
+            return np.repeat(np.arange(self.span, dtype=np.uint64), np.diff(self.starts))
+        width = self.width if self.kind == "elias_fano" else 0
+        start, stop = self._unary_ranges(np.arange(self.span >> width))
+        high = np.repeat(np.arange(len(start), dtype=np.uint64), stop - start)
+        return high if not width else (high << U(width)) | unpack_bits(self.low, width, np.arange(self.n))
 
 
 class EliasFanoKeys:
@@ -162,6 +258,12 @@ class EliasFanoKeys:
         bits[high + np.arange(self.n)] = 1
         self.high = np.packbits(bits, bitorder="little").tobytes()
 
+    @classmethod
+    def load(cls, n: int, width: int, low: bytes, high: bytes) -> EliasFanoKeys:
+        out = cls.__new__(cls)
+        out.n, out.width, out.low, out.high = n, width, low, high
+        return out
+
     @property
     def bits_per_key(self) -> float:
         return 8 * (len(self.low) + len(self.high)) / max(1, self.n)
@@ -402,17 +504,12 @@ def check_shard(shard: Shard, q: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
     counts.ranges += np.bincount(who, minlength=len(q))
     budget = spec.k - spent if spec.tight else np.full(len(who), spec.k)
     if spec.prune == "weight" and len(who):
-        # one search over (range, weight) pairs: weights grow inside a range
+        # weights grow inside a range
         w = popcount(q[who] ^ U(spec.pivot))
         # tight: the block has spent some errors, the rest has the others; the window is the rest's then
         near = popcount((q[who] ^ U(spec.pivot)) & ~(ones(shard.length) << U(shard.shift))) + popcount((config + U(shard.base)) ^ block(np.full(len(who), spec.pivot, np.uint64), shard.shift, shard.length))
         w = near if spec.tight else w
-        a, b = start.copy(), stop.copy()
-        for i in range(len(who)):
-            inside = shard.weights[start[i] : stop[i]]
-            a[i] = start[i] + np.searchsorted(inside, w[i] - budget[i], "left")
-            b[i] = start[i] + np.searchsorted(inside, w[i] + budget[i], "right")
-        start, stop = a, b
+        start, stop = bisect(shard.weights.take, start, stop, w - budget), bisect(shard.weights.take, start, stop, w + budget, right=True)
     elif spec.prune == "bounded" and spec.tau and len(who):
         who, start, stop, origin = _bounded(shard, q, who, start, stop, budget, counts)
         config = config[origin]

@@ -7,11 +7,15 @@ first part that finds it, decided from the two keys alone, so the union of parts
 
 from __future__ import annotations
 
-
-from pyspark.sql import Column, DataFrame
+from pyspark import StorageLevel
+from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
-from nearkeys.functions.bits import Part, block, hamming, literal, parts
+from nearkeys import scratch
+from nearkeys.functions.bits import BlockLayout, Part, block, hamming, literal, parts
+
+#: Configurations with more keys than this, and than one in ``MOST_HOT`` of all postings, are split again.
+HOT_KEYS, MOST_HOT = 4_096, 50_000
 
 
 def postings(keys: DataFrame, index: list[Part]) -> DataFrame:
@@ -103,17 +107,66 @@ def search(keys: DataFrame, queries: DataFrame, *, k: int, m: int = 64, layout:
     return out if dedup == "first_block" else out.dropDuplicates(["query_id", "key_id"])
 
 
-def hamming_join(left: DataFrame, right: DataFrame, *, k: int, left_key: str, right_key: str, m: int = 64, variant: str = "one_error") -> DataFrame:
-    """Join of two tables on key distance <= k, rewritten to an equi-join; adds ``dist``.  Null keys join nothing."""
+def search_batches(keys: DataFrame, batches: list[DataFrame], *, k: int, m: int = 64, variant: str = "one_error") -> DataFrame:
+    """Answers of several query batches, with their number; the postings are kept between them and released at the end."""
     index = parts(m, k, variant)
-    a = F.array(*(F.struct(F.lit(p.number).alias("part"), p.config(F.col(left_key)).alias("config")) for p in index))
-    posted = left.filter(F.col(left_key).isNotNull()).withColumn("__p", F.explode(a)).select("*", "__p.part", "__p.config").drop("__p")
-    keyed = right.filter(F.col(right_key).isNotNull()).withColumn("qkey", F.col(right_key)).withColumn("query_id", F.struct(*right.columns))
-    asked = probes(keyed.select("query_id", "qkey"), index)
-    rows = posted.join(asked, ["part", "config"])
-    dist = hamming(F.col(left_key), F.col("qkey"))
-    rows = rows.filter(dist <= k).filter(F.col("part") == first_finder(index, F.col(left_key), F.col("qkey")))
-    return rows.select(*(F.col(c) for c in left.columns), *(F.col(f"query_id.{c}").alias(c) for c in right.columns), dist.alias("dist"))
+    rows = postings(keys, index).persist(StorageLevel.MEMORY_AND_DISK)
+    dist, out = hamming("key", "qkey"), None
+    try:
+        for i, queries in enumerate(batches):
+            found = rows.join(probes(queries, index), ["part", "config"]).filter(dist <= k)
+            found = found.filter(F.col("part") == first_finder(index, F.col("key"), F.col("qkey")))
+            done = scratch.table(found.select(F.lit(i).alias("batch"), "query_id", "key_id", "key", dist.alias("dist")), "batch")
+            out = done if out is None else out.union(done)
+    finally:
+        rows.unpersist()
+    return out
+
+
+def observed_search(keys: DataFrame, queries: DataFrame, *, k: int, m: int = 64, variant: str = "one_error") -> tuple[DataFrame, dict[str, int]]:
+    """Answers, and the work that went into them (checks, near pairs) as metrics of the same pass."""
+    index, seen = parts(m, k, variant), Observation("work")
+    dist = hamming("key", "qkey")
+    rows = candidates(keys, queries, k=k, m=m, variant=variant)
+    rows = rows.observe(seen, F.count("*").alias("checks"), F.count_if(dist <= k).alias("near"))
+    rows = rows.filter(dist <= k).filter(F.col("part") == first_finder(index, F.col("key"), F.col("qkey")))
+    answers = scratch.table(rows.select("query_id", "key_id", "key", dist.alias("dist")), "observed")
+    return answers, seen.get
+
+
+def hamming_join(left: DataFrame, right: DataFrame, *, k: int, left_key: str, right_key: str, m: int = 64, variant: str = "one_error") -> DataFrame:
+    """Join of two tables on key distance <= k; adds ``dist``.  Null keys join nothing.
+
+    Only distinct keys are posted and probed; rows meet the near pairs of keys in two equi-joins, so each
+    row moves once however many lookups its key makes.
+    """
+    a, b = "__left_key", "__right_key"
+    keys = left.select(F.col(left_key).alias("key")).dropna().distinct().select(F.col("key").alias("key_id"), "key")
+    asked = right.select(F.col(right_key).alias("qkey")).dropna().distinct().select(F.col("qkey").alias("query_id"), "qkey")
+    pairs = search(keys, asked, k=k, m=m, variant=variant).select(F.col("key").alias(a), F.col("query_id").alias(b), F.col("dist").alias("__dist"))
+    rows = left.withColumn(a, F.col(left_key)).join(pairs, a)
+    rows = rows.select(F.struct(*left.columns).alias("__l"), b, "__dist").join(right.select(F.struct(*right.columns).alias("__r"), F.col(right_key).alias(b)), b)
+    return rows.select(*(F.col("__l").getField(c).alias(c) for c in left.columns), *(F.col("__r").getField(c).alias(c) for c in right.columns), F.col("__dist").alias("dist"))
+
+
+def _crowded(rows: DataFrame) -> DataFrame | None:
+    """``(part, config, hot)`` of the configurations with very many rows, fewer than ``MOST_HOT`` by their threshold."""
+    least = max(HOT_KEYS, rows.count() // MOST_HOT)
+    hot = scratch.table(rows.groupBy("part", "config").count().filter(F.col("count") > least).select("part", "config", F.lit(True).alias("hot")), "hot")
+    return None if hot.isEmpty() else hot
+
+
+def _split_hot(rows: DataFrame, hot: DataFrame, index: list[Part], m: int, k: int) -> DataFrame:
+    """``rows`` (part, config, key) with ``sub`` and ``rest``: -1 and 0, but in crowded configurations one row for
+    each block of the remaining bits.  Those differ in k bits at most too, so near keys share one of k + 1 blocks."""
+    marked = rows.join(F.broadcast(hot), ["part", "config"], "left")
+    one = F.array(F.struct(F.lit(-1).alias("sub"), F.lit(0).cast("long").alias("rest")))
+    cells = None
+    for p in index:
+        blocks = BlockLayout.even(m - p.length, min(k + 1, m - p.length)).blocks
+        many = F.array(*(F.struct(F.lit(j).alias("sub"), block(p.rest(F.col("key"), m), *x).alias("rest")) for j, x in enumerate(blocks)))
+        cells = F.when(F.col("part") == p.number, many) if cells is None else cells.when(F.col("part") == p.number, many)
+    return marked.withColumn("cell", F.explode(F.when(F.col("hot"), cells).otherwise(one))).select("part", "config", "cell.sub", "cell.rest", "key")
 
 
 def self_pairs(keys: DataFrame, *, k: int, m: int = 64, variant: str = "exact_block") -> DataFrame:
@@ -121,23 +174,54 @@ def self_pairs(keys: DataFrame, *, k: int, m: int = 64, variant: str = "exact_bl
     index = parts(m, k, variant)
     rows = postings(keys, index)
     if variant == "exact_block":
-        other = rows.select("part", "config", F.col("key").alias("qkey"))
+        rows, on, hot = rows.select("part", "config", "key"), ["part", "config"], _crowded(rows)
+        if hot is not None:
+            rows, on = _split_hot(rows, hot, index, m, k), [*on, "sub", "rest"]
+        pairs = rows.join(rows.withColumnRenamed("key", "qkey"), on).filter(F.col("key") < F.col("qkey"))
+        if hot is not None:
+            # a pair is reported by the first block of the rest that its keys share
+            first = None
+            for p in index:
+                x, y = (p.rest(F.col(c), m) for c in ("key", "qkey"))
+                blocks = BlockLayout.even(m - p.length, min(k + 1, m - p.length)).blocks
+                least = F.coalesce(*(F.when(block(x, *b) == block(y, *b), F.lit(j)) for j, b in enumerate(blocks)))
+                first = F.when(F.col("part") == p.number, least) if first is None else first.when(F.col("part") == p.number, least)
+            pairs = pairs.filter((F.col("sub") < 0) | (F.col("sub") == first))
     else:
         other = probes(keys.select(F.col("key_id").alias("query_id"), F.col("key").alias("qkey")), index).select("part", "config", "qkey")
-    pairs = rows.join(other, ["part", "config"]).filter(F.col("key") < F.col("qkey"))
+        pairs = rows.join(other, ["part", "config"]).filter(F.col("key") < F.col("qkey"))
     dist = hamming("key", "qkey")
     pairs = pairs.filter(dist <= k).filter(F.col("part") == first_finder(index, F.col("key"), F.col("qkey")))
     return pairs.select(F.col("key").alias("a"), F.col("qkey").alias("b"), dist.alias("dist"))
 
 
-def directory(keys: DataFrame, *, k: int, m: int = 64, variant: str = "one_error") -> DataFrame:
-    """``(part, config, start, stop)``: where each configuration's keys lie in its sorted index."""
-    from pyspark.sql import Window
+def _ranges(counts: DataFrame) -> DataFrame:
+    """Rows (part, config, ...) cut into ranges ``slot`` that ascend with part and configuration; written down, as
+    another run of the exchange might cut elsewhere."""
+    return scratch.table(counts.repartitionByRange("part", "config").withColumn("slot", F.spark_partition_id()), "ranges")
 
-    counts = postings(keys, parts(m, k, variant)).groupBy("part", "config").count()
-    # signed order is numeric order here: a configuration of under 64 bits is never negative
-    w = Window.partitionBy("part").orderBy("config").rowsBetween(Window.unboundedPreceding, 0)
-    total = F.sum("count").over(w)
-    return counts.select("part", "config", (total - F.col("count")).alias("start"), total.alias("stop"))
 
+def directory(keys: DataFrame, *, k: int, m: int = 64, variant: str = "one_error") -> DataFrame:
+    """``(part, config, start, stop)``: where each configuration's keys lie in its sorted index.
 
+    Every range of configurations sums up by itself and starts after the sum of those before it, of which
+    there is one row a range.
+    """
+    # signed order is numeric order here: a configuration of under 64 bits is never negative
+    placed = _ranges(postings(keys, parts(m, k, variant)).groupBy("part", "config").count())
+    sums = placed.groupBy("part", "slot").agg(F.sum("count").alias("n"))
+    earlier = Window.partitionBy("part").orderBy("slot").rowsBetween(Window.unboundedPreceding, -1)
+    before = sums.select("part", "slot", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("before"))
+    w = Window.partitionBy("part", "slot").orderBy("config").rowsBetween(Window.unboundedPreceding, 0)
+    rows = placed.withColumn("total", F.sum("count").over(w)).join(F.broadcast(before), ["part", "slot"])
+    return rows.select("part", "config", (F.col("before") + F.col("total") - F.col("count")).alias("start"), (F.col("before") + F.col("total")).alias("stop"))
+
+
+def configuration_gaps(keys: DataFrame, *, k: int, m: int = 64, variant: str = "one_error") -> DataFrame:
+    """``(part, config, gap)``: distance of each configuration in use to the next one; null for a part's last."""
+    placed = _ranges(postings(keys, parts(m, k, variant)).select("part", "config").distinct())
+    heads = placed.groupBy("part", "slot").agg(F.min("config").alias("head"))
+    bridge = heads.select("part", "slot", F.lead("head").over(Window.partitionBy("part").orderBy("slot")).alias("bridge"))
+    following = F.lead("config").over(Window.partitionBy("part", "slot").orderBy("config"))
+    rows = placed.withColumn("next", following).join(F.broadcast(bridge), ["part", "slot"])
+    return rows.select("part", "config", (F.coalesce("next", "bridge") - F.col("config")).alias("gap"))

@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nearkeys.functions.bits import literal, parts
-from nearkeys.operators.kernels import Shard, Spec, build_shard, check_shard, default_tau
+from nearkeys.operators.kernels import EliasFanoKeys, Shard, Spec, build_shard, check_shard, default_tau
 
 SHARD_KEYS = 1 << 16
 QUERY_BATCH = 4096
@@ -33,7 +33,7 @@ def plan(n: int, *, k: int, m: int = 64, variant: str = "one_error", r: int | No
     segments = [p.segments[0] for p in index]
     cut = max(0, math.ceil(math.log2(max(1, n / SHARD_KEYS))))
     # kinds that spell out every configuration need a bounded span
-    least = [max(0, length - (20 if directory in ("table", "unary_select") else 62)) for _, length in segments]
+    least = [max(0, length - (16 if directory in ("table", "unary_select") else 62)) for _, length in segments]
     prefix = [min(length, max(cut, least[i])) for i, (_, length) in enumerate(segments)]
     if prune == "bounded" and tau is None:
         tau = default_tau(k)
@@ -90,15 +90,19 @@ def _run(shards: DataFrame, queries: DataFrame, spec: Spec, counting: bool) -> D
 
     def run(batches):
         for batch in batches:
-            for row in batch.to_pylist():
-                ids, q = row["qids"], np.array(row["qkeys"], np.int64).view(np.uint64)
+            ids_of, keys_of = batch.column("qids"), batch.column("qkeys")
+            rows = batch.select([c for c in batch.schema.names if c not in ("qids", "qkeys")])
+            for i in range(batch.num_rows):
+                # queries stay in Arrow buffers; only the shard's own fields become Python objects
+                ids, q = ids_of[i].values, keys_of[i].values.to_numpy(zero_copy_only=False).view(np.uint64)
+                row = rows.slice(i, 1).to_pylist()[0]
                 qi, key, dist, counts = check_shard(Shard(row, spec), q)
                 if counting:
                     cols = [getattr(counts, c) for c in COSTS[:-1]] + [np.bincount(qi, minlength=len(q))]
-                    yield pa.RecordBatch.from_arrays([pa.array(ids), *(pa.array(c, pa.int64()) for c in cols)], ["query_id", *COSTS])
+                    yield pa.RecordBatch.from_arrays([ids, *(pa.array(c, pa.int64()) for c in cols)], ["query_id", *COSTS])
                 else:
                     key = pa.array(key.view(np.int64))
-                    yield pa.RecordBatch.from_arrays([pa.array(ids).take(pa.array(qi)), key, key, pa.array(dist, pa.int32())], ["query_id", "key_id", "key", "dist"])
+                    yield pa.RecordBatch.from_arrays([ids.take(pa.array(qi)), key, key, pa.array(dist, pa.int32())], ["query_id", "key_id", "key", "dist"])
 
     schema = f"query_id {kind}, " + (", ".join(f"{c} long" for c in COSTS) if counting else "key_id long, key long, dist int")
     return met.mapInArrow(run, schema)
@@ -110,6 +114,60 @@ def search(keys: DataFrame, queries: DataFrame, *, shards: DataFrame | None = No
     return _run(build(keys, spec) if shards is None else shards, queries, spec, False)
 
 
+def search_cogrouped(keys: DataFrame, queries: DataFrame, *, spec: Spec | None = None, **options) -> DataFrame:
+    """The same answers, with each shard and each query batch cogrouped instead of joined.
+
+    A group is one shard and one batch, so its size does not depend on the corpus.
+    """
+    spec = spec or plan(keys.count(), **options)
+    shards, asked = build(keys, spec), route(queries, spec)
+    on = ["part", "prefix", "seg", "batch"]
+    # renamed, as either side holds columns of both tables
+    left = shards.join(asked.select("part", "prefix", "batch").toDF("part", "prefix", "batch"), ["part", "prefix"])
+    right = asked.toDF(*asked.columns).join(shards.select("part", "prefix", "seg").toDF("part", "prefix", "seg"), ["part", "prefix"])
+    kind = queries.schema["query_id"].dataType.simpleString()
+
+    def check(shard: pa.Table, batch: pa.Table) -> pa.Table:
+        ids = batch.column("q").combine_chunks().flatten()
+        ids, q = ids.field("query_id"), ids.field("qkey").to_numpy(zero_copy_only=False).view(np.uint64)
+        qi, key, dist, _ = check_shard(Shard(shard.to_pylist()[0], spec), q)
+        key = pa.array(key.view(np.int64))
+        return pa.table([ids.take(pa.array(qi)), key, key, pa.array(dist, pa.int32())], ["query_id", "key_id", "key", "dist"])
+
+    return left.groupBy(*on).cogroup(right.groupBy(*on)).applyInArrow(check, f"query_id {kind}, key_id long, key long, dist int")
+
+
+KEY_RUN = 1 << 16
+
+
+def store_keys(keys: DataFrame) -> DataFrame:
+    """Whole sorted keys at about log(2^64 / n) + 2 bits each: rows ``(first, n, width, low, high)`` of about ``KEY_RUN``
+    keys.  Runs are ranges of keys in signed order, cut by a sample; each holds distances from its first key."""
+    rows = keys.select("key").dropna().distinct()
+
+    def pack(batches):
+        parts_ = [batch.column("key").to_numpy() for batch in batches]
+        if sum(map(len, parts_)):
+            own = np.sort(np.concatenate(parts_))
+            apart = own.view(np.uint64) - own[:1].view(np.uint64)
+            run = EliasFanoKeys(apart, max(1, int(apart[-1]).bit_length()))
+            yield pa.RecordBatch.from_pylist([{"first": int(own[0]), "n": run.n, "width": run.width, "low": run.low, "high": run.high}])
+
+    return rows.repartitionByRange(max(1, -(-rows.count() // KEY_RUN)), "key").mapInArrow(pack, "first long, n long, width long, low binary, high binary")
+
+
+def stored_keys(rows: DataFrame) -> DataFrame:
+    """The keys of :func:`store_keys`, decoded run by run."""
+
+    def run(batches):
+        for batch in batches:
+            for row in batch.to_pylist():
+                apart = EliasFanoKeys.load(row["n"], row["width"], row["low"], row["high"]).decode()
+                yield pa.RecordBatch.from_arrays([pa.array((apart + np.array([row["first"]]).view(np.uint64)).view(np.int64))], ["key"])
+
+    return rows.mapInArrow(run, "key long")
+
+
 def costs(keys: DataFrame, queries: DataFrame, *, shards: DataFrame | None = None, spec: Spec | None = None, **options) -> DataFrame:
     """Work per query: lookups, non-empty ranges, checks, first-check passes, pivots, skips, exits, results."""
     spec = spec or plan(keys.count(), **options)

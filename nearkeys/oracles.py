@@ -53,6 +53,12 @@ SIMHASH = {
 }
 
 
+_STEM = "regexp_replace(w, '(ing|edly|ed|ly|es|s)$', '')"
+STEMMED = simhash(
+    f"SELECT object_id, CASE WHEN length(w) > 6 THEN {_STEM} ELSE w END AS f FROM (SELECT object_id, f AS w FROM ({words('documents', 'doc_id', 'text')}))", ids("documents", "doc_id")
+)
+
+
 def odd_sketch() -> str:
     distinct = f"SELECT DISTINCT object_id, f FROM ({shingle_rows('documents', 'doc_id', 'text', 3)})"
     spot = f"bit_xor(1::UBIGINT << ({_H.format('f')} % 64))"
@@ -164,6 +170,23 @@ def directory(source: str, k: int) -> str:
       SELECT part::INT AS part, config, (sum(n) OVER w - n)::BIGINT AS start, (sum(n) OVER w)::BIGINT AS stop FROM c WINDOW w AS (PARTITION BY part ORDER BY config ROWS UNBOUNDED PRECEDING)"""
 
 
+def check_sums(source: str, ks: list[int], *, perturbed: int) -> str:
+    """Sums of checks over all queries, for one-error lookups and for those cut by weight."""
+    each = [
+        f"SELECT {k} AS k, '{name}' AS method, count(*) AS queries, sum(checks)::BIGINT AS checks FROM ({candidate_counts(source, k, 'one_error', prune=prune, perturbed=perturbed)})"
+        for k in ks for name, prune in (("original", False), ("weight_clusters", True))
+    ]
+    return " UNION ALL ".join(each)
+
+
+def space_model(sizes: dict[str, int]) -> str:
+    """Entries without their block and the unary directory, over 64 bits a key."""
+    rows = ", ".join(f"('{s}', {n}::DOUBLE)" for s, n in sizes.items())
+    return f"""WITH s(source, n) AS (VALUES {rows}), k AS (SELECT unnest(range(2, 10))::INT AS k),
+      l AS (SELECT k, k // 2 + 1 AS b, unnest(range(0, k // 2 + 1)) AS i FROM k), z AS (SELECT k, b, 64 * (i + 1) // b - 64 * i // b AS len FROM l)
+      SELECT source, k, any_value(b)::DOUBLE AS original, round(sum((64 - len + (2.0::DOUBLE ** len + n) / n) / 64), 4) AS compact FROM s, z GROUP BY source, k"""
+
+
 def pairs(source: str, k: int) -> str:
     return f"WITH dict AS MATERIALIZED ({dictionary(source)}) SELECT a.key AS a, b.key AS b, {_dist('a.key', 'b.key')} AS dist FROM dict a JOIN dict b ON a.key < b.key WHERE {_dist('a.key', 'b.key')} <= {k}"
 

@@ -13,6 +13,10 @@ from nearkeys.operators.kernels import default_tau
 from nearkeys.plans import cost
 
 
+#: Keys on which groups are measured, about.
+SAMPLE_KEYS = 10_000_000
+
+
 @dataclass(frozen=True)
 class Choice:
     """A method and the options that select it."""
@@ -24,7 +28,7 @@ class Choice:
     tau: int | None = None
 
 
-def group_size(keys: DataFrame, *, m: int, k: int, variant: str = "one_error", one_in: int = 100) -> float:
+def group_size(keys: DataFrame, *, m: int, k: int, variant: str = "one_error", one_in: int = 1) -> float:
     """Keys in the configuration of an average key: sum of squared counts over n, on a hash sample scaled up."""
     sample = keys.filter(F.pmod(F.xxhash64("key"), F.lit(one_in)) == 0) if one_in > 1 else keys
     rows = multiindex.postings(sample, parts(m, k, variant)).groupBy("part", "config").count()
@@ -37,7 +41,7 @@ def choose(n: int, m: int, k: int, *, mean_group: float | None = None) -> Choice
 
     ``mean_group`` is the measured group size; without it uniform keys are assumed, which understates it.
     """
-    if k >= m or n <= 1_000:
+    if k >= m:
         return Choice("brute", "", None, "aligned64")
     if k <= 3:
         return Choice("packed", "one_error", None, "split_xor")
@@ -50,7 +54,7 @@ def choose(n: int, m: int, k: int, *, mean_group: float | None = None) -> Choice
 def search(keys: DataFrame, queries: DataFrame, *, k: int, m: int = 64) -> DataFrame:
     """Answers by the method that :func:`choose` picks."""
     n = keys.count()
-    pick = choose(n, m, k, mean_group=group_size(keys, m=m, k=k) if 3 < k < m and n > 1_000 else None)
+    pick = choose(n, m, k, mean_group=group_size(keys, m=m, k=k, one_in=max(1, n // SAMPLE_KEYS)) if 3 < k < m else None)
     if pick.engine == "brute":
         return brute.search(keys, queries, k=k)
     return packed.search(keys, queries, k=k, m=m, variant=pick.variant, prune=pick.prune, layout=pick.layout, tau=pick.tau)

@@ -13,6 +13,7 @@ from nearkeys import workloads as W
 from nearkeys.shipping import ship
 from nearkeys.operators import brute, multiindex, packed
 from nearkeys.operators import dictionary as D
+from nearkeys.operators.kernels import default_tau
 
 Query = Callable[[SparkSession, str], DataFrame]
 _queries: dict[str, Query] = {}
@@ -50,6 +51,7 @@ def oracle_sql() -> dict[str, str]:
 
 for _s in ("documents", "pages", "conversations", "benchmark"):
     register(f"simhash_{_s}", lambda spark, d, s=_s: W.sketches(spark, d, s), O.SIMHASH[_s])
+register("simhash_stemmed_documents", lambda spark, d: W.sketches(spark, d, "stemmed"), O.STEMMED)
 register("odd_sketch_documents", lambda spark, d: W.sketches(spark, d, "odd"), O.odd_sketch())
 register("bbit_documents", lambda spark, d: W.sketches(spark, d, "bbit"), O.bbit())
 register("hyperplane_embeddings", lambda spark, d: W.sketches(spark, d, "embeddings"), O.hyperplane())
@@ -82,6 +84,7 @@ for _k in range(2, 10):
     register(f"original_k{_k}", partial(_packed, k=_k, **W.METHODS["original"]), _truth)
     register(f"compact_k{_k}", partial(_packed, k=_k, **W.METHODS["compact"]), _truth)
     if _k <= 5:
+        register(f"exact_block_packed_k{_k}", partial(_packed, k=_k, **W.METHODS["exact_block"]), _truth)
         register(f"block_subset_k{_k}", partial(_sql_engine, k=_k, variant="block_subset"), _truth)
     if _k >= 4:
         register(f"weight_clusters_k{_k}", partial(_packed, k=_k, **W.METHODS["weight_clusters"]), _truth)
@@ -95,10 +98,25 @@ for _k in range(2, 10):
             register(f"tight_{_prune}_k{_k}", partial(_packed, k=_k, variant="one_error", prune=_prune, tight=True), _truth)
         for _layout in ("split", "split_xor"):
             register(f"first_check_{_layout}_k{_k}", partial(_sql_engine, k=_k, layout=_layout), _truth)
+            register(f"layout_{_layout}_descriptors_k{_k}", partial(_packed, k=_k, source="embeddings", perturbed=_k, variant="one_error", layout=_layout), O.answers("embeddings", _k, perturbed=_k))
+        for _layout in ("aligned64", "unaligned"):
+            register(f"layout_{_layout}_descriptors_k{_k}", partial(_packed, k=_k, source="embeddings", perturbed=_k, variant="one_error", layout=_layout), O.answers("embeddings", _k, perturbed=_k))
         register(f"weight_window_k{_k}", partial(_sql_engine, k=_k, prune="weight"), _truth)
     register(f"embeddings_perturbed_k{_k}", partial(_packed, k=_k, source="embeddings", perturbed=_k, **W.METHODS["compact"]), O.answers("embeddings", _k, perturbed=_k))
 for _kind in ("binary_search", "unary_select", "table", "elias_fano"):
     register(f"directory_{_kind}", partial(_packed, k=9, variant="one_error", directory=_kind), O.answers("documents", 9))
+    if _kind != "table":
+        for _k in (3, 4):
+            register(f"directory_{_kind}_k{_k}", partial(_packed, k=_k, variant="one_error", directory=_kind), O.answers("documents", _k))
+# improvements of the one-error index on the exact-block one; clusters around a pivot that is not zero
+for _k in (3, 5):
+    register(f"exact_block_compact_k{_k}", partial(_packed, k=_k, variant="exact_block", layout="split_xor"), O.answers("documents", _k))
+    register(f"exact_block_weight_k{_k}", partial(_packed, k=_k, variant="exact_block", layout="split_xor", prune="weight"), O.answers("documents", _k))
+    register(f"exact_block_bounded_k{_k}", partial(_packed, k=_k, variant="exact_block", layout="split_xor", prune="bounded"), O.answers("documents", _k))
+register("weight_pivot_k6", partial(_packed, k=6, variant="one_error", prune="weight", pivot=0x0F0F0F0F0F0F0F0F), O.answers("documents", 6))
+# published cluster sizes, on keys dense enough to have such groups
+for _k in (4, 6):
+    register(f"bounded_default_tau_k{_k}", partial(_packed, k=_k, source="uniform", m=32, tau=default_tau(_k), **W.METHODS["bounded_clusters"]), O.answers("uniform", _k, m=32))
 for _rule in ("farthest", "random", "medoid_sample"):
     register(f"pivot_{_rule}_k6", partial(_packed, k=6, variant="one_error", prune="bounded", pivot_rule=_rule), O.answers("documents", 6))
 for _source, _k in (("odd", 5), ("bbit", 5), ("pages", 4)):
@@ -109,8 +127,6 @@ register("learned_compact_k4", partial(_packed, k=4, source="learned", **W.METHO
 
 for _k in range(2, 10):
     for _name, _variant, _prune in (("exact_block", "exact_block", None), ("block_subset", "block_subset", None), ("one_error", "one_error", None), ("weight", "one_error", "weight")):
-        if _variant == "block_subset" and _k > 5:
-            continue
         register(
             f"candidates_{_name}_k{_k}", lambda spark, d, k=_k, v=_variant, p=_prune: W.candidate_counts(spark, d, "documents", k, v, prune=p),
             O.candidate_counts("documents", _k, _variant, prune=_prune is not None),
@@ -162,15 +178,18 @@ UNION ALL SELECT k, 'one_error', (k // 2 + 1)::BIGINT, (64 + k // 2 + 1)::BIGINT
 register("cost_model_table", _cost_model, _COST_SQL)
 
 
+#: Published numbers of keys.
+SET_SIZES = {"web_simhash": 450_806_115, "web_odd": 471_510_174, "descriptor_lsh": 949_923_339, "descriptor_learned": 966_592_208}
+
+
 def _space_model(spark: SparkSession, d: str) -> DataFrame:
     from nearkeys.plans.cost import space_factor
 
-    sizes = {"web_simhash": 450_806_115, "web_odd": 471_510_174, "descriptor_lsh": 949_923_339, "descriptor_learned": 966_592_208}
-    rows = [(s, k, float(k // 2 + 1), round(space_factor(n, 64, k), 4)) for s, n in sizes.items() for k in range(2, 10)]
+    rows = [(s, k, float(k // 2 + 1), round(space_factor(n, 64, k), 4)) for s, n in SET_SIZES.items() for k in range(2, 10)]
     return spark.createDataFrame(rows, "source string, k int, original double, compact double")
 
 
-register("space_model_table", _space_model)
+register("space_model_table", _space_model, O.space_model(SET_SIZES))
 register("space_measured", lambda spark, d: packed.space(W.shards(spark, d, "documents", W.keys(spark, d, "documents"), packed.plan(W.keys(spark, d, "documents").count(), k=7))))
 for _k in (4, 6, 8):
     register(f"cluster_audit_k{_k}", lambda spark, d, k=_k: packed.audit(W.keys(spark, d, "documents"), k=k, tau=W.SMALL_TAU), "SELECT * FROM (VALUES ('min_size', 0::BIGINT), ('radius', 0::BIGINT), ('order', 0::BIGINT)) t(rule, violations)")
@@ -178,6 +197,15 @@ register("compare_small_k", lambda spark, d: W.compare_methods(spark, d, "docume
 register("compare_large_k", lambda spark, d: W.compare_methods(spark, d, "documents", [4, 5, 6, 7, 8, 9], ["original", "compact", "weight_clusters", "bounded_clusters"]))
 register("compare_descriptors", lambda spark, d: W.compare_methods(spark, d, "embeddings", [4, 6, 8], ["original", "compact", "weight_clusters", "bounded_clusters"], perturbed=8))
 
+for _source, _perturbed in (("odd", None), ("embeddings", 9), ("learned", 9)):
+    register(f"table2_{_source}", lambda spark, d, s=_source, p=_perturbed: W.compare_methods(spark, d, s, [2, 3], ["original", "compact"], perturbed=p))
+    register(f"table3_{_source}", lambda spark, d, s=_source, p=_perturbed: W.compare_methods(spark, d, s, [4, 5, 6, 7, 8, 9], ["original", "compact", "weight_clusters", "bounded_clusters"], perturbed=p))
+register("fig1_documents", lambda spark, d: W.compare_methods(spark, d, "documents", [2, 3, 4, 5], ["exact_block", "original"]))
+register("fig1_embeddings", lambda spark, d: W.compare_methods(spark, d, "embeddings", [2, 3, 4, 5], ["exact_block", "original"], perturbed=5))
+register("table4_embeddings", lambda spark, d: W.average_checks(spark, d, "embeddings", [4, 5, 6, 7, 8, 9], ["original", "weight_clusters"], perturbed=9), O.check_sums("embeddings", [4, 5, 6, 7, 8, 9], perturbed=9))
+# dense groups and the published cluster sizes: here bounded clusters have something to skip
+register("table4_dense", lambda spark, d: W.average_checks(spark, d, "uniform", [4, 5, 6], ["original", "weight_clusters", "bounded_clusters"], m=32))
+
 # --- relational surface, applications, streams --------------------------------------------------------
 
 

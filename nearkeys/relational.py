@@ -13,9 +13,10 @@ from nearkeys import scratch
 from nearkeys import workloads as W
 from nearkeys.functions import signatures as S
 from nearkeys.functions import udfs
-from nearkeys.functions.bits import hamming, parts
+from nearkeys.functions.bits import hamming, literal, parts
 from nearkeys.operators import applications as A
-from nearkeys.operators import multiindex, packed, passages
+from nearkeys.operators import brute, multiindex, packed, passages
+from nearkeys.plans.metrics import verify
 from nearkeys.sources import tables
 from nearkeys.streaming import search as T
 
@@ -69,7 +70,7 @@ def datasource_index_scan(spark, d):
 
     keys = W.keys(spark, d, "documents")
     spec = packed.plan(keys.count(), k=7)
-    shards = W.shards(spark, d, "documents all", keys, spec)
+    shards = W.shards(spark, d, "documents", keys, spec, "all")
     spark.dataSource.register(HammingIndex)
     return spark.read.format("hamming_index").option("path", shards.scratch_path).option("spec", spec_text(spec)).option("part", 1).load().select("key")
 
@@ -84,6 +85,68 @@ def segments_compacted(spark, d):
     return index.keys()
 
 
+def segments_search(spark, d):
+    """Answers over two deltas that share keys, without a compaction."""
+    keys, queries = W.query_pair(spark, d, "documents")
+    index = tables.SegmentedIndex(spark, scratch.folder(spark, "segments"), parts(64, K, "one_error"))
+    index.append(keys.filter("key % 2 = 0"))
+    index.append(keys.filter("key % 2 <> 0 or key % 3 = 0"))
+    return index.search(queries, k=K)
+
+
+def io_roundtrip_text(spark, d):
+    path = scratch.folder(spark, "text")
+    W.keys(spark, d, "documents").select(F.concat_ws(" ", "key_id", "key").alias("value")).write.text(path)
+    halves = F.split("value", " ")
+    return spark.read.text(path).select(*(halves[i].cast("long").alias(c) for i, c in enumerate(("key_id", "key"))))
+
+
+def elias_fano_keys_roundtrip(spark, d):
+    stored = scratch.table(packed.store_keys(W.keys(spark, d, "documents")), "stored")
+    return packed.stored_keys(stored)
+
+
+def elias_fano_keys_space(spark, d):
+    """``(n, bits_per_key)`` of the stored keys."""
+    stored = packed.store_keys(W.keys(spark, d, "documents"))
+    return stored.agg(F.sum("n").alias("n"), (8 * F.sum(F.length("low") + F.length("high") + 24) / F.sum("n")).alias("bits_per_key"))
+
+
+def verify_methods(spark, d):
+    """Completeness of each method's answers against the exhaustive scan."""
+    keys, queries = W.query_pair(spark, d, "documents")
+    truth = scratch.table(brute.search(keys, queries, k=K), "truth")
+    out = None
+    for name in W.METHODS:
+        found = scratch.table(W.solve(spark, d, "documents", K, **W.METHODS[name]), name)
+        row = verify(found, truth).select(F.lit(name).alias("method"), "*")
+        out = row if out is None else out.union(row)
+    return out
+
+
+def cogroup_shard_check(spark, d):
+    return packed.search_cogrouped(*W.query_pair(spark, d, "documents"), k=K)
+
+
+def index_persisted_batches(spark, d):
+    keys, queries = W.query_pair(spark, d, "documents")
+    batches = [queries.filter("kind = 'member'"), queries.filter("kind <> 'member'")]
+    return multiindex.search_batches(keys, batches, k=K).select("batch", "query_id", "key", "dist")
+
+
+def observed_checks(spark, d):
+    answers, work = multiindex.observed_search(*W.query_pair(spark, d, "documents"), k=K)
+    return answers.agg(F.count("*").alias("answers")).select(F.lit(work["checks"]).cast("long").alias("checks"), "answers")
+
+
+def pivot_lower_bound(spark, d):
+    """Candidates, and those whose distances to a pivot differ by more than their own distance (none may)."""
+    rows = multiindex.candidates(*W.query_pair(spark, d, "documents"), k=K)
+    pivot = literal(0x0F0F0F0F0F0F0F0F)
+    bound = F.abs(hamming(F.col("key"), pivot) - hamming(F.col("qkey"), pivot))
+    return rows.agg(F.count("*").alias("pairs"), F.count_if(bound > hamming("key", "qkey")).alias("violations"))
+
+
 def project_key_fields(spark, d):
     return W.keys(spark, d, "documents").select("key", F.bit_count("key").alias("weight"), F.col("key").bitwiseAND(F.lit(65535).cast("long")).alias("low16"))
 
@@ -215,6 +278,10 @@ def method_pivot(spark, d):
     return _costs(spark, d).groupBy("k").pivot("method", ["exact_block", "one_error"]).agg(F.sum("checks"))
 
 
+def method_unpivot(spark, d):
+    return method_pivot(spark, d).unpivot("k", ["exact_block", "one_error"], "method", "checks")
+
+
 def ratio_to_baseline(spark, d):
     sums = _costs(spark, d).groupBy("method", "k").agg(F.sum("checks").alias("checks"))
     w = Window.partitionBy("k").orderBy("method")
@@ -228,9 +295,7 @@ def nearest_rank(spark, d):
 
 
 def config_gaps(spark, d):
-    w = Window.partitionBy("part").orderBy("config")
-    rows = multiindex.directory(W.keys(spark, d, "documents"), k=K)
-    return rows.select("part", "config", (F.lead("config").over(w) - F.col("config")).alias("gap"))
+    return multiindex.configuration_gaps(W.keys(spark, d, "documents"), k=K)
 
 
 def weight_range_frame(spark, d):
@@ -398,25 +463,40 @@ def sketch_error(spark, d):
     return A.sketch_error(W.owners(spark, d, "documents"), W.read(spark, d, "documents"), id_col="doc_id", features=F.array_distinct(S.tokens("text")), kind="simhash", k=6)
 
 
-def _fuzzy(source: str):
-    return lambda spark, d: multiindex.self_pairs(W.keys(spark, d, source), k=4)
+def _fuzzy(source: str, k: int = 4):
+    return lambda spark, d: multiindex.self_pairs(W.keys(spark, d, source), k=k)
 
 
 # --- streams ----------------------------------------------------------------------------------------
 
 
-def _stream(spark, d, label, build, **options):
+#: Rows of a replayed file, and files of a micro-batch, at most.
+FILE_ROWS, MOST_FILES = 100_000, 64
+
+
+def _replay(spark, label, batches: list[DataFrame], build, **options) -> DataFrame:
+    """Write the batches as files, as many each, and run a stream over them one batch at a time."""
     src = scratch.folder(spark, f"{label}-in")
-    # three files in event time order, so that replay has batches and nothing is late
-    e = _events(spark, d)
-    lo, hi = e.agg(F.min("ts").cast("long"), F.max("ts").cast("long")).first()
-    third = F.least(F.lit(2), F.floor((F.col("ts").cast("long") - lo) * 3 / F.lit(max(1, hi - lo)))).cast("int")
-    for i in range(3):
-        e.filter(third == i).coalesce(1).write.mode("append").parquet(src)
-    stream = T.replay(spark, src, e.schema)
+    most = max((b.count() for b in batches), default=0)
+    files = max(1, min(MOST_FILES, most // FILE_ROWS))
+    for b in batches:
+        b.repartition(files).write.mode("append").parquet(src)
+    stream = T.replay(spark, src, batches[0].schema, per_batch=files)
     return T.run_available(build(stream), scratch.folder(spark, f"{label}-out"), scratch.folder(spark, f"{label}-state"), **options)
 
 
+def _thirds(e: DataFrame) -> list[DataFrame]:
+    """Three batches in event time order, so that a replay has several and nothing is late."""
+    lo, hi = e.agg(F.min("ts").cast("long"), F.max("ts").cast("long")).first()
+    third = F.least(F.lit(2), F.floor((F.col("ts").cast("long") - (lo or 0)) * 3 / F.lit(max(1, (hi or 0) - (lo or 0))))).cast("int")
+    return [e.filter(third == i) for i in range(3)]
+
+
+def _stream(spark, d, label, build, *, closing: bool = False, **options):
+    e = _events(spark, d)
+    return _replay(spark, label, _thirds(e) + ([T.closing_row(e)] if closing else []), build, **options)
+
+
 def stream_lookup(spark, d):
     keys = _events(spark, d).filter("event_id % 10 = 0").select(F.col("key").alias("key_id"), "key").distinct()
     return _stream(spark, d, "lookup", lambda s: T.lookup(s, keys, k=3))
@@ -434,16 +514,75 @@ def stream_lookup_all(spark, d):
 _LOOKUP_ALL_SQL = f"WITH {EVENT_KEYS}, k AS (SELECT DISTINCT key FROM ev) SELECT ev.event_id AS query_id, k.key AS key_id, k.key, bit_count(xor(k.key, ev.key))::INT AS dist FROM ev JOIN k ON bit_count(xor(k.key, ev.key)) <= 3"
 
 
+def _named(rows: DataFrame) -> DataFrame:
+    """Window ends as text, which every engine prints alike."""
+    shape = "yyyy-MM-dd HH:mm:ss"
+    return rows.withColumn("start", F.date_format("start", shape)).withColumn("end", F.date_format("end", shape))
+
+
 def stream_tumbling(spark, d):
-    return _stream(spark, d, "tumbling", lambda s: T.windowed(s))
+    return _named(_stream(spark, d, "tumbling", lambda s: T.windowed(s), closing=True))
 
 
 def stream_sliding(spark, d):
-    return _stream(spark, d, "sliding", lambda s: T.windowed(s, size="2 days", slide="1 day"))
+    return _named(_stream(spark, d, "sliding", lambda s: T.windowed(s, size="2 days", slide="1 day"), closing=True))
 
 
 def stream_session(spark, d):
-    return _stream(spark, d, "session", lambda s: T.windowed(s, session_gap="6 hours"))
+    return _named(_stream(spark, d, "session", lambda s: T.windowed(s, session_gap="6 hours"), closing=True))
+
+
+def _named_sql(rows: str, more: str = "") -> str:
+    """``rows`` gives s, e, n, x (and ``more``)."""
+    return f"SELECT strftime(s, '%Y-%m-%d %H:%M:%S') AS start, strftime(e, '%Y-%m-%d %H:%M:%S') AS \"end\", {more}n, x AS key_xor FROM ({rows})"
+
+
+_DAYS_SQL = "SELECT date_trunc('day', ts) AS s, date_trunc('day', ts) + INTERVAL 1 DAY AS e, count(*) AS n, bit_xor(key) AS x FROM ev {0} GROUP BY 1, 2"
+# windows of two days start on every day since the epoch, so each event lies in two
+_TWO_DAYS_SQL = "SELECT s, s + INTERVAL 2 DAY AS e, count(*) AS n, bit_xor(key) AS x FROM (SELECT key, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS s FROM ev) GROUP BY 1, 2"
+_SESSION_SQL = """SELECT user_id, min(ts) AS s, max(ts) + INTERVAL 6 HOUR AS e, count(*) AS n, bit_xor(key) AS x FROM (
+  SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM (
+    SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM ev)) GROUP BY user_id, session"""
+
+
+def _late(e: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Events of the first third of time whose id is a multiple of 20, and the rest."""
+    lo, hi = e.agg(F.min("ts").cast("long"), F.max("ts").cast("long")).first()
+    late = (F.col("event_id") % 20 == 0) & (F.col("ts").cast("long") < (lo or 0) + ((hi or 0) - (lo or 0)) // 3)
+    return e.filter(late), e.filter(~late)
+
+
+def stream_late_data(spark, d):
+    """Daily counts where some events come after the watermark has passed their day: those are dropped."""
+    e = _events(spark, d)
+    late, rest = _late(e)
+    return _named(_replay(spark, "late", [*_thirds(rest), late, T.closing_row(e)], lambda s: T.windowed(s)))
+
+
+def stream_late_dropped(spark, d):
+    """``(late, dropped)``: events of another key each that come too late, and those the stream reports as dropped."""
+    e = _events(spark, d)
+    late, rest = _late(e)
+    reports: list = []
+    _replay(spark, "dropped", [*_thirds(rest), late], lambda s: T.once_within(s.withColumn("key", F.col("event_id")), delay="10 minutes"), progress=reports)
+    return spark.createDataFrame([(late.count(), T.late_rows(reports))], "late long, dropped long")
+
+
+_LATE_SQL = "event_id % 20 = 0 AND floor(epoch(ts)) < (SELECT floor(epoch(min(ts))) + (floor(epoch(max(ts))) - floor(epoch(min(ts)))) // 3 FROM events)"
+
+
+def stream_conversations(spark, d):
+    """Turns of conversations as a stream of texts, looked up among the keys of all turns."""
+    turns = W.read(spark, d, "conversations").select(F.expr("conv_id * 1000 + turn").alias("id"), "text")
+    keys = W.keys(spark, d, "conversations")
+
+    def build(stream):
+        return T.lookup(T.text_keys(stream, id_col="id", text_col="text").filter("not empty"), keys, k=3, id_col="id")
+
+    return _replay(spark, "turns", [turns.filter(F.col("id") % 2 == i) for i in range(2)], build)
+
+
+_TURNS_SQL = f"WITH t AS MATERIALIZED ({O.SIMHASH['conversations']}), k AS (SELECT DISTINCT key FROM t WHERE NOT empty) SELECT object_id AS query_id, k.key AS key_id, k.key, bit_count(xor(k.key, t.key))::INT AS dist FROM t JOIN k ON bit_count(xor(k.key, t.key)) <= 3 WHERE NOT empty"
 
 
 def stream_once(spark, d):
@@ -454,6 +593,9 @@ def stream_interval_join(spark, d):
     return _stream(spark, d, "interval", lambda s: T.interval_join(s, s, k=3, within="6 hours"))
 
 
+_INTERVAL_SQL = f"WITH {EVENT_KEYS} SELECT a.event_id AS a_id, b.event_id AS b_id, bit_count(xor(a.key, b.key))::INT AS dist FROM ev a JOIN ev b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.ts <= a.ts AND b.ts >= a.ts - INTERVAL 6 HOUR WHERE bit_count(xor(a.key, b.key)) <= 3"
+
+
 def stream_online_index(spark, d):
     return _stream(spark, d, "online", lambda s: T.online_near(s, k=1), store=T.ROCKSDB)
 
@@ -513,11 +655,30 @@ def entries() -> dict:
         "sketch_error": None,
         "stream_lookup": _LOOKUP_SQL,
         "stream_lookup_all": _LOOKUP_ALL_SQL,
-        "stream_tumbling": None, "stream_sliding": None, "stream_session": None, "stream_once": None, "stream_interval_join": None, "stream_online_index": None,
+        "stream_tumbling": f"WITH {EVENT_KEYS} {_named_sql(_DAYS_SQL.format(''))}",
+        "stream_sliding": f"WITH {EVENT_KEYS} {_named_sql(_TWO_DAYS_SQL)}",
+        "stream_session": f"WITH {EVENT_KEYS} {_named_sql(_SESSION_SQL, 'user_id, ')}",
+        "stream_late_data": f"WITH {EVENT_KEYS} {_named_sql(_DAYS_SQL.format('WHERE NOT (' + _LATE_SQL + ')'))}",
+        "stream_late_dropped": f"SELECT count(*) AS late, count(*) AS dropped FROM events WHERE {_LATE_SQL}",
+        "stream_conversations": _TURNS_SQL,
+        "stream_interval_join": _INTERVAL_SQL,
+        "stream_once": None, "stream_online_index": None,
+        "verify_methods": f"WITH t AS ({O.answers('documents', K)}) SELECT method, (SELECT count(*) FROM t) AS answers, (SELECT count(*) FROM t) AS truth, 0::BIGINT AS missing, 0::BIGINT AS extra, 1.0::DOUBLE AS recall, 1.0::DOUBLE AS precision FROM (VALUES ('exact_block'), ('original'), ('compact'), ('weight_clusters'), ('bounded_clusters')) m(method)",
+        "cogroup_shard_check": truth,
+        "index_persisted_batches": _truth("SELECT CASE WHEN q.kind = 'member' THEN 0 ELSE 1 END AS batch, a.query_id, a.key, a.dist FROM a JOIN queries q ON q.query_id = a.query_id"),
+        "observed_checks": f"SELECT (SELECT sum(checks)::BIGINT FROM ({O.candidate_counts('documents', K, 'one_error')})) AS checks, (SELECT count(*) FROM ({truth})) AS answers",
+        "method_unpivot": _costs_sql("SELECT k::INT AS k, method, sum(checks)::BIGINT AS checks FROM c GROUP BY ALL"),
+        "segments_search": truth,
+        "io_roundtrip_text": O.dictionary("documents"),
+        "elias_fano_keys_roundtrip": _keys_sql("SELECT key FROM dict"),
+        "pivot_lower_bound": f"SELECT sum(checks)::BIGINT AS pairs, 0::BIGINT AS violations FROM ({O.candidate_counts('documents', K, 'one_error')})",
     }
     out = {name: (globals()[name], sql) for name, sql in one.items()}
     out |= {f"io_roundtrip_{f}": (_round_trip(f), O.dictionary("documents")) for f in ("csv", "json", "orc", "parquet")}
     out |= {f"hamming_join_{n}": (_hinted(h), truth) for n, h in (("shuffle_hash", "shuffle_hash"), ("sort_merge", "merge"), ("broadcast", "broadcast"))}
     out["near_dup_pairs"] = (lambda spark, d: multiindex.self_pairs(W.keys(spark, d, "documents"), k=3), O.pairs("documents", 3))
+    out["elias_fano_keys_space"] = (elias_fano_keys_space, None)
     out |= {f"fuzzy_{s}": (_fuzzy(s), O.pairs(s, 4)) for s in W.RECORDS}
+    # records of few columns lie far apart: radii at which these tables have pairs
+    out |= {f"fuzzy_{s}_k{k}": (_fuzzy(s, k), O.pairs(s, k)) for s, k in (("customer", 8), ("supplier", 10))}
     return out

@@ -49,9 +49,7 @@ class _Reader(DataSourceReader):
                 if self.part is not None and row["part"] != self.part:
                     continue
                 shard = Shard(row, self.spec)
-                start, stop = shard.directory.ranges(np.arange(shard.span, dtype=np.uint64) if shard.span <= 1 << 20 else shard.directory.configs)
-                base = np.arange(shard.span, dtype=np.uint64) if shard.span <= 1 << 20 else shard.directory.configs
-                config = np.repeat(base, stop - start) + np.uint64(shard.base)
+                config = shard.directory.decode() + np.uint64(shard.base)
                 for key in shard.key_at(np.arange(shard.n), config).view(np.int64).tolist():
                     yield row["part"], key
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nearkeys.functions.bits import Part
+from nearkeys.functions.bits import Part, hamming
 from nearkeys.operators import multiindex
 
 KEYS = T.StructType([T.StructField("key_id", T.LongType()), T.StructField("key", T.LongType())])
@@ -35,7 +35,8 @@ def write_partitioned(postings: DataFrame, path: str) -> None:
 class SegmentedIndex:
     """Base index with delta segments: a batch is appended as postings, and compaction merges all into one.
 
-    Search unions the segments; a compaction writes a new base beside the old one and switches to it.
+    A key may lie in several segments until a compaction, which drops repeats, writes a new base beside the old
+    one and switches to it.  A search reads the segments as they are and drops repeats among its answers.
     """
 
     def __init__(self, spark: SparkSession, folder: str, index: list[Part]):
@@ -54,13 +55,22 @@ class SegmentedIndex:
     def postings(self) -> DataFrame:
         if not self.segments:
             return self.spark.createDataFrame([], POSTINGS)
-        return self.spark.read.schema(POSTINGS).parquet(*self.segments).distinct()
+        return self.spark.read.schema(POSTINGS).parquet(*self.segments)
+
+    def search(self, queries: DataFrame, *, k: int) -> DataFrame:
+        """``(query_id, key_id, key, dist)``; the index is not shuffled to find repeats, only answers are."""
+        dist = hamming("key", "qkey")
+        rows = self.postings().join(multiindex.probes(queries, self.index), ["part", "config"]).filter(dist <= k)
+        rows = rows.filter(F.col("part") == multiindex.first_finder(self.index, F.col("key"), F.col("qkey")))
+        found = rows.select("query_id", "key_id", "key", dist.alias("dist"))
+        return found if len(self.segments) < 2 else found.dropDuplicates(["query_id", "key_id"])
 
     def keys(self) -> DataFrame:
-        return self.postings().filter(F.col("part") == 0).select("key_id", "key")
+        found = self.postings().filter(F.col("part") == 0).select("key_id", "key")
+        return found if len(self.segments) < 2 else found.distinct()
 
     def compact(self) -> str:
         path = self._path("base")
-        self.postings().repartitionByRange("part", "config").sortWithinPartitions("part", "config").write.parquet(path)
+        self.postings().distinct().repartitionByRange("part", "config").sortWithinPartitions("part", "config").write.parquet(path)
         self.segments = [path]
         return path

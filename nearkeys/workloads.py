@@ -1,11 +1,14 @@
 """Dictionaries, query sets and experiment workloads on the given tables.
 
-Keys are sketched once per table folder and session and kept as a scratch table, because every method is
-compared on the same dictionary.
+Keys are sketched once per version of a table folder and session and kept as a scratch table, because every
+method is compared on the same dictionary.
 """
 
 from __future__ import annotations
 
+import zlib
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,6 +37,8 @@ def sketches(spark: SparkSession, sf_dir: str, source: str) -> DataFrame:
         return S.simhash(t("conversations").withColumn("id", F.expr("conv_id * 1000 + turn")), "id", S.tokens("text"))
     if source == "benchmark":
         return S.simhash(t("benchmark"), "item_id", S.tokens("text"))
+    if source == "stemmed":
+        return S.simhash(t("documents"), "doc_id", S.tokens("text", stem=True))
     if source == "odd":
         return S.odd_sketch(t("documents").withColumn("w", S.tokens("text")), "doc_id", S.shingles(F.col("w"), 3))
     if source == "bbit":
@@ -59,19 +64,31 @@ RECORDS = {
 }
 
 
-def _kept(spark: SparkSession, sf_dir: str, name: str, make) -> DataFrame:
-    key = (spark.sparkContext.applicationId, sf_dir, name)
+#: Tables behind sources that are not named after theirs.
+TABLES = {"odd": "documents", "bbit": "documents", "stemmed": "documents", "learned": "embeddings", "uniform": "lineitem"}
+
+
+def _version(spark: SparkSession, sf_dir: str, source: str) -> tuple[int, int]:
+    """Time and size of a source's table, so that nothing is kept beyond a change of its files."""
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/{TABLES.get(source, source)}.parquet")
+    fs = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    return fs.getFileStatus(path).getModificationTime(), fs.getContentSummary(path).getLength()
+
+
+def _kept(spark: SparkSession, sf_dir: str, source: str, name: str, make) -> DataFrame:
+    key = (spark.sparkContext.applicationId, sf_dir, _version(spark, sf_dir, source), source, name)
     if key not in _memo:
-        _memo[key] = scratch.table(make(), name.replace(" ", "_"))
+        _memo[key] = scratch.table(make(), f"{name.split()[0]}_{source}_{zlib.crc32(name.encode()):08x}")
     return _memo[key]
 
 
 def owners(spark: SparkSession, sf_dir: str, source: str) -> DataFrame:
-    return _kept(spark, sf_dir, f"owners {source}", lambda: D.owners(sketches(spark, sf_dir, source), source))
+    return _kept(spark, sf_dir, source, "owners", lambda: D.owners(sketches(spark, sf_dir, source), source))
 
 
 def keys(spark: SparkSession, sf_dir: str, source: str, m: int = 64) -> DataFrame:
-    return _kept(spark, sf_dir, f"keys {source} {m}", lambda: D.dictionary(owners(spark, sf_dir, source), m=m))
+    return _kept(spark, sf_dir, source, f"keys {m}", lambda: D.dictionary(owners(spark, sf_dir, source), m=m))
 
 
 def query_pair(spark: SparkSession, sf_dir: str, source: str, *, m: int = 64, one_in: int = 10, perturbed: int | None = None) -> tuple[DataFrame, DataFrame]:
@@ -83,9 +100,10 @@ def query_pair(spark: SparkSession, sf_dir: str, source: str, *, m: int = 64, on
     return D.without_heldout(all_keys, one_in=one_in), queries.select(F.col("query").alias("query_id"), "qkey", F.lit("perturbed").alias("kind"), "flips")
 
 
-def shards(spark: SparkSession, sf_dir: str, source: str, dictionary: DataFrame, spec: packed.Spec) -> DataFrame:
-    """Packed index of a source, built once per choice of options."""
-    return _kept(spark, sf_dir, f"shards {source} {abs(hash(repr(spec)))}", lambda: packed.build(dictionary, spec))
+def shards(spark: SparkSession, sf_dir: str, source: str, dictionary: DataFrame, spec: packed.Spec, label: str = "") -> DataFrame:
+    """Packed index of a source, built once per choice of options; distances with equal blocks share it."""
+    built = replace(spec, k=0, errors=0, tight=False)
+    return _kept(spark, sf_dir, source, f"shards {label} {built!r}", lambda: packed.build(dictionary, spec))
 
 
 #: The compared solutions: engine options by name.
@@ -100,16 +118,30 @@ METHODS = {
 SMALL_TAU = 8
 
 
-def solve(spark: SparkSession, sf_dir: str, source: str, k: int, *, perturbed: int | None = None, counting: bool = False, **options) -> DataFrame:
+def solve(spark: SparkSession, sf_dir: str, source: str, k: int, *, m: int = 64, perturbed: int | None = None, counting: bool = False, **options) -> DataFrame:
     """Answers (or work counts) of the packed engine on a source's queries."""
-    dictionary, queries = query_pair(spark, sf_dir, source, perturbed=perturbed)
+    dictionary, queries = query_pair(spark, sf_dir, source, m=m, perturbed=perturbed)
     if options.get("prune") == "bounded":
         options.setdefault("tau", SMALL_TAU)
-    spec = packed.plan(dictionary.count(), k=k, **options)
-    index = shards(spark, sf_dir, source, dictionary, spec)
+    spec = packed.plan(dictionary.count(), k=k, m=m, **options)
+    index = shards(spark, sf_dir, source, dictionary, spec, f"{m}")
     return (packed.costs if counting else packed.search)(dictionary, queries, shards=index, spec=spec)
 
 
+def average_checks(spark: SparkSession, sf_dir: str, source: str, ks: list[int], methods: list[str], **more) -> DataFrame:
+    """``(k, method, queries, checks)``: sums over all queries."""
+    out = None
+    for k in ks:
+        for name in methods:
+            own = dict(METHODS[name])
+            if own.get("prune") == "bounded" and more.get("m", 64) < 64:
+                own["tau"] = packed.default_tau(k)
+            rows = solve(spark, sf_dir, source, k, counting=True, **own, **more)
+            row = rows.agg(F.count("*").alias("queries"), F.sum("checks").alias("checks")).select(F.lit(k).alias("k"), F.lit(name).alias("method"), "*")
+            out = row if out is None else out.union(row)
+    return out
+
+
 def compare_methods(spark: SparkSession, sf_dir: str, source: str, ks: list[int], methods: list[str], *, perturbed: int | None = None) -> DataFrame:
     """One row per (method, k): average work per query, space, and ratios to the original solution."""
     from pyspark.sql import Window
@@ -123,7 +155,7 @@ def compare_methods(spark: SparkSession, sf_dir: str, source: str, ks: list[int]
             if options.get("prune") == "bounded":
                 options["tau"] = SMALL_TAU
             spec = packed.plan(dictionary.count(), k=k, **options)
-            size = packed.space(shards(spark, sf_dir, source, dictionary, spec)).agg(F.sum("space_factor").alias("space_factor"))
+            size = packed.space(shards(spark, sf_dir, source, dictionary, spec, "64")).agg(F.sum("space_factor").alias("space_factor"))
             row = work.agg(*(F.avg(c).alias(f"avg_{c}") for c in packed.COSTS)).crossJoin(F.broadcast(size))
             row = row.select(F.lit(source).alias("source"), F.lit(name).alias("method"), F.lit(k).alias("k"), "*")
             out = row if out is None else out.union(row)
