@@ -23,9 +23,9 @@ PREFIXES = (5, 6, 7)
 SAMPLE_DOCUMENTS = 12_000
 FOLDS = 5
 #: A telling feature stands in so many toxic documents at least, and so many times as often there as in others.
-TELLING_DOCUMENTS, TELLING_LIFT = 4, 3.0
+TELLING_DOCUMENTS, TELLING_LIFT = 4, 8.0
 #: Toxic documents weigh as much as the others together, but no more than so many times their number.
-MOST_WEIGHT = 8.0
+MOST_WEIGHT = 4.0
 _solid = np.zeros(256, bool)
 _solid[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 _ends = np.zeros(256, bool)
@@ -59,10 +59,13 @@ def bag(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def sentence_scores(model: Model, feature: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Probability of each sentence; one without any weighted word has none, so that length alone never adds up."""
     if not len(first):
         return np.zeros(0)
-    z = np.add.reduceat(model.weights[feature].sum(axis=1, dtype=np.float64), first) + model.bias
-    return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+    weight = model.weights[feature]
+    z = np.add.reduceat(weight.sum(axis=1, dtype=np.float64), first) + model.bias
+    some = np.logical_or.reduceat((weight != 0).any(axis=1), first)
+    return np.where(some, 1 / (1 + np.exp(-np.clip(z, -30, 30))), 0.0)
 
 
 def noisy_or(p: np.ndarray, owner: np.ndarray, docs: int) -> np.ndarray:
@@ -74,14 +77,15 @@ Bag = tuple[np.ndarray, np.ndarray, int]
 
 
 def condense(feature: np.ndarray, first: np.ndarray, keep: np.ndarray) -> Bag:
-    """What training needs of a document: the words with a telling feature (others are "none"), the sentence
-    of each, and the number of sentences.  A sentence without such words has the bias alone."""
+    """What training needs of a document: the words with a telling feature (other features are "none"), the sentence
+    of each, and the number of sentences with such words; the others score 0 whatever the weights."""
     feature = np.where(keep[feature], feature, FEATURES)
     hit = np.flatnonzero((feature != FEATURES).any(axis=1))
-    return feature[hit], np.searchsorted(first, hit, "right") - 1, len(first)
+    which, sentence = np.unique(np.searchsorted(first, hit, "right"), return_inverse=True)
+    return feature[hit], sentence, len(which)
 
 
-def train(bags: list[Bag], labels: np.ndarray, *, epochs: int = 30, rate: float = 0.5, l1: float = 1e-5, bias: float = -5.0, seed: int = 3) -> Model:
+def train(bags: list[Bag], labels: np.ndarray, *, epochs: int = 30, rate: float = 0.5, l1: float = 1e-4, bias: float = -5.0, seed: int = 3) -> Model:
     """Fit by mini-batches with per-weight step sizes and a soft threshold that zeroes idle weights.
 
     Without both labels the model says almost 0 for everything.

@@ -196,3 +196,74 @@ def test_toxicity_learns_from_document_labels(spark):
     other = spark.createDataFrame([(i, 1 - t if i is not None and t is not None and zlib.crc32(str(i).encode()) % 5 == 0 else t) for i, t in labels], "doc_id long, toxic int")
     assert {r.doc_id: r.score for r in toxicity.score_documents(df, other).collect()} == {i: r.score for i, r in got.items()}
     assert toxicity.score_documents(df, lab.limit(0)).filter("predicted = 1").count() == 0
+
+
+def test_noisy_or_and_its_slope_by_hand():
+    rng = np.random.default_rng(3)
+    owner = np.array([0, 0, 0, 1, 3, 3])
+    z, y = rng.normal(size=6), np.array([1, 0, 0, 1])
+
+    def total(z):
+        p, out = 1 / (1 + np.exp(-z)), []
+        for d in range(4):
+            miss = 1.0
+            for s in np.flatnonzero(owner == d):
+                miss *= 1 - p[s]
+            out.append(1 - miss)
+        return np.array(out)
+
+    assert np.allclose(toxicity.noisy_or(1 / (1 + np.exp(-z)), owner, 4), total(z))
+
+    def loss(z, positive):
+        t = np.clip(total(z), 1e-6, 1 - 1e-12)
+        return sum(-positive * np.log(t[d]) if y[d] == 1 else -np.log(1 - t[d]) for d in range(4))
+
+    for positive in (1.0, 8.0):
+        by_hand = [(loss(z + h, positive) - loss(z - h, positive)) / 2e-6 for h in np.eye(6) * 1e-6]
+        assert np.allclose(toxicity._slope(z, owner, y, positive), by_hand, atol=1e-5)
+
+
+def test_toxicity_of_odd_rows(spark):
+    rng = random.Random(5)
+    rows = [(i, " ".join(f"w{rng.randrange(90)}" for _ in range(20)) + (" grumf" if i % 3 == 0 else "")) for i in range(200)]
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(200)] + [(0, 0)], "doc_id long, toxic int")
+    long = "calm words here. " * 60_000
+    rows += [(3, rows[3][1]), (None, rows[6][1]), (None, None), (500, long), (501, long + "grumf"), (502, "grumf")]
+    got = toxicity.score_documents(common.awkward(spark, rows), labels).collect()
+    assert len(got) == len(rows) and all(0 <= r.score <= 1 for r in got)
+    by = {}
+    for r in got:
+        by.setdefault(r.doc_id, set()).add((r.held_out, r.predicted))
+    assert by[3] == {(zlib.crc32(b"3") % 5 == 0, 1)} and by[None] == {(None, 1), (None, 0)}
+    assert [next(iter(by[i]))[1] for i in (500, 501, 502)] == [0, 1, 1]
+    empty = toxicity.score_documents(common.awkward(spark, []), labels)
+    assert empty.collect() == [] and empty.columns == ["doc_id", "held_out", "score", "predicted"]
+
+
+def test_long_texts_and_vectors(spark):
+    rng = random.Random(6)
+    long = " ".join(f"w{rng.randrange(3000)}" for _ in range(40_000))
+    got = {r.doc_id: r for r in fingerprints.fingerprint_edits(common.awkward(spark, [(1, long), (2, long), (10**15, "z" * 200_000)])).collect()}
+    edited = long[: len(long) - len(long) // 4] + long[: len(long) // 4]
+    assert got[1].edited_sha256 == hashlib.sha256(edited.encode()).hexdigest() and got[1].near_next == 1.0 and got[1].fingerprint == got[2].fingerprint
+    wide = [rng.gauss(0, 1) for _ in range(20_000)]
+    rows = [(1, wide, 1), (2, [2 * x for x in wide], 1), (3, wide[:-1], 1), (4, wide, 2), (5, wide, None)]
+    out = embeddings.near_duplicate_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()
+    assert {r.vec_id: (r.n_links, r.component_id, r.kept) for r in out} == {1: (1, 1, True), 2: (1, 1, False), 3: (0, 3, True), 4: (0, 4, True), 5: (0, 5, True)}
+
+
+def test_next_ids_of_skewed_ids(spark, monkeypatch):
+    monkeypatch.setattr(fingerprints, "RANGE_IDS", 50)
+    ids = [*range(400), 10**17, -(10**17), -(10**17) + 3]
+    got = dict(map(tuple, fingerprints._following(spark.createDataFrame([(i,) for i in ids], "doc_id long")).collect()))
+    ids.sort()
+    assert got == dict(zip(ids, [*ids[1:], ids[0]]))
+    assert fingerprints._following(spark.createDataFrame([], "doc_id long")).collect() == []
+
+
+def test_archives_are_read_one_task_each(spark):
+    rows = [(i, f"http://h/{i}", f"payload {i} " * 40) for i in range(60)]
+    manifest = warc.write_archives(_pages(spark, rows).repartition(6), scratch.folder(spark, "t"))
+    chunks = warc.read_chunks(manifest, data=False)
+    assert chunks.rdd.getNumPartitions() == manifest.count()
+    assert sorted(r.page_id for r in warc.payload_table(chunks).collect()) == list(range(60))

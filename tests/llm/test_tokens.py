@@ -125,3 +125,51 @@ def test_piece_round_trip(spark):
     got = {r.doc_id: r.text for r in pieces.decode(pieces.encode(df)).collect()}
     assert got == {i: t or "" for i, t in rows}
     assert all(r.round_trip for r in pieces.round_trip(df).collect())
+
+
+def test_piece_columns_equal_the_library(spark):
+    """Ids, their number and CRC-32 of the query, with null ids, repeated rows, long and odd texts."""
+    import zlib
+
+    import sentencepiece
+
+    from nearkeys.llm import bpe, pieces
+    from tests.llm import common
+
+    library = sentencepiece.SentencePieceProcessor(model_file=bpe.place("piece_bpe_32k.model"))
+    rng = random.Random(14)
+    vocabulary = [library.id_to_piece(i).replace("▁", " ") for i in range(300, 20_000, 7)]
+    texts = ["".join(rng.choices(vocabulary, k=rng.randint(1, 30))) for _ in range(300)]
+    texts += ["", None, " ", "  two  blanks ", "▁", "日本語 テキスト 😀", "a" * 50_000, "ab" * 3_000 + " end", "\n\n\ttab", "x" * 64, "x" * 65, "<s> </s> <unk> <0x41>"]
+    rows = [*enumerate(texts), (0, texts[0]), (None, texts[1]), (None, None)]
+    got = pieces.round_trip(common.awkward(spark, rows)).collect()
+    own = lambda r: (str(r[0]), *r[1:])
+    want = []
+    for i, t in rows:
+        raw = np.array(library.encode(t or ""), "<u4").tobytes()
+        want.append((str(i), len(raw) // 4, zlib.crc32(raw)))
+    assert sorted(own((r.doc_id, r.n_tokens, r.ids_crc32)) for r in got) == sorted(want)
+    assert pieces.round_trip(common.awkward(spark, [])).collect() == []
+
+
+def test_neighbours_are_what_merging_leaves():
+    """The rule for two pieces side by side against merging their joined text."""
+    from nearkeys.llm.pieces import _pieces
+
+    tok = _pieces("piece_bpe_32k.model")
+    search, rng = tok.search, random.Random(2)
+    reach = set(search.ids.tolist())
+    some = [p for p in tok.vocab if tok.vocab[p] in reach]
+    pairs = [(rng.choice(some), rng.choice(some)) for _ in range(3000)]
+    for p in rng.sample([p for p in some if len(p) > 2], 3000):
+        at = rng.randrange(1, len(p))
+        if p[:at] in tok.vocab and p[at:] in tok.vocab:
+            pairs.append((p[:at], p[at:]))
+    a, b = (np.array([tok.vocab[x[i]] for x in pairs]) for i in (0, 1))
+    got = search.neighbours(a, b)
+    from nearkeys.llm.merging import merge
+
+    for x, i, j, ok in zip(pairs, a.tolist(), b.tolist(), got.tolist()):
+        if i in reach and j in reach:
+            out, _ = merge(search.table, np.array([tok.symbol[c] for c in x[0] + x[1]]), np.array([len(x[0] + x[1])]))
+            assert (out.tolist() == [i, j]) == ok, x
