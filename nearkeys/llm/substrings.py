@@ -26,6 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nearkeys import scratch
+from nearkeys.llm.arrow import slices
 from nearkeys.llm.rows import numbered
 from nearkeys.llm.words import U, Words, batch_words, mix, rolling
 
@@ -152,7 +153,7 @@ def _zone_rows(docs: DataFrame, ids: list[str], width: int) -> DataFrame:
     """``(*ids, anchor, z1, z2, at, n)``: zones with their place, in words from the document's first."""
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text")):
             for row, stop, w in batch_words(_squeezed(batch.column("text")), fold_case=False):
                 starts, doc = windows(w, width)
                 a = anchors(w, starts, width)
@@ -168,7 +169,7 @@ def _zone_rows(docs: DataFrame, ids: list[str], width: int) -> DataFrame:
 def _spans(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Places and lengths of each row's listed spans (none for null)."""
     column = batch.column("spans")
-    first = column.offsets.to_numpy()
+    first = column.offsets.to_numpy()  # into all values, also of a slice
     items = column.values
     at, n = (items.field(c).to_numpy(zero_copy_only=False) for c in ("at", "n"))
     valid = column.is_valid().to_numpy(zero_copy_only=False)
@@ -181,7 +182,7 @@ def _window_rows(docs: DataFrame, ids: list[str], width: int) -> DataFrame:
     """``(*ids, h1, h2, at)``: the windows inside the listed spans of each text."""
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text")):
             spans = list(_spans(batch))
             for row, stop, w in batch_words(_squeezed(batch.column("text")), fold_case=False):
                 first, own = [], []
@@ -200,13 +201,13 @@ def _window_rows(docs: DataFrame, ids: list[str], width: int) -> DataFrame:
 
 
 def _cut_rows(docs: DataFrame, carry: list[str]) -> DataFrame:
-    """The columns ``carry`` and the words outside ``spans``."""
+    """The columns ``carry`` (``text`` may be one of them) and the words outside ``spans``."""
     fields = docs.select(*carry).schema
     out = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in fields)
     span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text")):
             kept, total, removed, gone = [], [], [], []
             for text, (at, n) in zip(batch.column("text").cast(pa.binary()).to_pylist(), _spans(batch)):
                 words = (text or b"").split()  # bytes part at the same six characters
@@ -229,7 +230,7 @@ def _cut_rows(docs: DataFrame, carry: list[str]) -> DataFrame:
                 [*carry, "kept", "n_words", "n_removed", "removed"],
             )
 
-    return docs.select(*carry, "text", "spans").mapInArrow(run, f"{out}, kept string, n_words long, n_removed long, removed array<struct<start: long, end: long>>")
+    return docs.select(*(c for c in carry if c != "text"), "text", "spans").mapInArrow(run, f"{out}, kept string, n_words long, n_removed long, removed array<struct<start: long, end: long>>")
 
 
 def _meet(rows: DataFrame, table: DataFrame, on: list[str]) -> DataFrame:
@@ -255,7 +256,10 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     ``carry`` are not read, whatever their names.
     """
     carry = [id_col] if carry is None else carry
-    rows, unique = numbered(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), F.struct(*carry).alias("carry")))
+    # the text is carried once, also where the caller wants it back
+    names = ["text" if c == text_col else f"c{i}" for i, c in enumerate(carry)]
+    others = [(c, n) for c, n in zip(carry, names) if n != "text"]
+    rows, unique = numbered(docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *(F.col(c).alias(n) for c, n in others)))
     texts = rows.filter("id is not null").select("rid", "id", "text")
     # where ids are unique, one column is both the row's number and its id
     ids, own = (["rid"], "rid") if unique else (["rid", "id"], "id")
@@ -278,7 +282,6 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     spans = marked.filter("cut").select("rid", "at", "n").union(hits)
     cuts = scratch.table(spans.groupBy("rid").agg(F.collect_list(F.struct("at", "n")).alias("spans")), "cuts")
     scratch.drop(marked, some, first)
-    names = [f"c{i}" for i in range(len(carry))]
-    full = rows.select("rid", "text", *(F.col("carry").getField(c).alias(n) for c, n in zip(carry, names))).join(cuts, "rid", "left")
+    full = rows.select("rid", "text", *(n for _, n in others)).join(cuts, "rid", "left")
     out = _cut_rows(full, names)
     return out.select(*(F.col(n).alias(c) for c, n in zip(carry, names)), "kept", "n_words", "n_removed", "removed")
