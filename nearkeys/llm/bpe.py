@@ -1,9 +1,10 @@
 """Token ids and token counts of the two byte-level vocabularies, by rank-synchronous merging.
 
 Texts are cut into white-space words (or words with their leading blank); each distinct word is
-merged once per batch and remembered in a first-come cache of bounded size.  Texts with characters
-on which the fast path could differ from the library (special strings, combining marks, characters
-that normalisation changes, control characters of disputed class) go to the library itself.
+merged once per batch and remembered in a first-come cache of bounded size.  Words with characters on
+which the split or the normalisation could differ from the library's (special strings, combining marks,
+scripts that normalisation changes, characters beyond the first plane) are given to the library one by
+one; a whole text goes there only for control characters of which it is disputed whether they are blanks.
 """
 
 from __future__ import annotations
@@ -28,6 +29,10 @@ BYTE_PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?
 PART = "\ue000"
 _word_unsafe = re.compile(r"[^\t\n\r\x20-\x7e\xa0-ɏ‐-‧€]")
 _byte_unsafe = re.compile(r"[\x1c-\x1f\x85\ud800-\udfff\U00010000-\U0010ffff\ue000]")
+#: What may stand for a blank in one engine and not in the other, so that words cannot be told apart.
+_disputed = re.compile(r"[\x1c-\x1f\x85\ud800-\udfff]")
+_byte_odd = re.compile(r"[\U00010000-\U0010ffff\ue000]|<\|")
+_word_odd = re.compile(r"[^\t\n\r\x20-\x7e\xa0-ɏ‐-‧€]|<\|")
 _loose_blank = re.compile(r" \s|[^\S ] ")
 
 
@@ -124,6 +129,15 @@ class WordIds(_Remembered):
         self.split = regex.compile(WORD_PATTERN.replace("[^", "[^" + PART) + "|" + PART).findall
 
     def learn(self, words: list[str]) -> list[bytes]:
+        odd = [w for w in words if _word_odd.search(w)]
+        if odd:
+            # white space has no ids, so a word's are the same alone and in its text
+            own = {w: np.array(e.ids, "<u4").tobytes() for w, e in zip(odd, library(self.path).encode_batch(odd, add_special_tokens=False))}
+            rest = [w for w in words if w not in own]
+            own |= zip(rest, self.learn(rest))
+            return [own[w] for w in words]
+        if not words:
+            return []
         pieces = self.split(PART.join(words).lower())
         distinct = set(pieces)
         distinct.discard(PART)
@@ -141,7 +155,7 @@ class WordIds(_Remembered):
         for i, t in enumerate(texts):
             if not t:
                 continue
-            if _plain(t, _word_unsafe):
+            if _plain(t, _word_unsafe) or not _disputed.search(t):
                 words += t.split()
                 ends.append((i, len(words)))
             else:
@@ -157,14 +171,22 @@ class WordIds(_Remembered):
 class _Counts(_Remembered):
     """Token counts of words that stand after ``lead``; a count is kept as a byte string that long."""
 
-    def __init__(self, vocabulary: Vocabulary, lead: str):
+    def __init__(self, path: str, lead: str):
         super().__init__()
-        self.vocabulary, self.lead = vocabulary, lead
+        self.path, self.vocabulary, self.lead = path, vocabulary(path), lead
         # the mark between words ends a text: no piece holds it and blanks before it see an end
         pattern = BYTE_PATTERN.replace(r"[^\s\p{L}\p{N}]", r"[^\s\p{L}\p{N}" + PART + "]").replace(r"(?!\S)", rf"(?![^\s{PART}])")
         self.split = regex.compile(pattern + "|" + PART).findall
 
     def learn(self, words: list[str]) -> list[int]:
+        odd = [w for w in words if _byte_odd.search(w)]
+        if odd:
+            own = {w: len(e.ids) for w, e in zip(odd, library(self.path).encode_batch([self.lead + w for w in odd], add_special_tokens=False))}
+            rest = [w for w in words if w not in own]
+            own |= zip(rest, self.learn(rest))
+            return [own[w] for w in words]
+        if not words:
+            return []
         pieces = self.split(self.lead + (PART + self.lead).join(words))
         distinct = set(pieces)
         distinct.discard(PART)
@@ -182,8 +204,8 @@ class ByteCounts:
     def __init__(self, name: str):
         self.path = place(name)
         self.split = regex.compile(BYTE_PATTERN).findall
-        self.first = _Counts(vocabulary(self.path), "")
-        self.after_blank = _Counts(vocabulary(self.path), " ")
+        self.first = _Counts(self.path, "")
+        self.after_blank = _Counts(self.path, " ")
 
     def __call__(self, texts: list[str | None]) -> list[int]:
         out = [0] * len(texts)
@@ -191,9 +213,11 @@ class ByteCounts:
         for i, t in enumerate(texts):
             if not t:
                 continue
-            if not _plain(t, _byte_unsafe):
+            # a single blank before a word always belongs to it, so its tokens are the same alone and in the text
+            plain = _plain(t, _byte_unsafe)
+            if not plain and (_disputed.search(t) or _loose_blank.search(t)):
                 out[i] = len(library(self.path).encode(t, add_special_tokens=False).ids)
-            elif _loose_blank.search(t):
+            elif plain and _loose_blank.search(t):
                 pieces = self.split(t)
                 heads += pieces
                 at += itertools.repeat(i, len(pieces))

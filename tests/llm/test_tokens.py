@@ -15,7 +15,8 @@ ODD = [
     "", " ", "  ", " a", "a ", " a  b\n\n c", "don't'll 'STOP' x²½ ºª", "<|endoftext|>hi<|startoftext|> x", "日本語 テスト", "e\u0301 é ﬁ", "aaaa" * 300,
     "a\nb \n c", "x\x1cy", "İstanbul Σ Ας", "\u00a0 a\u2003b", "😀 hi 😀😀", "the\u2581x \u2581 y", "<s>x</s>", "12345 6,7", "\ue000 p", "\x00\x01 \x7f", "ab" * 5000, "\t\tq",
 ]
-TEXT = st.text(alphabet=st.sampled_from("ab eTh'.,12\n\té ß²\u00a0\u0301Σ日\u2581<|>s"), max_size=40)
+ODD += ["hi 😀😀 there 🏳️‍🌈 end", "a 😀\n😀 b", "日本 語 e\u0301e x\u0301", "x<|endoftext|>y <|endoftext|> z", "𝔘𝔫𝔦 1𝟙 ²", "a\u2028b \u2003c 😀", "न\u094dन ক", "😀 " * 300, "a\x85b 😀", "ﬁ ﬁx 😀ﬁ"]
+TEXT = st.text(alphabet=st.sampled_from("ab eTh'.,12\n\té ß²\u00a0\u0301Σ日\u2581<|>s😀𝟙"), max_size=40)
 
 
 @pytest.fixture(scope="module")
