@@ -68,6 +68,108 @@ def test_bucketed_postings_do_not_move(spark, pair):
         spark.sql("DROP TABLE nearkeys_test_postings")
 
 
+def test_hot_configurations_are_split(spark, monkeypatch):
+    """Keys that share whole blocks: pairs stay the same when their configurations are cut by a second block."""
+    keys = spark.range(600).selectExpr("id * 37 % 1024 as key").distinct().selectExpr("key as key_id", "key")
+    want = _rows(multiindex.self_pairs(keys, k=2))
+    monkeypatch.setattr(multiindex, "HOT_KEYS", 3)
+    assert _rows(multiindex.self_pairs(keys, k=2)) == want and len(want) > 1000
+    rows = [r.key for r in keys.collect()]
+    assert len(want) == sum((a ^ b).bit_count() <= 2 for a, b in itertools.combinations(rows, 2))
+
+
+def test_batches_observation_cogroup_and_verify(spark, pair):
+    from nearkeys.plans.metrics import verify
+
+    keys, queries = pair
+    truth = brute.search(keys, queries, k=4)
+    want = _rows(truth)
+    batches = [queries.filter("kind = 'member'"), queries.filter("kind <> 'member'")]
+    got = multiindex.search_batches(keys, batches, k=4)
+    assert sorted(r[1:] for r in _rows(got)) == want and not spark.sparkContext._jsc.sc().getPersistentRDDs().size()
+    answers, work = multiindex.observed_search(keys, queries, k=4)
+    assert _rows(answers) == want and work["checks"] == multiindex.candidates(keys, queries, k=4).count() and work["near"] >= len(want)
+    assert _rows(packed.search_cogrouped(keys, queries, k=4)) == want
+    assert verify(answers, truth).first().asDict() == {"answers": len(want), "truth": len(want), "missing": 0, "extra": 0, "recall": 1.0, "precision": 1.0}
+    part = verify(truth.filter("dist > 0"), truth).first()
+    assert part.missing == sum(r[3] == 0 for r in want) > 0 and part.precision == 1.0 > part.recall
+    empty = verify(truth.limit(0), truth.limit(0)).first()
+    assert empty.recall == empty.precision == 1.0
+
+
+def test_hamming_join_keeps_rows_and_columns(spark):
+    left = spark.createDataFrame([(1, 5, "a"), (2, 5, "b"), (3, None, "c"), (4, 64, "d")], "id long, key long, dist string")
+    right = spark.createDataFrame([(7, 4), (8, 5), (9, None), (10, -1)], "other long, rkey long")
+    got = multiindex.hamming_join(left, right, k=1, left_key="key", right_key="rkey")
+    assert [tuple(r) for r in sorted(got.collect())] == [(1, 5, "a", 7, 4, 1), (1, 5, "a", 8, 5, 0), (2, 5, "b", 7, 4, 1), (2, 5, "b", 8, 5, 0)]
+
+
+def test_directory_and_gaps_over_several_ranges(spark, pair):
+    keys, _ = pair
+    want = {}
+    for p, config, start, stop in _rows(multiindex.directory(keys, k=5)):
+        want.setdefault(p, []).append((config, start, stop))
+    for rows in want.values():
+        assert rows[0][1] == 0 and all(a[2] == b[1] for a, b in zip(rows, rows[1:])) and rows[-1][2] == keys.count()
+    gaps = {(p, c): g for p, c, g in _rows(multiindex.configuration_gaps(keys, k=5))}
+    for p, rows in want.items():
+        configs = [c for c, _, _ in rows]
+        assert [gaps[p, c] for c in configs] == [b - a for a, b in zip(configs, configs[1:])] + [None]
+
+
+def test_segments_with_shared_keys(spark, pair, tmp_path):
+    from nearkeys.functions.bits import parts
+    from nearkeys.sources.tables import SegmentedIndex
+
+    keys, queries = pair
+    want = _rows(brute.search(keys, queries, k=3))
+    index = SegmentedIndex(spark, f"file://{tmp_path}", parts(64, 3, "one_error"))
+    assert index.search(queries, k=3).collect() == []
+    index.append(keys.filter("key % 2 = 0"))
+    index.append(keys)
+    assert _rows(index.search(queries, k=3)) == want
+    index.compact()
+    assert _rows(index.search(queries, k=3)) == want and index.keys().count() == keys.count()
+
+
+def test_stored_keys_come_back(spark, monkeypatch):
+    monkeypatch.setattr(packed, "KEY_RUN", 50)
+    values = [0, 1, -1, 2**63 - 1, -(2**63), *(i * 2**45 + i for i in range(-200, 200))]
+    keys = spark.createDataFrame([(v, v) for v in values], "key_id long, key long")
+    stored = packed.store_keys(keys)
+    assert sorted(r.key for r in packed.stored_keys(stored).collect()) == sorted(set(values))
+    assert packed.store_keys(keys.limit(0)).collect() == []
+
+
+def test_kept_tables_follow_their_files(spark, tmp_path):
+    def write(n):
+        spark.createDataFrame([(i, f"some words {i} of text") for i in range(n)], "item_id long, text string").write.mode("overwrite").parquet(f"{tmp_path}/benchmark.parquet")
+        return W.owners(spark, str(tmp_path), "benchmark").count()
+
+    assert [write(3), write(7)] == [3, 7]
+
+
+def test_every_window_closes_and_late_rows_are_dropped(spark):
+    from nearkeys import relational
+
+    n = spark.read.parquet(f"{SF}/events.parquet").count()
+    assert relational.stream_tumbling(spark, SF).groupBy().sum("n").first()[0] == n
+    assert relational.stream_sliding(spark, SF).groupBy().sum("n").first()[0] == 2 * n
+    assert relational.stream_session(spark, SF).groupBy().sum("n").first()[0] == n
+    late, dropped = relational.stream_late_dropped(spark, SF).first()
+    assert late == dropped > 0
+    assert relational.stream_late_data(spark, SF).groupBy().sum("n").first()[0] == n - late
+
+
+def test_texts_of_a_stream_have_the_batch_keys(spark):
+    from nearkeys.streaming.search import text_keys
+
+    turns = spark.read.parquet(f"{SF}/conversations.parquet").selectExpr("conv_id * 1000 + turn as id", "text").union(spark.createDataFrame([(-1, None), (-2, "")], "id long, text string"))
+    want = {r.object_id: r.key for r in W.sketches(spark, SF, "conversations").collect()}
+    got = {r.id: (r.key, r.empty) for r in text_keys(turns, id_col="id", text_col="text").collect()}
+    assert got.pop(-1) == got.pop(-2) == (0, True) and {i: k for i, (k, _) in got.items()} == want
+
+
 def test_components(spark):
     links = [(1, 2), (2, 3), (9, 8), (8, 7), (7, 9), (5, 5), (3, 2), (None, 4)] + [(100 + i, 101 + i) for i in range(40)]
     got = dict(_rows(connected_components(spark.createDataFrame(links, "a long, b long"))))
