@@ -2,6 +2,8 @@
 
 Cells only prune: a vector also visits every cell in which a vector within the threshold could live, by
 the distance to the plane between the two centroids, so no link is lost whatever the clustering.
+Cells that are still crowded are cut again by centroids of their own, found by Spark, until none is left or
+a cut no longer helps, so their size does not grow with the table.
 Products are made block by block; a block gives each of its rows a count and one link to its
 component there, never the pairs.
 """
@@ -23,6 +25,11 @@ SAMPLE_VECTORS = 20_000
 MAX_CENTROIDS = 4_096
 CELL_ROWS = 1_024
 BLOCK_ROWS = 512
+#: A cell with more than so many times ``CELL_ROWS`` rows is cut again, into at most ``SUB_CELLS``, if a row then
+#: visits at most ``MOST_VISITS`` of them and a quarter of them on average: in a dense crowd it would visit all.
+CROWDED, SUB_CELLS, LEVELS = 4, 256, 4
+MOST_VISITS, DEALT_ROWS = 8, 8_192
+CELLS = "label string, dim int, cell long, home boolean, rep long, n long, vector array<double>"
 
 
 def spherical_kmeans(x: np.ndarray, k: int, *, rounds: int = 12, seed: int = 7) -> np.ndarray:
@@ -68,6 +75,17 @@ def _fit(classes: DataFrame) -> dict[tuple[str, int], np.ndarray]:
     return out
 
 
+def _visits(x: np.ndarray, c: np.ndarray, chord: float) -> tuple[np.ndarray, np.ndarray]:
+    """Nearest centroid of each row, and the cells that may hold a vector within ``chord`` of it (its own included)."""
+    dots = x @ c.T
+    own = dots.argmax(axis=1)
+    gap = dots[np.arange(len(x)), own][:, None] - dots
+    far = np.linalg.norm(c[own][:, None, :] - c[None], axis=2) if len(x) * c.size < 2e7 else np.sqrt(np.maximum(0, 2 - 2 * (c @ c.T)))[own]
+    visit = gap <= chord * far + 1e-9
+    visit[np.arange(len(x)), own] = True
+    return own, visit
+
+
 def _cells(classes: DataFrame, centroids: dict, threshold: float) -> DataFrame:
     """Home cell of each class, and the later cells it visits: (label, dim, cell, home, rep, n, vector)."""
     share = classes.sparkSession.sparkContext.broadcast(centroids)
@@ -89,20 +107,84 @@ def _cells(classes: DataFrame, centroids: dict, threshold: float) -> DataFrame:
                     home += [True] * len(rows)
                     continue
                 x = _unit(_matrix(batch.column("vector").take(pa.array(rows))))
-                dots = x @ c.T
-                own = dots.argmax(axis=1)
-                gap = dots[np.arange(len(x)), own][:, None] - dots
-                far = np.linalg.norm(c[own][:, None, :] - c[None], axis=2) if len(x) * c.size < 2e7 else np.sqrt(np.maximum(0, 2 - 2 * (c @ c.T)))[own]
-                visit = (gap <= chord * far + 1e-9) & (np.arange(len(c)) > own[:, None])
-                visit[np.arange(len(x)), own] = True
+                own, visit = _visits(x, c, chord)
+                visit &= np.arange(len(c)) >= own[:, None]
                 r, k = np.nonzero(visit)
                 take += np.array(rows)[r].tolist()
                 cell += k.tolist()
                 home += (k == own[r]).tolist()
             picked = batch.take(pa.array(take, pa.int64()))
-            yield pa.RecordBatch.from_arrays([picked.column("label"), picked.column("dim"), pa.array(cell, pa.int32()), pa.array(home, pa.bool_()), picked.column("rep"), picked.column("n"), picked.column("vector")], ["label", "dim", "cell", "home", "rep", "n", "vector"])
+            yield pa.RecordBatch.from_arrays([picked.column("label"), picked.column("dim"), pa.array(cell, pa.int64()), pa.array(home, pa.bool_()), picked.column("rep"), picked.column("n"), picked.column("vector")], ["label", "dim", "cell", "home", "rep", "n", "vector"])
+
+    return classes.select("label", "dim", "rep", "n", "vector").mapInArrow(run, CELLS)
+
+
+def _cut_crowded(cells: DataFrame, threshold: float) -> DataFrame | None:
+    """``cells`` with its crowded ones cut again, by centroids that each finds on a bounded sample of its rows; ``None``
+    if there are none that a cut would help.
+
+    A row at home in a cell has its home in one part of it and visits later parts; a row that visits the cell
+    visits all parts where it may have neighbours.  So a pair still meets in exactly one part.
+    """
+    key, chord = ["label", "dim", "cell"], math.sqrt(max(0.0, 2 - 2 * threshold))
+    size = cells.groupBy(*key).agg(F.count_if("home").alias("rows"), F.count("*").alias("all")).filter(F.col("rows") > CROWDED * CELL_ROWS)
+    size = scratch.table(size.select(*key, "rows", F.ceil(F.col("all") / DEALT_ROWS).cast("int").alias("parts")), "crowded")
+    if size.isEmpty():
+        return None
+    most = 8 * SUB_CELLS  # rows of a cell that its centroids are found on, about
+    sample = cells.filter("home").join(size, key).filter(F.pmod(F.xxhash64("rep"), F.col("rows")) < most).select(*key, "rows", "rep", "vector")
+
+    def centre(table: pa.Table) -> pa.Table:
+        order = table.sort_by("rep").combine_chunks()
+        k = max(2, min(SUB_CELLS, math.ceil(order.column("rows")[0].as_py() / CELL_ROWS)))
+        x = _unit(_matrix(order.column("vector").combine_chunks()))
+        c = spherical_kmeans(x, k)
+        visits = _visits(x, c, chord)[1].sum() / len(x)
+        good = 1 if len(c) > 1 and visits <= min(MOST_VISITS, len(c) / 4) else 0
+        return pa.table({name: order.column(name)[:good] for name in key} | {"centroids": pa.array([c.ravel()][:good], pa.list_(pa.float64()))})
 
-    return classes.select("label", "dim", "rep", "n", "vector").mapInArrow(run, "label string, dim int, cell int, home boolean, rep long, n long, vector array<double>")
+    centred = scratch.table(sample.groupBy(*key).applyInArrow(centre, "label string, dim int, cell long, centroids array<double>"), "centroids")
+    if centred.isEmpty():
+        return None
+    size = size.join(centred.select(*key), key)
+    dealt = cells.join(size.select(*key, "parts"), key).withColumn("part", F.expr("cast(pmod(xxhash64(rep, home), parts) as int)"))
+    rows = dealt.select(*key, "part", F.lit(1).alias("role"), "home", "rep", "n", "vector")
+    heads = centred.join(size.select(*key, "parts"), key).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    heads = heads.select(*key, "part", F.lit(0).alias("role"), F.lit(False).alias("home"), F.lit(0).cast("long").alias("rep"), F.lit(0).cast("long").alias("n"), F.col("centroids").alias("vector"))
+    both = heads.union(rows).repartition(*key, "part").sortWithinPartitions(*key, "part", "role", "rep")
+
+    def run(batches):
+        now, c = None, None
+        for batch in batches:
+            groups = list(zip(*(batch.column(name).to_pylist() for name in (*key, "part"))))
+            role, vector = batch.column("role").to_pylist(), batch.column("vector")
+            start = 0
+            while start < len(groups):
+                if role[start] == 0:
+                    now = groups[start]
+                    c = vector[start].values.to_numpy(zero_copy_only=False).reshape(-1, now[1])
+                    start += 1
+                    continue
+                stop = start + 1
+                while stop < len(groups) and stop - start < 1024 and role[stop] and groups[stop] == now:
+                    stop += 1
+                part = batch.slice(start, stop - start)
+                own, visit = _visits(_unit(_matrix(part.column("vector"))), c, chord)
+                home = part.column("home").to_numpy(zero_copy_only=False)
+                visit &= ~home[:, None] | (np.arange(len(c)) >= own[:, None])
+                r, k = np.nonzero(visit)
+                taken = part.take(pa.array(r))
+                cell = (taken.column("cell").to_numpy() + 1) * 4096 + k
+                yield pa.RecordBatch.from_arrays(
+                    [taken.column("label"), taken.column("dim"), pa.array(cell, pa.int64()), pa.array(home[r] & (k == own[r])), *(taken.column(name) for name in ("rep", "n", "vector"))],
+                    ["label", "dim", "cell", "home", "rep", "n", "vector"],
+                )
+                start = stop
+
+    kept = cells.join(size.select(*key), key, "left_anti").select("label", "dim", "cell", "home", "rep", "n", "vector")
+    out = scratch.table(both.mapInArrow(run, CELLS).union(kept), "cells")
+    scratch.drop(centred)
+    return out
 
 
 def _blocks(cells: DataFrame) -> DataFrame:
@@ -196,6 +278,12 @@ def near_duplicate_vectors(
     good = rows.filter("vector is not null").withColumn("dim", F.size("vector"))
     classes = scratch.table(good.groupBy("label", "dim", "vector").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n")), "classes")
     cells = scratch.table(_cells(classes, _fit(classes), threshold), "cells")
+    for _ in range(LEVELS):
+        finer = _cut_crowded(cells, threshold)
+        if finer is None:
+            break
+        scratch.drop(cells)
+        cells = finer
     found = scratch.table(_products(_blocks(cells), threshold), "products")
     scratch.drop(cells)
     comp = connected_components(found.select(F.col("rep").alias("a"), F.col("label").alias("b")))

@@ -100,9 +100,13 @@ def test_cascade_is_exact(spark):
 # --- vectors ----------------------------------------------------------------------------------------
 
 
-def test_vectors_equal_brute_force(spark, monkeypatch):
-    monkeypatch.setattr(embeddings, "CELL_ROWS", 40)
-    monkeypatch.setattr(embeddings, "BLOCK_ROWS", 16)
+@pytest.mark.parametrize("cell_rows,centroids,crowded,visits", [(40, 4096, 4, 8), (8, 4, 1, 1000)])
+def test_vectors_equal_brute_force(spark, monkeypatch, cell_rows, centroids, crowded, visits):
+    """With one level of cells, and with crowded cells cut again and again."""
+    levels, cut = [], embeddings._cut_crowded
+    monkeypatch.setattr(embeddings, "_cut_crowded", lambda *a: (levels.append(cut(*a)), levels[-1])[1])
+    for name, value in (("CELL_ROWS", cell_rows), ("BLOCK_ROWS", 16), ("MAX_CENTROIDS", centroids), ("CROWDED", crowded), ("MOST_VISITS", visits), ("DEALT_ROWS", 32)):
+        monkeypatch.setattr(embeddings, name, value)
     rng = np.random.default_rng(3)
     centre = rng.standard_normal((20, 8))
     x = centre[rng.integers(0, 20, 300)] + 0.25 * rng.standard_normal((300, 8))
@@ -119,7 +123,7 @@ def test_vectors_equal_brute_force(spark, monkeypatch):
     comp = common.components([i for i, _, _ in rows if i is not None], links)
     for i, c in comp.items():
         assert got[i] == (sum(i in p for p in links), c, i == c)
-    assert len(links) > 200
+    assert len(links) > 200 and (crowded > 1 or sum(x is not None for x in levels) > 0)
     assert embeddings.near_duplicate_vectors(df.limit(0)).collect() == []
 
 
