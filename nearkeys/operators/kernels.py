@@ -225,7 +225,7 @@ class Directory:
             return self.starts[c], self.starts[c + 1]
         if self.kind == "unary_select":
             return self._unary_ranges(c)
-        start, stop = self._unary_ranges(c >> self.width)
+        start, stop = self._unary_ranges((config >> U(self.width)).astype(np.int64))
         low = config & ones(self.width)
 
         def value(at: np.ndarray) -> np.ndarray:
