@@ -129,6 +129,26 @@ def test_join_with_crowded_tokens(spark, monkeypatch):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == common.jaccard_components(docs, 4, 85, 100)
 
 
+def test_prefixes_start_with_tokens_of_one_document(spark):
+    """A long passage in all documents: their own words suffice for the prefix, however the rows are dealt."""
+    passage = " ".join(f"p{i}" for i in range(120))
+    docs = [(i, " ".join(f"d{i}_{j}" for j in range(60)) + " " + passage) for i in range(40)]
+    for parts in (1, 40):
+        rows = common.frame(spark, docs, "rid long, text string").repartition(parts)
+        got = jaccard_join.signatures(rows, width=5, num=80, den=100, fold_case=True).select("prefix").collect()
+        tokens = [t for r in got for t in r.prefix]
+        assert len(got) == 40 and len(tokens) == len(set(tokens)) == 40 * 36
+
+
+def test_join_with_full_tables_of_tokens(spark, monkeypatch):
+    """Table and list too small for the tokens: only the order suffers."""
+    monkeypatch.setattr(jaccard_join, "REPEATED_BITS", jaccard_join.COUNT_PARTS * 8)
+    monkeypatch.setattr(jaccard_join, "HEAVY_TOKENS", 0)
+    docs = _corpus(29)
+    got = jaccard_join.ngram_jaccard_join(common.frame(spark, docs)).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == common.jaccard_components(docs, 4, 85, 100)
+
+
 def test_cut_equals_brute_force(spark):
     docs = _corpus(3) + ODD
     got = substrings.remove_repeats(common.awkward(spark, docs)).collect()
