@@ -149,6 +149,36 @@ def test_join_with_full_tables_of_tokens(spark, monkeypatch):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == common.jaccard_components(docs, 4, 85, 100)
 
 
+def test_prefixes_follow_exact_counts_where_the_table_is_full(spark, monkeypatch):
+    """More repeated tokens than the table can hold, and few documents a chunk: a document's own tokens still come first."""
+    monkeypatch.setattr(jaccard_join, "REPEATED_BITS", jaccard_join.COUNT_PARTS * 8)
+    monkeypatch.setattr(jaccard_join, "HEAVY_TOKENS", 0)
+    monkeypatch.setattr(jaccard_join, "CHUNK_TOKENS", 1000, raising=False)
+    shared = [" ".join(f"s{k}_{i}" for i in range(120)) for k in range(30)]
+    docs = [(2 * k + j, " ".join(f"d{2 * k + j}_{i}" for i in range(60)) + " " + passage) for k, passage in enumerate(shared) for j in (0, 1)] + [(900, ""), (901, None)]
+    rows = common.frame(spark, docs, "rid long, text string").repartition(5)
+    got = {r.rid: r for r in jaccard_join.signatures(rows, width=5, num=80, den=100, fold_case=True).collect()}
+    tokens = [t for r in got.values() for t in r.prefix]
+    assert sorted(got) == [i for i, _ in docs] and len(tokens) == len(set(tokens)) == 60 * 36
+    assert [got[i].n for i in (0, 900, 901)] == [176, 0, 0]
+
+
+def test_copies_do_not_make_tokens_frequent(spark, monkeypatch):
+    """Texts that occur three times each, and share a passage with one other text: no prefix tokens of different texts meet."""
+    monkeypatch.setattr(jaccard_join, "CHUNK_TOKENS", 3000, raising=False)
+    seen = []
+    table = jaccard_join.scratch.table
+    monkeypatch.setattr(jaccard_join.scratch, "table", lambda df, label, **kw: seen.append((label, table(df, label, **kw))) or seen[-1][1])
+    monkeypatch.setattr(jaccard_join.scratch, "drop", lambda *_: None)
+    docs = [(100 * c + i, " ".join([f"d{i}_{j}" for j in range(60)] + [f"p{i // 2}_{j}" for j in range(120)])) for i in range(40) for c in range(3)]
+    for bits in (jaccard_join.REPEATED_BITS, jaccard_join.COUNT_PARTS * 8):
+        monkeypatch.setattr(jaccard_join, "REPEATED_BITS", bits)
+        got = jaccard_join.ngram_jaccard_join(common.frame(spark, docs)).collect()
+        assert {r.doc_id: r.component_id for r in got} == {i: i % 100 for i, _ in docs}
+        assert [t.count() for label, t in seen if label == "cells"] == [0]
+        seen.clear()
+
+
 def test_cut_equals_brute_force(spark):
     docs = _corpus(3) + ODD
     got = substrings.remove_repeats(common.awkward(spark, docs)).collect()
