@@ -5,6 +5,7 @@ from contextlib import contextmanager
 import pytest
 
 import __spark_entry__
+from nearkeys import relational
 
 SF = "/root/testdata/sf0.001"
 
@@ -25,3 +26,11 @@ def test_stream_lookups_broadcast_no_probes(spark, name):
     with _setting(spark, "spark.sql.maxBroadcastTableSize", "1k"):
         got = __spark_entry__.queries()[name](spark, SF)
         assert got.count() > 0
+
+
+def test_stream_lookup_indexes_all_events_and_keeps_undated_ones(spark, tmp_path):
+    ts = "if(id = 3, null, timestamp_ntz'2024-01-01' + make_interval(0, 0, 0, 0, int(id))) as ts"
+    rows = spark.range(1, 9).selectExpr("id as event_id", ts, "id % 4 as user_id", "'kind' as event_type", "double(id) * 10 as value", "cast(null as string) as props")
+    rows.write.parquet(f"{tmp_path}/events.parquet")
+    got = {(r.query_id, r.dist) for r in relational.stream_lookup(spark, str(tmp_path)).collect()}
+    assert {(i, 0) for i in range(1, 9)} <= got
