@@ -2,10 +2,13 @@
 
 from contextlib import contextmanager
 
+import numpy as np
 import pytest
 
 import __spark_entry__
 from nearkeys import relational
+from nearkeys import workloads as W
+from nearkeys.operators.kernels import Shard, Spec, build_shard, check_shard
 
 SF = "/root/testdata/sf0.001"
 
@@ -34,3 +37,30 @@ def test_stream_lookup_indexes_all_events_and_keeps_undated_ones(spark, tmp_path
     rows.write.parquet(f"{tmp_path}/events.parquet")
     got = {(r.query_id, r.dist) for r in relational.stream_lookup(spark, str(tmp_path)).collect()}
     assert {(i, 0) for i in range(1, 9)} <= got
+
+
+def _dense(prune, layout="split_xor"):
+    rng = np.random.default_rng(5)
+    keys = np.unique(rng.integers(0, 2**32, 4000, dtype=np.uint64) & np.uint64(0x1F3F7F3F))
+    queries = rng.choice(keys, 500, replace=False) ^ (np.uint64(1) << rng.integers(0, 32, 500).astype(np.uint64))
+    spec = Spec(m=32, k=6, errors=1, segments=[(0, 8), (8, 8), (16, 8), (24, 8)], prefix_bits=[0] * 4, layout=layout, prune=prune, tau=16)
+    return keys, queries, spec
+
+
+@pytest.mark.parametrize("prune", [None, "weight", "bounded"])
+def test_checks_are_counted_without_a_look_at_the_keys(prune):
+    keys, queries, spec = _dense(prune)
+    for part in range(4):
+        row = build_shard(keys.copy(), part, 0, spec)
+        want = check_shard(Shard(row, spec), queries)[3]
+        got = check_shard(Shard(row | {"lo": b"", "hi": b""}, spec), queries, only_checks=True)[3]
+        assert got.checks.tolist() == want.checks.tolist() and want.checks.sum() > 10_000
+
+
+def test_dense_table_counts_what_the_searches_count(spark):
+    methods = ["original", "weight_clusters", "bounded_clusters"]
+    got = {r.method: (r.queries, r.checks) for r in W.average_checks(spark, SF, "uniform", [6], methods, m=32).collect()}
+    for name in methods:
+        own = W.METHODS[name] | ({"tau": 64} if name == "bounded_clusters" else {})
+        rows = W.solve(spark, SF, "uniform", 6, m=32, counting=True, **own).select("checks").collect()
+        assert got[name] == (len(rows), sum(r.checks for r in rows))
