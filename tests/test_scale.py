@@ -1,5 +1,6 @@
 """Queries that grew beyond memory or time on larger tables; each check fails on the code before."""
 
+import tracemalloc
 from contextlib import contextmanager
 
 import numpy as np
@@ -64,3 +65,25 @@ def test_dense_table_counts_what_the_searches_count(spark):
         own = W.METHODS[name] | ({"tau": 64} if name == "bounded_clusters" else {})
         rows = W.solve(spark, SF, "uniform", 6, m=32, counting=True, **own).select("checks").collect()
         assert got[name] == (len(rows), sum(r.checks for r in rows))
+
+
+def test_dense_ranges_are_compared_in_small_tables():
+    """Pair by pair, four million pairs at once took 40 bytes and more each."""
+    rng = np.random.default_rng(6)
+    keys = np.unique(rng.integers(0, 2**32, 40_000, dtype=np.uint64) & np.uint64(0xFFFFFF03))
+    queries = rng.choice(keys, 2000, replace=False)
+    spec = Spec(m=32, k=6, errors=1, segments=[(0, 8), (8, 8), (16, 8), (24, 8)], prefix_bits=[0] * 4, layout="split_xor", prune="bounded", tau=64)
+    shard = Shard(build_shard(keys.copy(), 0, 0, spec), spec)
+    tracemalloc.start()
+    qi, key, dist, counts = check_shard(shard, queries)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 100 << 20 and counts.checks.sum() > 30_000_000
+    rows = range(0, 2000, 40)
+    got = {(q, int(k), int(d)) for q, k, d in zip(qi.tolist(), key.tolist(), dist.tolist()) if q in rows}
+    want = set()
+    for q in rows:
+        apart = keys ^ queries[q]
+        near = (np.bitwise_count(apart) <= 6) & (np.bitwise_count(apart & np.uint64(255)) <= 1)
+        want |= {(q, int(k), int(d)) for k, d in zip(keys[near], np.bitwise_count(apart[near]))}
+    assert got == want and len(want) > 50
