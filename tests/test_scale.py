@@ -87,3 +87,33 @@ def test_dense_ranges_are_compared_in_small_tables():
         near = (np.bitwise_count(apart) <= 6) & (np.bitwise_count(apart & np.uint64(255)) <= 1)
         want |= {(q, int(k), int(d)) for k, d in zip(keys[near], np.bitwise_count(apart[near]))}
     assert got == want and len(want) > 50
+
+
+def test_exact_block_candidates_are_counted_without_a_row_each(spark):
+    """Short blocks make most pairs candidates: the query's plan joins shards and batches, not keys and probes."""
+    from nearkeys.operators import multiindex
+
+    for k in (7, 9):
+        got = __spark_entry__.queries()[f"candidates_exact_block_k{k}"](spark, SF)
+        assert "config" not in got._jdf.queryExecution().optimizedPlan().toString()
+        dictionary, queries = W.query_pair(spark, SF, "documents")
+        rows = multiindex.candidates(dictionary, queries, k=k, variant="exact_block").select("query_id", "key_id").collect()
+        want = {r.query_id: (0, 0) for r in queries.collect()}
+        for q in want:
+            found = [r.key_id for r in rows if r.query_id == q]
+            want[q] = (len(found), len(set(found)))
+        assert {r.query_id: (r.checks, r.distinct_candidates) for r in got.collect()} == want and sum(c for c, _ in want.values()) > 100
+
+
+@pytest.mark.parametrize("errors", [0, 1])
+def test_counted_candidates_equal_brute_force(errors, monkeypatch):
+    from nearkeys.operators import kernels
+
+    monkeypatch.setattr(kernels, "CELLS", 1 << 9)  # tables of several pieces
+    keys, queries, spec = _dense(None, "aligned64")
+    spec.errors = errors
+    spent = np.array([[np.bitwise_count((keys ^ q) & (np.uint64(255) << np.uint64(s))) for s, _ in spec.segments] for q in queries]) <= errors
+    for part in range(4):
+        checks, distinct = kernels.count_candidates(Shard(build_shard(keys.copy(), part, 0, spec), spec), queries)
+        assert checks.tolist() == spent[:, part].sum(axis=1).tolist()
+        assert distinct.tolist() == (spent[:, part] & ~spent[:, :part].any(axis=1)).sum(axis=1).tolist()
