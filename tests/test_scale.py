@@ -117,3 +117,59 @@ def test_counted_candidates_equal_brute_force(errors, monkeypatch):
         checks, distinct = kernels.count_candidates(Shard(build_shard(keys.copy(), part, 0, spec), spec), queries)
         assert checks.tolist() == spent[:, part].sum(axis=1).tolist()
         assert distinct.tolist() == (spent[:, part] & ~spent[:, :part].any(axis=1)).sum(axis=1).tolist()
+
+
+def test_simhash_sums_each_row_without_a_row_for_each_word(spark):
+    """Words were exploded and hashed one by one, most of the time of a query on documents."""
+    from pyspark.sql import functions as F
+
+    from nearkeys.functions import signatures as S
+    from tests.test_whole import _simhash
+
+    long = " ".join(f"w{i}" for i in range(700)) + " the" * 300 + " " + "x" * 55 + " " + "y" * 56 + "\t" + "ß" * 40
+    texts = [(1, "a b"), (1, "c  a\n"), (2, long.upper()), (3, ""), (4, None), (5, " \n\t\r "), (6, "\x0bone\x0b two three   é"), (None, "a"), (7, None), (7, "\rend")]
+    df = spark.createDataFrame(texts, "id long, text string").repartition(2)
+    want = {}
+    for i, text in texts:
+        words = "".join(" " if c in " \n\t\r" else c for c in (text or "").lower()).split(" ")
+        want.setdefault(i, []).extend(w for w in words if w)
+    want = {i: (_simhash(w) - (_simhash(w) >> 63 << 64), not w) for i, w in want.items()}
+    for features in (F.lower("text"), S.tokens("text"), F.concat(S.tokens("text"), F.array(F.lit(None).cast("string")))):
+        got = S.simhash(df, "id", features)
+        assert "Generate" not in got._jdf.queryExecution().optimizedPlan().toString()
+        assert {r.object_id: (r.key, r.empty) for r in got.collect()} == want
+    ones = S.simhash(df, "id", S.tokens("text"), weight=F.lit(1))
+    assert {r.object_id: (r.key, r.empty) for r in ones.collect()} == want
+
+
+def test_simhash_sums_texts_beyond_one_slice(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from nearkeys.functions import signatures as S
+
+    docs = W.read(spark, SF, "documents")
+    want = sorted(map(tuple, S.simhash(docs, "doc_id", S.tokens("text"), weight=F.lit(1)).collect()))
+    monkeypatch.setattr(S, "HASHED", 100)
+    assert sorted(map(tuple, S.simhash(docs, "doc_id", F.lower("text")).collect())) == want
+
+
+def test_words_are_hashed_and_summed_in_pieces(monkeypatch):
+    import hashlib
+
+    import pyarrow as pa
+
+    from nearkeys.functions import signatures as S
+
+    rng = np.random.default_rng(7)
+    words = [b"", *(bytes(rng.integers(0, 256, n, dtype=np.uint8)) for n in range(1, 140))]
+    monkeypatch.setattr(S, "MD5_ROWS", 17)
+    monkeypatch.setattr(S, "WORDS", 300)
+    heads = S.md5_heads(pa.array([b"left out", *words], pa.binary()).slice(1))
+    assert [bytes(x) for x in heads] == [hashlib.md5(w).digest()[:8] for w in words]
+    length = np.array([1, 254, 255, 256, 2000, 3, 510, 511])
+    word = rng.integers(0, len(words), length.sum())
+    got, at = S._sums(S._lanes(pa.array(words, pa.binary())), word, length), 0
+    hashes = [int.from_bytes(bytes(x), "big") for x in heads]
+    for row, n in zip(got.tolist(), length.tolist()):
+        assert row == [sum(hashes[w] >> i & 1 for w in word[at : at + n]) for i in range(64)]
+        at += n
