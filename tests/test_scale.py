@@ -173,3 +173,75 @@ def test_words_are_hashed_and_summed_in_pieces(monkeypatch):
     for row, n in zip(got.tolist(), length.tolist()):
         assert row == [sum(hashes[w] >> i & 1 for w in word[at : at + n]) for i in range(64)]
         at += n
+
+
+def _cells(monkeypatch):
+    """Counts the cells of the tables that are compared from here on."""
+    from nearkeys.operators import kernels
+
+    seen, product = [0], kernels._product
+
+    def counted(qwords, words, limit):
+        seen[0] += len(qwords) * len(words)
+        return product(qwords, words, limit)
+
+    monkeypatch.setattr(kernels, "_product", counted)
+    return seen
+
+
+@pytest.mark.parametrize("prune", [None, "weight", "bounded"])
+@pytest.mark.parametrize("k, tight", [(6, False), (6, True), (7, False), (4, False)])
+def test_crowded_ranges_are_searched_by_a_second_block(monkeypatch, prune, k, tight):
+    """Each key of a crowded range was compared with each of its probes."""
+    from nearkeys.functions.bits import parts
+    from nearkeys.operators import kernels
+
+    monkeypatch.setattr(kernels, "TABLE", 1)
+    monkeypatch.setattr(kernels, "DENSE", 1 << 8)
+    monkeypatch.setattr(kernels, "LOOKUPS", 1 << 8)
+    monkeypatch.setattr(kernels, "ANSWERS", 1 << 12)
+    rng = np.random.default_rng(8)
+    keys = np.unique(rng.integers(0, 2**32, 40_000, dtype=np.uint64) & np.uint64(0x0F3F3F7F))
+    queries = rng.choice(keys, 200, replace=False) ^ (np.uint64(1) << rng.integers(0, 32, 200).astype(np.uint64))
+    index = parts(32, k, "one_error")
+    spec = Spec(m=32, k=k, errors=1, segments=[p.segments[0] for p in index], prefix_bits=[0] * len(index), layout="split_xor", prune=prune, tau=16, tight=tight)
+    seen, checks, many, got = _cells(monkeypatch), 0, 0, []
+    for part in range(len(index)):
+        shard = Shard(build_shard(keys.copy(), part, 0, spec), spec)
+        checks += check_shard(shard, queries, only_checks=True)[3].checks.sum()
+        pieces = list(kernels.check_pieces(shard, queries, kernels.Counts.zero(len(queries)), counting=False))
+        got += [x for qi, key, dist in pieces for x in zip(qi.tolist(), key.tolist(), dist.tolist())]
+        many += len(pieces)
+    apart = np.bitwise_count(keys[None] ^ queries[:, None])
+    qi, at = np.nonzero(apart <= k)
+    assert sorted(got) == sorted(zip(qi.tolist(), keys[at].tolist(), apart[qi, at].tolist())) and len(got) > 1_000
+    # weight windows cut ranges so that few probes share one, and longer blocks take more lookups
+    if prune != "weight" and k > 4:
+        assert many > len(index) and seen[0] * 3 < checks * 2
+
+
+@pytest.mark.parametrize("variant, k", [("exact_block", 3), ("one_error", 2), ("one_error", 9), ("r_error", 8)])
+def test_a_second_block_loses_no_answer_of_long_keys(monkeypatch, variant, k):
+    from nearkeys.functions.bits import parts
+    from nearkeys.operators import kernels
+
+    monkeypatch.setattr(kernels, "TABLE", 1)
+    rng = np.random.default_rng(9)
+    index = parts(64, k, variant)
+    common = rng.integers(0, 2**64, dtype=np.uint64)
+    # all keys share the first block, and are near each other elsewhere
+    noise = rng.integers(0, 2**64, (3, 3000), dtype=np.uint64)
+    keys = np.unique(common ^ (noise[0] & noise[1] & noise[2] & ~np.uint64(index[0].mask)))
+    queries = rng.choice(keys, 300, replace=False) ^ np.uint64(1)
+    spec = Spec(m=64, k=k, errors=index[0].errors, segments=[p.segments[0] for p in index], prefix_bits=[0] * len(index), layout="aligned64", directory="binary_search")
+    inner, used = kernels._by_inner_blocks, []
+    monkeypatch.setattr(kernels, "_by_inner_blocks", lambda *x: used.append(1) or inner(*x))
+    got = []
+    for part in range(len(index)):
+        shard = Shard(build_shard(keys.copy(), part, 0, spec), spec)
+        qi, key, dist, _ = check_shard(shard, queries, counting=False)
+        got += zip(qi.tolist(), key.tolist(), dist.tolist())
+    apart = np.bitwise_count(keys[None] ^ queries[:, None])
+    qi, at = np.nonzero(apart <= k)
+    assert sorted(got) == sorted(zip(qi.tolist(), keys[at].tolist(), apart[qi, at].tolist())) and len(got) >= 300
+    assert used or k > 3
